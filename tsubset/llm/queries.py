@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import kd_sharding, mixing, token_counts
+from . import kd_sharding, license_scan, mixing, secret_scan, token_counts
 from .common import table
 
 
@@ -18,6 +18,14 @@ def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return kd_sharding.shard(table(spark, sf_dir, "documents", "doc_id", "text", "source", "lang"))
 
 
+def op8_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_scan.scan(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
+def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_scan.digest(secret_scan.scan(table(spark, sf_dir, "documents", "doc_id", "text")))
+
+
 def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.token_counts(table(spark, sf_dir, "documents", "text"))
 
@@ -25,7 +33,12 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_mixing": op4_mixing,
     "op5_sharding": op5_sharding,
+    "op8_license_scan": op8_license_scan,
+    "op9_secret_scan": op9_secret_scan,
     "op10_token_counts": op10_token_counts,
 }
 
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {
+    "op8_license_scan": license_scan.ORACLE_SQL,
+    "op9_secret_scan": secret_scan.ORACLE_SQL,
+}
