@@ -5,11 +5,20 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import kd_sharding, license_scan, mixing, secret_scan, token_counts
+from . import kd_sharding, license_scan, mixing, secret_scan, simhash_dedup, token_counts, topk_search
 from .common import table
 
 
+def op1_topk_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk_search.search(table(spark, sf_dir, "embeddings", "vec_id", "embedding"), F.col("vec_id") % topk_search.QUERY_EVERY == 0)
+
+
+def op2_simhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash_dedup.near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op4_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents", "doc_id", "source", "text"))
 
@@ -31,6 +40,8 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_topk_search": op1_topk_search,
+    "op2_simhash_dedup": op2_simhash_dedup,
     "op4_mixing": op4_mixing,
     "op5_sharding": op5_sharding,
     "op8_license_scan": op8_license_scan,
@@ -39,6 +50,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 }
 
 ORACLE_SQL: dict[str, str] = {
+    "op1_topk_search": topk_search.ORACLE_SQL,
     "op8_license_scan": license_scan.ORACLE_SQL,
     "op9_secret_scan": secret_scan.ORACLE_SQL,
 }
