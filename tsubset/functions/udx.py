@@ -5,9 +5,14 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
+_LONG = T.LongType()
+_PERIOD = T.StructType([T.StructField("vs", _LONG), T.StructField("ve", _LONG)])
+_ROW = T.StructType([T.StructField(c, _LONG) for c in ("k", "vs", "ve")])
 
-@F.pandas_udf("array<struct<vs:long,ve:long>>")
+
+@F.pandas_udf(T.ArrayType(_PERIOD))
 def minus_arrow(a: pd.Series, b: pd.Series, c: pd.Series, d: pd.Series) -> pd.Series:
     """[a, b) without [c, d) over whole-number times; a reference for the native form."""
 
@@ -19,7 +24,7 @@ def minus_arrow(a: pd.Series, b: pd.Series, c: pd.Series, d: pd.Series) -> pd.Se
     return pd.Series([one(*map(int, v)) for v in zip(a, b, c, d, strict=True)])
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(_LONG)
 def covered(vs: pd.Series, ve: pd.Series) -> int:
     """Grouped aggregate: instants covered by a group's periods, each once."""
     total, end = 0, None
@@ -31,9 +36,9 @@ def covered(vs: pd.Series, ve: pd.Series) -> int:
     return int(total)
 
 
-@F.udtf(returnType="k long, vs long, ve long")
+@F.udtf(returnType=_ROW)
 class SequencedAnti:
-    """TABLE(k, side, vs, ve) PARTITION BY k ORDER BY side, vs: right rows are side 0, left rows side 1."""
+    """TABLE(k, side, vs, ve) PARTITION BY k ORDER BY (side, vs): right rows are side 0, left rows side 1."""
 
     def __init__(self):
         self.starts, self.stops = [], []
