@@ -30,7 +30,7 @@ def anti_at(left, right, t):
     return {r: n for r, n in at(left, t).items() if r[0] is None or r[0] not in here}
 
 
-STRATEGIES = ["gap", "merge", "hash", "fold", "postprocess", "sql", "cases", "nested", "sliced", "auto"]
+STRATEGIES = ["gap", "merge", "cogroup", "hash", "fold", "postprocess", "sql", "cases", "nested", "sliced", "auto"]
 
 
 @pytest.mark.parametrize("strategy", STRATEGIES)

@@ -148,8 +148,8 @@ def seq_anti(
 ) -> DataFrame:
     """Left rows restricted to times without a match; at most l * r + l rows.
 
-    Strategies: ``gap`` (default), ``merge`` (sorted Arrow kernel), ``hash`` (gap join over hashed
-    partitions), ``fold``, ``postprocess``, ``sql``, ``cases``, ``nested``, ``sliced``, or ``auto``.
+    Strategies: ``gap`` (default), ``merge`` (sorted Arrow kernel), ``cogroup`` (the same kernel over
+    hashed groups), ``hash`` (gap join over hashed partitions), ``fold``, ``postprocess``, ``sql``, ``cases``, ``nested``, ``sliced``, or ``auto``.
     """
     from ..plans import baselines, kernels, planner
 
@@ -163,6 +163,8 @@ def seq_anti(
         return gap_anti(left, right, on, spec, null_safe, pre_coalesce, hint="shuffle_hash", **options)
     if strategy == "merge":
         return kernels.merge_anti(left, right, on, spec, null_safe, project_right=project_right, **options)
+    if strategy == "cogroup":
+        return kernels.cogroup_anti(left, right, on, spec)
     if strategy == "fold":
         return element_anti(left, right, on, spec, null_safe)
     if strategy == "postprocess":

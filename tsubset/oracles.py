@@ -136,7 +136,7 @@ ORACLES: dict[str, str] = {
     "seq_semi_coalesced_orders": merged(SEMI_RAW, ["k", "st"]),
     "plain_join_orders": f"SELECT l.k, l.id, {us('l.vs', 'vs')}, {us('l.ve', 've')}, {us('r.vs', 'r_vs')}, {us('r.ve', 'r_ve')} FROM ({ORDERS_L}) l JOIN ({ORDERS_R}) r ON l.k = r.k",
     "range_join_orders": SEMI_ORDERS,
-    **{f"seq_anti_{s}_orders": ANTI_ORDERS for s in ("gap", "materialised", "merge", "sql", "fourcase", "fold", "postprocess", "hash", "sliced")},
+    **{f"seq_anti_{s}_orders": ANTI_ORDERS for s in ("gap", "materialised", "merge", "sql", "fourcase", "fold", "postprocess", "hash", "sliced", "cogroup")},
     "seq_anti_no_projection": ANTI_ORDERS,
     "seq_anti_left_sorted": ANTI_ORDERS,
     "seq_anti_precoalesced_orders": ANTI_ORDERS,
@@ -177,6 +177,16 @@ ORACLES: dict[str, str] = {
     "seq_count_supp": bag(f"SELECT k, vs, ve FROM ({duck('supp_ship')})", f"SELECT k, vs, ve FROM ({duck('supp_ship')}) WHERE false", ["k"], "CAST(coalesce(a, 0) AS BIGINT)", "multiplicity"),
     "seq_left_outer_orders": f"SELECT l.k, l.id, l.st, {us('greatest(l.vs, r.vs)', 'vs')}, {us('least(l.ve, r.ve)', 've')}, r.id AS r_id, r.st AS r_st {PAIRS} UNION ALL SELECT *, NULL, NULL FROM ({ANTI_ORDERS})",
     "seq_max_orders": f"WITH s AS ({CHILD}), p AS (SELECT k, vs AS t FROM s UNION SELECT k, ve FROM s), g AS (SELECT k, t AS a, lead(t) OVER (PARTITION BY k ORDER BY t) AS b FROM p) SELECT g.k, {us('a', 'vs')}, {us('b', 've')}, max(s.id) AS value FROM g JOIN s ON s.k = g.k AND s.vs <= a AND a < s.ve GROUP BY ALL",
+    "seq_min_orders": f"WITH s AS ({CHILD}), p AS (SELECT k, vs AS t FROM s UNION SELECT k, ve FROM s), g AS (SELECT k, t AS a, lead(t) OVER (PARTITION BY k ORDER BY t) AS b FROM p) SELECT g.k, {us('a', 'vs')}, {us('b', 've')}, min(s.id) AS value FROM g JOIN s ON s.k = g.k AND s.vs <= a AND a < s.ve GROUP BY ALL",
+    "seq_sum_orders": f"WITH s AS ({CHILD}), p AS (SELECT k, vs AS t FROM s UNION SELECT k, ve FROM s), g AS (SELECT k, t AS a, lead(t) OVER (PARTITION BY k ORDER BY t) AS b FROM p) SELECT g.k, {us('a', 'vs')}, {us('b', 've')}, CAST(sum(s.id) AS BIGINT) AS total, count(*) AS n FROM g JOIN s ON s.k = g.k AND s.vs <= a AND a < s.ve GROUP BY ALL",
+    "udtf_anti_turns": f"SELECT k, vs, ve FROM ({cover(f"SELECT k, role, vs, ve FROM ({duck('turns')}) WHERE role <> 'user'", f"SELECT k, vs, ve FROM ({duck('turns')}) WHERE role = 'user'", ['k', 'role'], KEY, False, '999999999999', 'int')})",
+    "udaf_covered_orders": f"SELECT k, CAST(sum(ve - vs) AS BIGINT) AS covered FROM ({merged(CHILD, ['k'])}) GROUP BY k",
+    "sql_function_orders": f"SELECT l.id, r.id AS r_id {PAIRS}",
+    "stream_tumbling_events": "SELECT event_type, epoch_us(date_trunc('hour', ts)) AS vs, epoch_us(date_trunc('hour', ts)) + 3600000000 AS ve, count(*) AS n FROM events GROUP BY ALL",
+    "stream_sliding_events": "SELECT event_type, vs, vs + 3600000000 AS ve, count(*) AS n FROM (SELECT event_type, unnest([epoch_us(ts) // 1800000000 * 1800000000, epoch_us(ts) // 1800000000 * 1800000000 - 1800000000]) AS vs FROM events) GROUP BY ALL",
+    "stream_session_events": "SELECT event_type, min(u) AS vs, max(u) + 3600000000 AS ve, count(*) AS n FROM (SELECT *, sum(f) OVER (PARTITION BY event_type ORDER BY u) AS s FROM (SELECT event_type, epoch_us(ts) AS u, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY event_type ORDER BY ts) < 3600000000 THEN 0 ELSE 1 END AS f FROM events)) GROUP BY event_type, s",
+    "stream_dedup_events": "SELECT DISTINCT user_id, event_type FROM events",
+    "stream_fk_events": "SELECT event_id, user_id FROM events WHERE user_id NOT IN (SELECT c_custkey FROM customer WHERE c_nationkey < 20)",
     "time_avg_orders": f"SELECT k, sum(id * (epoch_us(ve) - epoch_us(vs))::DOUBLE) / sum((epoch_us(ve) - epoch_us(vs))::DOUBLE) AS value FROM ({CHILD}) GROUP BY k",
     "asof_events": "SELECT v.event_id, p.event_id AS r_event_id FROM (SELECT * FROM events WHERE event_type = 'click') v ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'purchase') p ON v.user_id = p.user_id AND v.ts >= p.ts",
     "w1_semi": f"SELECT l.k, l.x, greatest(l.vs, r.vs) AS vs, least(l.ve, r.ve) AS ve FROM ({W1_SQL[0]}) l JOIN ({W1_SQL[1]}) r ON l.k = r.k AND l.vs < r.ve AND r.vs < l.ve",

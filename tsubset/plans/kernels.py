@@ -201,6 +201,49 @@ def merge_bag(left: DataFrame, right: DataFrame, kind: str = "difference", spec:
     return _run(left, right, keys, spec, debug_order, True, lambda: BagGroup(overlaps, drop_used=drop_used, halt=drop_used))
 
 
+def cogroup_anti(left: DataFrame, right: DataFrame, on: On, spec: PeriodSpec = SPEC) -> DataFrame:
+    """Anti-semi-join over hashed groups: each key's right rows are sorted inside its group, an extra pass.
+
+    A key's rows of both sides are in memory together; the merge strategy only holds its right ones.
+    """
+    left, right = normalise(left, spec), normalise(right, spec)
+    keys = pairs(on)
+    kind = left.schema[spec.start].dataType
+    s, e = to_long(F.col(spec.start), kind).alias("__ls"), F.coalesce(to_long(F.col(spec.stop), kind), F.lit(OPEN)).alias("__le")
+    cols = explicit(left, spec)
+    l = left.select(*[F.col(f"`{a}`").alias(f"__k{i}") for i, (a, _) in enumerate(keys)], s, e, *[F.col(f"`{c}`") for c in cols])
+    r = right.dropna(subset=[b for _, b in keys]).select(*[F.col(f"`{b}`").alias(f"__k{i}") for i, (_, b) in enumerate(keys)], s, e)
+    names = [f"__k{i}" for i in range(len(keys))]
+    schema = l.select(*[F.col(f"`{c}`") for c in cols], F.col("__ls").alias("__s"), F.col("__le").alias("__e")).schema
+
+    def work(a: pa.Table, b: pa.Table) -> pa.Table:
+        group, rows, lo, hi = AntiGroup(), [], [], []
+        for p in sorted(zip(b.column("__ls").to_pylist(), b.column("__le").to_pylist(), strict=True)):
+            group.right(*p)
+        for i, (x, y) in enumerate(zip(a.column("__ls").to_pylist(), a.column("__le").to_pylist(), strict=True)):
+            for p, q in group.left(x, y):
+                rows.append(i)
+                lo.append(p)
+                hi.append(None if q == OPEN else q)
+        taken = a.select(cols).take(pa.array(rows, pa.int64()))
+        return taken.append_column("__s", pa.array(lo, pa.int64())).append_column("__e", pa.array(hi, pa.int64()))
+
+    return _restored(l.groupBy(*names).cogroup(r.groupBy(*names)).applyInArrow(work, schema), left, spec)
+
+
+def sort_left(df: DataFrame, keys: list[str], order: str = "stop_desc", spec: PeriodSpec = SPEC) -> DataFrame:
+    """The left order of a kernel: by key, then by descending stop (open ends first), by start, or by key alone."""
+    s, e = spec.columns
+    by = {"stop_desc": [F.col(e).desc_nulls_first(), F.col(s).desc()], "start": [F.col(s).asc()], "none": []}[order]
+    return df.repartition(*[F.col(f"`{k}`") for k in keys]).sortWithinPartitions(*keys, *by)
+
+
+def sort_right(df: DataFrame, keys: list[str], spec: PeriodSpec = SPEC) -> DataFrame:
+    """The right order of every kernel: by key, then by ascending start and stop."""
+    s, e = spec.columns
+    return df.repartition(*[F.col(f"`{k}`") for k in keys]).sortWithinPartitions(*keys, F.col(s).asc(), F.col(e).asc_nulls_last())
+
+
 def kernel_stats(left: DataFrame, right: DataFrame, on: On | None, op: str = "anti", spec: PeriodSpec = SPEC) -> DataFrame:
     """Counters of a kernel run, one row per partition: ``pairs, moves, peak_right, rows_out``."""
     left, right = normalise(left, spec), normalise(right, spec)

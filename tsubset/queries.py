@@ -11,9 +11,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .functions import udx
+from .functions.periods import register_sql
 from .model import to_long
 from .operators import nontemporal as nt
-from .operators.aggregates import seq_count, seq_max, time_avg
+from .operators.aggregates import seq_count, seq_max, seq_min, seq_sum, time_avg
 from .operators.anti import seq_anti
 from .operators.bag import seq_difference_all, seq_intersection_all
 from .operators.bitemporal import TRANSACTION, VALID, bi_difference
@@ -189,6 +191,7 @@ for _name, _strategy, _options in (
     ("gap", "gap", {}),
     ("materialised", "gap", {"materialise_right": True}),
     ("merge", "merge", {}),
+    ("cogroup", "cogroup", {}),
     ("sql", "sql", {}),
     ("fourcase", "cases", {}),
     ("fold", "fold", {}),
@@ -422,6 +425,17 @@ def seq_max_orders(spark, d):
     return whole(seq_max(derive(spark, d, "cust_stay"), ["k"], "id"))
 
 
+@query
+def seq_min_orders(spark, d):
+    return whole(seq_min(derive(spark, d, "cust_stay"), ["k"], "id"))
+
+
+@query
+def seq_sum_orders(spark, d):
+    out = whole(seq_sum(derive(spark, d, "cust_stay"), ["k"], "id"))
+    return out.select("k", "vs", "ve", F.col("total").cast("long").alias("total"), "n")
+
+
 @query
 def time_avg_orders(spark, d):
     return time_avg(derive(spark, d, "cust_stay"), ["k"], "id")
@@ -540,6 +554,29 @@ def lemma_coalescing(spark, d):
     return snapshot_equal(seq_anti(l, r, "k"), seq_anti(l, coalesce_periods(r, ["k"]), "k", "fold"))
 
 
+# ---- user-defined surfaces
+
+
+@query
+def udtf_anti_turns(spark, d):
+    udx.register(spark)
+    t = derive(spark, d, "turns").selectExpr("k", "if(role = 'user', 0, 1) side", "cast(vs as long) vs", "cast(ve as long) ve")
+    t.createOrReplaceTempView("tagged_turns")
+    return spark.sql("select k, vs, ve from sequenced_anti(table(tagged_turns) partition by k order by (side, vs))")
+
+
+@query
+def udaf_covered_orders(spark, d):
+    return whole(derive(spark, d, "cust_stay")).groupBy("k").agg(udx.covered("vs", "ve").alias("covered"))
+
+
+@query
+def sql_function_orders(spark, d):
+    register_sql(spark)
+    l, r = (whole(x) for x in orders(spark, d))
+    return spark.sql("select l.id, r.id r_id from {l} l join {r} r on l.k = r.k where p_overlaps(l.vs, l.ve, r.vs, r.ve)", l=l, r=r)
+
+
 # ---- two time axes, streams
 
 
@@ -552,6 +589,29 @@ def bitemporal_difference(spark, d):
     return out.groupBy("k").agg(F.sum((F.col("ve") - F.col("vs")) * (F.col("te") - F.col("ts"))).alias("area"))
 
 
+def _stream_counts(spark, d, kind):
+    e = stream.with_lateness(stream.event_stream(spark, d), "60 days")
+    return whole(stream.run_available(stream.stream_counts(e, kind, "event_type"), "complete"))
+
+
+QUERIES["stream_tumbling_events"] = lambda spark, d: _stream_counts(spark, d, "tumbling")
+QUERIES["stream_sliding_events"] = lambda spark, d: _stream_counts(spark, d, "sliding")
+QUERIES["stream_session_events"] = lambda spark, d: _stream_counts(spark, d, "session")
+
+
+@query
+def stream_dedup_events(spark, d):
+    e = stream.with_lateness(stream.event_stream(spark, d).select("user_id", "event_type", "ts"), "60 days")
+    return stream.run_available(stream.stream_dedup(e, ["user_id", "event_type"]).select("user_id", "event_type"))
+
+
+@query
+def stream_fk_events(spark, d):
+    child = stream.event_stream(spark, d).select("event_id", "user_id")
+    parent = load(spark, d, "customer").where("c_nationkey < 20").select(F.col("c_custkey").alias("user_id"))
+    return stream.run_available(stream.stream_fk(child, parent, "user_id"))
+
+
 @query
 def stream_semi_events(spark, d):
     e = stream.event_stream(spark, d)
