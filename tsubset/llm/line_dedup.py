@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bound_batches, checkpointed
+from .common import bound_batches, checkpointed, written
 
 NUM, DEN = 4, 5
 TABLE_BITS = 22
@@ -40,6 +40,8 @@ GROUP = 512
 LEVELS = 4
 PIECE = 1 << 20
 MAX_SIZE = (1 << 16) - 1
+#: Document ids (8 bytes each) that may be broadcast to pick texts.
+BROADCAST_IDS = 1_000_000
 _P = np.uint64(0x9E3779B97F4A7C15 | 1)
 _INV = np.uint64(pow(int(_P), -1, 1 << 64))
 _M1, _M2 = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53)
@@ -111,8 +113,18 @@ def _pieces(texts: list[str | None]):
 
 
 def _distinct(h: np.ndarray, line: np.ndarray, weight: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """Tokens once per line; within a line by (weight, hash)."""
-    order = np.lexsort((h, line)) if weight is None else np.lexsort((h, weight, line))
+    """Tokens once per line; within a line by (weight, hash).
+
+    Sorted by one packed number, then stably by line; where packing hides a difference, by all columns.
+    """
+    packed = h if weight is None else (np.minimum(weight, (1 << 24) - 1).astype(np.uint64) << np.uint64(40)) | (h >> np.uint64(24))
+    order = np.argsort(packed)
+    near = line[order]
+    order = order[np.argsort(near.astype(np.uint16) if not len(near) or near.max() < 1 << 16 else near, kind="stable")]
+    if weight is not None:
+        p, x, y = packed[order], h[order], line[order]
+        if np.any((p[1:] == p[:-1]) & (x[1:] != x[:-1]) & (y[1:] == y[:-1])):
+            order = np.lexsort((h, np.minimum(weight, (1 << 24) - 1), line))
     h, line = h[order], line[order]
     keep = np.ones(len(h), bool)
     keep[1:] = (h[1:] != h[:-1]) | (line[1:] != line[:-1])
@@ -296,14 +308,15 @@ def _candidates(keys: DataFrame) -> DataFrame:
                 before = pivot[2]
                 rank = rank + np.where(start == 0, before, 0)
             n, p = unpack(meta)
-            size_by_row = rank  # how many came before in the group
             out = []
+            at = np.flatnonzero((rank >= 1) & (np.arange(len(key)) >= max(1, new)))
             for d in range(1, GROUP):
-                i = np.flatnonzero((rank >= d) & (np.arange(len(key)) >= max(d, new)) & ((size_by_row < GROUP) | (d == 1)))
-                i = i[key[i] == key[i - d]]
-                if not len(i):
+                if d > 1:
+                    at = at[(rank[at] >= d) & (rank[at] < GROUP) & (at >= d)]
+                    at = at[key[at] == key[at - d]]
+                if not len(at):
                     break
-                j = i - d
+                i, j = at, at - d
                 ok = _may_match(n[i], p[i], sketch[i], n[j], p[j], sketch[j]) & ((doc[i] != doc[j]) | ((meta[i] >> 32) != (meta[j] >> 32)))
                 out.append((j[ok], i[ok]))
             late = np.flatnonzero((rank >= GROUP) & (np.arange(len(key)) >= new))
@@ -322,7 +335,11 @@ def _candidates(keys: DataFrame) -> DataFrame:
                 arrays = [np.concatenate([x, y]) for x, y in zip(arrays, [key[late][ok], fd[ok], fm[ok], doc[late][ok], meta[late][ok], sketch[late][ok]], strict=True)]
             yield pa.RecordBatch.from_arrays([pa.array(x) for x in arrays], names=["key", "xd", "xm", "yd", "ym", "ys"])
             if len(late):
-                yield pa.RecordBatch.from_arrays([pa.array(key[late]), pa.nulls(len(late), pa.int64()), pa.nulls(len(late), pa.int64()), pa.array(doc[late]), pa.array(meta[late]), pa.array(sketch[late])], names=["key", "xd", "xm", "yd", "ym", "ys"])
+                # a group that just became too large: its first rows are still here
+                early = np.flatnonzero((rank == GROUP) & (np.arange(len(key)) >= new))
+                late = np.concatenate([late, (early[:, None] - np.arange(1, GROUP + 1)).ravel()])
+                none = pa.nulls(len(late), pa.int64())
+                yield pa.RecordBatch.from_arrays([pa.array(key[late]), none, none, pa.array(doc[late]), pa.array(meta[late]), pa.array(sketch[late])], names=["key", "xd", "xm", "yd", "ym", "ys"])
             s = start[-1]
             if not (before and s == 0):
                 pivot = [key[s], (doc[s], meta[s], sketch[s]), 0]
@@ -334,8 +351,14 @@ def _candidates(keys: DataFrame) -> DataFrame:
 
 
 def _sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """``doc, line, a, b, words`` of the lines in ``wanted`` (doc, line): sorted token hashes as binary."""
-    per_doc = wanted.groupBy(F.col("doc").alias("__w")).agg(F.sort_array(F.collect_set("line")).alias("lines"))
+    """``doc, line, a, b, words`` of the lines in ``wanted`` (doc, line): sorted token hashes as binary.
+
+    Only texts of the documents asked for are shuffled: their ids are broadcast if there are few enough.
+    """
+    per_doc = checkpointed(wanted.groupBy(F.col("doc").alias("__w")).agg(F.sort_array(F.collect_set("line")).alias("lines")))
+    ids = per_doc.select("__w")
+    if ids.count() <= BROADCAST_IDS:
+        docs = docs.join(F.broadcast(ids), F.col("d") == F.col("__w"), "left_semi")
     rows = docs.join(per_doc, F.col("d") == F.col("__w")).select("d", "t", "lines")
 
     def work(batches):
@@ -344,7 +367,7 @@ def _sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
             out = []
             for d, t, ls in zip(ids, texts, lines, strict=True):
                 parts = (t or "").encode().split(b"\n")
-                h, line, _, _ = tokenise([parts[i] for i in ls if i < len(parts)])
+                h, line, _, _ = tokenise([parts[i] if i < len(parts) else b"" for i in ls])
                 h, line = _distinct(h, line)
                 a, b, n = _classes(h, line, len(ls))
                 ends = np.cumsum(n)
@@ -356,75 +379,84 @@ def _sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     return rows.mapInArrow(work, "doc long, line int, a long, b long, words binary")
 
 
-def _verified(docs: DataFrame, pairs_: DataFrame) -> DataFrame:
-    """Class pairs (``a1, b1, a2, b2``) of the candidates whose sets do match."""
+def _class_pairs(pairs_: DataFrame, lines: DataFrame) -> DataFrame:
+    """Candidate pairs of lines as pairs of different classes, by where each first occurs: ``e*`` before ``l*``."""
+    of = lines.select("doc", "line", "a", "b", "first")
+    side = lambda m: of.select(F.col("doc").alias(f"{m}d"), F.col("line").alias(f"{m}l"), F.struct("first.doc", "first.line", "a", "b").alias(m))
     p = pairs_.select("xd", F.shiftright("xm", 32).cast("int").alias("xl"), "yd", F.shiftright("ym", 32).cast("int").alias("yl")).distinct()
-    p = checkpointed(p)
-    ends = p.select(F.col("xd").alias("doc"), F.col("xl").alias("line")).unionAll(p.select("yd", "yl")).distinct()
-    sets = checkpointed(_sets(docs, ends).dropDuplicates(["doc", "line"]))
-    x = sets.select(F.col("doc").alias("xd"), F.col("line").alias("xl"), F.col("a").alias("a1"), F.col("b").alias("b1"), F.col("words").alias("w1"))
-    y = sets.select(F.col("doc").alias("yd"), F.col("line").alias("yl"), F.col("a").alias("a2"), F.col("b").alias("b2"), F.col("words").alias("w2"))
-    both = p.join(x, ["xd", "xl"]).join(y, ["yd", "yl"]).where("a1 <> a2 OR b1 <> b2").select("a1", "b1", "a2", "b2", "w1", "w2")
+    both = p.join(side("x"), ["xd", "xl"]).join(side("y"), ["yd", "yl"]).where("x <> y")
+    both = both.select(F.least("x", "y").alias("e"), F.greatest("x", "y").alias("l"))
+    short = {"doc": "d", "line": "n", "a": "a", "b": "b"}
+    return both.select(*[F.col(f"{m}.{c}").alias(m + x) for m in "el" for c, x in short.items()]).distinct()
+
+
+def _matches(docs: DataFrame, pairs_: DataFrame) -> DataFrame:
+    """``a, b`` of the later classes of the pairs whose sets do match."""
+    ends = pairs_.select(F.col("ed").alias("doc"), F.col("en").alias("line")).unionAll(pairs_.select("ld", "ln")).distinct()
+    sets = written(_sets(docs, ends))
+    x = sets.select(F.col("a").alias("ea"), F.col("b").alias("eb"), F.col("words").alias("w1")).dropDuplicates(["ea", "eb"])
+    y = sets.select(F.col("a").alias("la"), F.col("b").alias("lb"), F.col("words").alias("w2")).dropDuplicates(["la", "lb"])
+    both = pairs_.select("ea", "eb", "la", "lb").join(x, ["ea", "eb"]).select("la", "lb", "w1").join(y, ["la", "lb"]).select("la", "lb", "w1", "w2")
 
     def work(batches):
         for batch in batches:
             ok = []
-            for u, v in zip(batch.column(4).to_pylist(), batch.column(5).to_pylist(), strict=True):
+            for u, v in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
                 common = len(np.intersect1d(np.frombuffer(u, np.uint64), np.frombuffer(v, np.uint64), assume_unique=True))
-                ok.append(common * (NUM + DEN) >= NUM * (len(u) + len(v)) // 8)
-            yield batch.select([0, 1, 2, 3]).filter(pa.array(ok, pa.bool_()))
+                ok.append(common * (NUM + DEN) * 8 >= NUM * (len(u) + len(v)))
+            yield pa.RecordBatch.from_arrays(batch.select([0, 1]).filter(pa.array(ok, pa.bool_())).columns, names=["a", "b"])
 
-    return both.mapInArrow(work, "a1 long, b1 long, a2 long, b2 long").distinct()
+    return both.mapInArrow(work, "a long, b long").distinct()
 
 
-def _later(links: DataFrame, classes: DataFrame) -> DataFrame:
-    """Of each link the class that occurs later."""
-    l = classes.select(F.col("a").alias("a1"), F.col("b").alias("b1"), F.col("first").alias("f1"))
-    r = classes.select(F.col("a").alias("a2"), F.col("b").alias("b2"), F.col("first").alias("f2"))
-    j = links.join(l, ["a1", "b1"]).join(r, ["a2", "b2"])
-    return j.select(F.when(F.col("f1") > F.col("f2"), F.col("a1")).otherwise(F.col("a2")).alias("a"), F.when(F.col("f1") > F.col("f2"), F.col("b1")).otherwise(F.col("b2")).alias("b")).distinct()
+def _later(docs: DataFrame, pairs_: DataFrame) -> DataFrame:
+    """Classes that match an earlier one: each tries its earliest candidate, those that fail try all the others."""
+    key = ["la", "lb"]
+    one = pairs_.groupBy(*key).agg(F.min(F.struct("ed", "en", "ea", "eb", "ld", "ln")).alias("m")).select(*key, "m.*")
+    done = checkpointed(_matches(docs, one))
+    rest = pairs_.join(done, (F.col("la") == F.col("a")) & (F.col("lb") == F.col("b")), "left_anti")
+    rest = checkpointed(rest.join(one.select("la", "lb", "ea", "eb"), ["la", "lb", "ea", "eb"], "left_anti"))
+    return done if rest.isEmpty() else checkpointed(done.unionAll(_matches(docs, rest)).distinct())
 
 
 def duplicate_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """``doc, line, removed`` of every line that has words, ``doc`` with null as the smallest number."""
     bound_batches(docs.sparkSession)
     base = docs.select(F.coalesce(F.col(f"`{doc_id}`").cast("long"), F.lit(-(2**63))).alias("d"), F.coalesce(F.col(f"`{text}`").cast("string"), F.lit("")).alias("t"))
-    both = checkpointed(_lines_and_counts(base))
+    both = written(_lines_and_counts(base))
     lines = both.where("doc IS NOT NULL").drop("chunk", "counts")
-    worded = lines.where("n > 0")
-    classes = checkpointed(worded.groupBy("a", "b").agg(F.min(F.struct("doc", "line")).alias("first")))
+    classes = written(lines.where("n > 0").groupBy("a", "b").agg(F.min(F.struct("doc", "line")).alias("first")))
     table = docs.sparkSession.sparkContext.broadcast(token_counts(both.where("doc IS NULL").select("chunk", "counts")))
-    found = checkpointed(_candidates(_keys(base, table, max(1, lines.count()))))
-    later = checkpointed(_later(_verified(base, found.where("xd IS NOT NULL")), classes))
+    found = written(_candidates(_keys(base, table, max(1, lines.count()))))
+    same = (F.col("a") == F.col("ka")) & (F.col("b") == F.col("kb"))
+    placed = lines.where("n > 0").join(classes.withColumnsRenamed({"a": "ka", "b": "kb"}), same).select("doc", "line", "a", "b", "first")
+    later = _later(base, written(_class_pairs(found.where("xd IS NOT NULL"), placed)))
     open_ = found.where("xd IS NULL")
     if not open_.isEmpty():
-        later = _settle(base, open_, found, later, classes)
+        later = _settle(base, open_, later, placed)
     gone = later.select(F.col("a").alias("ga"), F.col("b").alias("gb"), F.lit(True).alias("gone"))
-    known = classes.join(gone, (F.col("a") == F.col("ga")) & (F.col("b") == F.col("gb")), "left").select("a", "b", "first", F.coalesce("gone", F.lit(False)).alias("gone"))
-    known = checkpointed(known.withColumnsRenamed({"a": "ka", "b": "kb"}))
-    j = lines.join(known, (F.col("a") == F.col("ka")) & (F.col("b") == F.col("kb")) & (F.col("n") > 0), "left")
+    known = classes.join(gone, (F.col("a") == F.col("ga")) & (F.col("b") == F.col("gb")), "left")
+    known = written(known.select(F.col("a").alias("ka"), F.col("b").alias("kb"), "first", F.coalesce("gone", F.lit(False)).alias("gone")))
+    j = lines.join(known, same & (F.col("n") > 0), "left")
     removed = F.col("gone") | (F.struct("doc", "line") != F.col("first"))
     return j.select("doc", "line", F.coalesce(removed, F.lit(False)).alias("removed"))
 
 
-def _settle(base: DataFrame, open_: DataFrame, found: DataFrame, later: DataFrame, classes: DataFrame) -> DataFrame:
-    """Rows of large groups whose class is not settled yet meet all earlier rows of their group."""
-    unsure = open_.select("key", F.col("yd").alias("doc"), F.shiftright("ym", 32).cast("int").alias("line"), "ym", "ys")
-    sets = checkpointed(_sets(base, unsure.select("doc", "line").distinct()).dropDuplicates(["doc", "line"]).select("doc", "line", "a", "b"))
-    unsure = unsure.join(sets, ["doc", "line"])
-    unsure = checkpointed(unsure.join(later, ["a", "b"], "left_anti").join(classes, ["a", "b"]).where(F.struct("doc", "line") == F.col("first")))
+def _settle(base: DataFrame, open_: DataFrame, later: DataFrame, placed: DataFrame) -> DataFrame:
+    """Rows of large groups whose class is not settled yet meet the whole group, before and after."""
+    rows = open_.select("key", F.col("yd").alias("doc"), F.shiftright("ym", 32).cast("int").alias("line"), "ym", "ys")
+    rows = rows.join(placed, ["doc", "line"])
+    unsure = checkpointed(rows.join(later, ["a", "b"], "left_anti").select("key", F.col("doc").alias("yd"), "ym", "ys", F.col("a").alias("ya"), F.col("b").alias("yb")))
     if unsure.isEmpty():
         return later
-    y = unsure.select("key", F.col("doc").alias("yd"), "ym", "ys")
-    x = open_.select("key", F.col("yd").alias("xd"), F.col("ym").alias("xm"), F.col("ys").alias("xs"))
+    x = rows.select("key", F.col("doc").alias("xd"), F.col("ym").alias("xm"), F.col("ys").alias("xs"), "a", "b")
     n = lambda m: F.shiftright(m, 16).bitwiseAND(F.lit(MAX_SIZE))
     total = n("xm") + n("ym")
     need = F.ceil(total * NUM / (NUM + DEN))
     near = (F.bit_count(F.col("xs").bitwiseXOR(F.col("ys"))) <= total - 2 * need) & (n("xm") * DEN >= n("ym") * NUM) & (n("ym") * DEN >= n("xm") * NUM)
     near = near | (n("xm") == MAX_SIZE) | (n("ym") == MAX_SIZE)
-    early = (F.col("xd") < F.col("yd")) | ((F.col("xd") == F.col("yd")) & (F.col("xm") < F.col("ym")))
-    rest = y.join(x, (y["key"] == x["key"]) & early & near).select("xd", "xm", "yd", "ym")
-    return checkpointed(later.unionAll(_later(_verified(base, rest), classes)).distinct())
+    rest = unsure.join(x, (unsure["key"] == x["key"]) & ((F.col("a") != F.col("ya")) | (F.col("b") != F.col("yb"))) & near).select("xd", "xm", "yd", "ym")
+    return checkpointed(later.unionAll(_later(base, written(_class_pairs(rest, placed)))).distinct())
 
 
 def line_dedup(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
