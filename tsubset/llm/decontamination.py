@@ -6,7 +6,7 @@ piece hits of all items in one pass over a text; around each hit, Myers' bit-par
 smallest edit distance of the whole item to any passage there, unless the window shares too few trigrams
 with the item for its budget (each edit spoils three at most).
 
-Texts and items are compared in lower case with white space folded to single blanks; positions count
+Texts and items are compared as their words in lower case, parted by single blanks; positions count
 characters of that form.  A null text is empty; null or blank items match nothing; items too short to
 give ``min_piece`` characters to each piece get a smaller budget; repeated rows match each; empty tables
 give no rows.
@@ -14,6 +14,7 @@ give no rows.
 
 from __future__ import annotations
 
+import re
 from dataclasses import dataclass
 
 import pyarrow as pa
@@ -32,8 +33,12 @@ class MatchSpec:
     block_chars: int = 4_000_000
 
 
+_WORDS = re.compile(r"\w+")
+
+
 def normal(text: str | None) -> str:
-    return " ".join((text or "").lower().split())
+    """Lower case, words parted by single blanks: case, signs and white space do not count as edits."""
+    return " ".join(_WORDS.findall((text or "").lower()))
 
 
 def budget(m: int, spec: MatchSpec) -> int:
