@@ -146,9 +146,9 @@ ORACLES: dict[str, str] = {
     "seq_anti_open_ends_events": cover(STATE, BUY, ["k", "id", "et"], KEY, False),
     "seq_anti_not_in_orders": NOT_IN,
     "seq_anti_int_turns": cover(f"SELECT k, role, vs, ve FROM ({duck('turns')}) WHERE role = 'assistant'", f"SELECT k, vs, ve FROM ({duck('turns')}) WHERE role = 'user'", ["k", "role"], KEY, False, "999999999999", "int"),
-    "seq_difference_orders": cover(f"SELECT k, st, to_timestamp(vs // 1000000)::TIMESTAMP AS vs, to_timestamp(ve // 1000000)::TIMESTAMP AS ve FROM ({merged(f'SELECT k, st, vs, ve FROM ({ORDERS_L})', ['k', 'st'])})", ORDERS_R, ["k", "st"], "l.k = r.k AND l.st = r.st", False),
+    "seq_difference_orders": cover(f"SELECT k, st, make_timestamp(vs) AS vs, make_timestamp(ve) AS ve FROM ({merged(f'SELECT k, st, vs, ve FROM ({ORDERS_L})', ['k', 'st'])})", ORDERS_R, ["k", "st"], "l.k = r.k AND l.st = r.st", False),
     "seq_difference_literal_orders": cover(f"SELECT k, st, vs, ve FROM ({ORDERS_L})", ORDERS_R, ["k", "st"], "l.k = r.k AND l.st = r.st", False),
-    "seq_intersection_orders": cover(f"SELECT k, st, to_timestamp(vs // 1000000)::TIMESTAMP AS vs, to_timestamp(ve // 1000000)::TIMESTAMP AS ve FROM ({merged(f'SELECT k, st, vs, ve FROM ({ORDERS_L})', ['k', 'st'])})", ORDERS_R, ["k", "st"], "l.k = r.k AND l.st = r.st", True),
+    "seq_intersection_orders": cover(f"SELECT k, st, make_timestamp(vs) AS vs, make_timestamp(ve) AS ve FROM ({merged(f'SELECT k, st, vs, ve FROM ({ORDERS_L})', ['k', 'st'])})", ORDERS_R, ["k", "st"], "l.k = r.k AND l.st = r.st", True),
     "seq_diffall_sweep_supp": DIFF_MULT,
     "seq_diffall_merge_supp": DIFF_MULT,
     "seq_diffall_layers_supp": DIFF_LAYERS,
@@ -187,7 +187,7 @@ ORACLES: dict[str, str] = {
     "stream_session_events": "SELECT event_type, min(u) AS vs, max(u) + 3600000000 AS ve, count(*) AS n FROM (SELECT *, sum(f) OVER (PARTITION BY event_type ORDER BY u) AS s FROM (SELECT event_type, epoch_us(ts) AS u, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY event_type ORDER BY ts) < 3600000000 THEN 0 ELSE 1 END AS f FROM events)) GROUP BY event_type, s",
     "stream_dedup_events": "SELECT DISTINCT user_id, event_type FROM events",
     "stream_fk_events": "SELECT event_id, user_id FROM events WHERE user_id NOT IN (SELECT c_custkey FROM customer WHERE c_nationkey < 20)",
-    "time_avg_orders": f"SELECT k, sum(id * (epoch_us(ve) - epoch_us(vs))::DOUBLE) / sum((epoch_us(ve) - epoch_us(vs))::DOUBLE) AS value FROM ({CHILD}) GROUP BY k",
+    "time_avg_orders": f"SELECT k, CAST(sum(id * n) AS DOUBLE) / CAST(sum(n) AS DOUBLE) AS value FROM (SELECT k, id, epoch_us(ve) // 86400000000 - epoch_us(vs) // 86400000000 AS n FROM ({CHILD})) GROUP BY k",
     "asof_events": "SELECT v.event_id, p.event_id AS r_event_id FROM (SELECT * FROM events WHERE event_type = 'click') v ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'purchase') p ON v.user_id = p.user_id AND v.ts >= p.ts",
     "w1_semi": f"SELECT l.k, l.x, greatest(l.vs, r.vs) AS vs, least(l.ve, r.ve) AS ve FROM ({W1_SQL[0]}) l JOIN ({W1_SQL[1]}) r ON l.k = r.k AND l.vs < r.ve AND r.vs < l.ve",
     "w1_anti": cover(W1_SQL[0], W1_SQL[1], ["k", "x"], KEY, False, "999999999999", "int"),

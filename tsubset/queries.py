@@ -41,8 +41,9 @@ def query(f: Query) -> Query:
 
 
 def whole(df: DataFrame) -> DataFrame:
-    """Time columns as whole numbers."""
-    times = {f.name: to_long(F.col(f.name), f.dataType).alias(f.name) for f in df.schema if isinstance(f.dataType, (T.TimestampNTZType, T.TimestampType))}
+    """Time columns as whole numbers, as their wall clock shows them."""
+    ntz = T.TimestampNTZType()
+    times = {f.name: to_long(F.col(f.name).cast(ntz), ntz).alias(f.name) for f in df.schema if isinstance(f.dataType, (T.TimestampNTZType, T.TimestampType))}
     return df.select(*[times.get(c, F.col(c)) for c in df.columns])
 
 
@@ -438,7 +439,8 @@ def seq_sum_orders(spark, d):
 
 @query
 def time_avg_orders(spark, d):
-    return time_avg(derive(spark, d, "cust_stay"), ["k"], "id")
+    days = whole(derive(spark, d, "cust_stay")).withColumns({c: F.floor(F.col(c) / DAY) for c in ("vs", "ve")})  # whole sums stay exact
+    return time_avg(days, ["k"], "id")
 
 
 @query
