@@ -12,9 +12,11 @@ since matches share that many; keys thus stay selective at any size of corpus.
 must have sizes within the ratio (length filter), enough tokens left after the shared one (positional
 filter), and parity sketches no further apart than the sets may be.  What is left is verified on the sets.
 
-Only later matches are asked for, so groups of copies need no pairs: equal sets are one class, and a
-group of more than ``GROUP`` lines under one key compares each line with the group's first and with the
-one before it; what these do not settle meets the whole group afterwards.
+Tokens that occur once in the corpus, as far as a bitmap of fixed size can tell, give no keys.
+
+Only later matches are asked for, so groups of copies need no pairs: equal sets are one class, and of a
+group of more than ``GROUP`` classes under one key, each meets the earliest first; what that does not settle
+meets the whole group afterwards.
 
 Null texts are empty; empty lines have no tokens and stay; lines of fewer than four tokens match equal sets
 only; rows that share a ``doc_id`` are reported as one document; a null ``doc_id`` comes first; an empty
@@ -27,7 +29,7 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import bound_batches, checkpointed, written
@@ -35,6 +37,7 @@ from .common import bound_batches, checkpointed, written
 NUM, DEN = 4, 5
 TABLE_BITS = 22
 CHUNKS = 16
+SEEN_BITS = 26
 FREQUENT = 256
 GROUP = 512
 LEVELS = 4
@@ -151,55 +154,74 @@ def _lines_and_counts(docs: DataFrame) -> DataFrame:
 
     def work(batches):
         table = np.zeros(1 << TABLE_BITS, np.int64)
+        once, twice = (np.zeros(1 << SEEN_BITS, bool) for _ in range(2))
         for batch in batches:
             ids, texts = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_pylist()
             for at, piece in _pieces(texts):
                 h, line, text, number = tokenise(piece)
                 h, line = _distinct(h, line)
+                bit = np.sort(h >> np.uint64(64 - SEEN_BITS)).astype(np.int64)
+                twice[bit[1:][bit[1:] == bit[:-1]]] = True
+                twice[bit[once[bit]]] = True
+                once[bit] = True
                 np.add(table, np.bincount((h >> np.uint64(64 - TABLE_BITS)).astype(np.int64), minlength=len(table)), out=table)
                 a, b, n = _classes(h, line, len(text))
                 none = pa.nulls(len(text), pa.int32())
                 yield pa.RecordBatch.from_arrays([pa.array(ids[at + text]), pa.array(number.astype(np.int32)), pa.array(a), pa.array(b), pa.array(n.astype(np.int32)), none, pa.nulls(len(text), pa.binary())], names=["doc", "line", "a", "b", "n", "chunk", "counts"])
         if table.any():
             packed = [zlib.compress(np.minimum(table[c * step : (c + 1) * step], 2**31 - 1).astype(np.int32).tobytes(), 1) for c in range(CHUNKS)]
-            no = [pa.nulls(CHUNKS, t) for t in (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int32())]
-            yield pa.RecordBatch.from_arrays([*no, pa.array(range(CHUNKS), pa.int32()), pa.array(packed, pa.binary())], names=["doc", "line", "a", "b", "n", "chunk", "counts"])
+            seen = np.stack([np.packbits(x).reshape(CHUNKS, -1) for x in (once, twice)], 1)
+            packed += [zlib.compress(x.tobytes(), 1) for x in seen]  # chunks from CHUNKS on
+            no = [pa.nulls(2 * CHUNKS, t) for t in (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int32())]
+            yield pa.RecordBatch.from_arrays([*no, pa.array(range(2 * CHUNKS), pa.int32()), pa.array(packed, pa.binary())], names=["doc", "line", "a", "b", "n", "chunk", "counts"])
 
     return docs.mapInArrow(work, schema)
 
 
 def _added(parts: DataFrame) -> DataFrame:
-    """Sum compressed counts by chunk, one table in memory at a time per chunk."""
+    """Add up compressed chunks: counts are summed; of bitmaps, what two have once has been seen twice."""
 
     def work(batches):
         total: dict[int, np.ndarray] = {}
         for batch in batches:
             for c, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                x = np.frombuffer(zlib.decompress(raw), np.int32).astype(np.int64)
-                total[c] = total[c] + x if c in total else x
-        out = {c: zlib.compress(np.minimum(x, 2**31 - 1).astype(np.int32).tobytes(), 1) for c, x in total.items()}
+                x = np.frombuffer(zlib.decompress(raw), np.int32 if c < CHUNKS else np.uint8)
+                if c not in total:
+                    total[c] = x.copy()
+                elif c < CHUNKS:
+                    total[c] = np.minimum(total[c].astype(np.int64) + x, 2**31 - 1).astype(np.int32)
+                else:
+                    a, b = total[c].reshape(2, -1), x.reshape(2, -1)
+                    total[c] = np.concatenate([a[0] | b[0], a[1] | b[1] | (a[0] & b[0])])
+        out = {c: zlib.compress(x.tobytes(), 1) for c, x in total.items()}
         yield pa.RecordBatch.from_arrays([pa.array(list(out), pa.int32()), pa.array(list(out.values()), pa.binary())], names=["chunk", "counts"])
 
     return parts.mapInArrow(work, "chunk int, counts binary")
 
 
-def token_counts(parts: DataFrame) -> np.ndarray:
-    """The table of counts: 2 ** TABLE_BITS numbers whatever the corpus; summed in two levels."""
+def token_counts(parts: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Counts and the bitmap of tokens seen twice: of fixed size whatever the corpus; added up in two levels."""
     first = _added(parts.withColumn("__s", F.pmod(F.monotonically_increasing_id(), F.lit(8))).repartition("chunk", "__s").select("chunk", "counts"))
     rows = _added(first.repartition("chunk")).collect()
-    step = (1 << TABLE_BITS) // CHUNKS
-    table = np.zeros(1 << TABLE_BITS, np.int32)
+    table, twice = np.zeros((CHUNKS, (1 << TABLE_BITS) // CHUNKS), np.int32), np.zeros((CHUNKS, (1 << SEEN_BITS) // 8 // CHUNKS), np.uint8)
     for r in rows:
-        table[r["chunk"] * step : (r["chunk"] + 1) * step] = np.frombuffer(zlib.decompress(bytes(r["counts"])), np.int32)
-    return table
+        raw = zlib.decompress(bytes(r["counts"]))
+        if r["chunk"] < CHUNKS:
+            table[r["chunk"]] = np.frombuffer(raw, np.int32)
+        else:
+            twice[r["chunk"] - CHUNKS] = np.frombuffer(raw, np.uint8).reshape(2, -1)[1]
+    return table.ravel(), twice.ravel()
 
 
-def line_keys(h: np.ndarray, line: np.ndarray, n: np.ndarray, weight: np.ndarray, lines_in_all: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def line_keys(h: np.ndarray, line: np.ndarray, n: np.ndarray, weight: np.ndarray, lines_in_all: int, twice: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """``key, line, position`` from tokens that are ordered within lines; position is of the key's last token."""
     begin = np.concatenate([[0], np.cumsum(n)[:-1]])
     pos = np.arange(len(h)) - begin[line]
     prefix = n - -(-n * NUM // DEN) + 1
     at = np.flatnonzero((pos < prefix[line]) & (n[line] >= LEVELS))
+    if twice is not None:  # a token of one line alone is shared with none
+        bit = (h[at] >> np.uint64(64 - SEEN_BITS)).astype(np.int64)
+        at = at[(twice[bit >> 3] >> (7 - (bit & 7)).astype(np.uint8)) & 1 > 0]
     key, est = _mix(h[at]), weight[at].astype(np.float64)
     out = []
     for level in range(1, LEVELS + 1):
@@ -232,16 +254,14 @@ def _sketch(h: np.ndarray, line: np.ndarray, n_lines: int) -> np.ndarray:
 
 
 def _keys(docs: DataFrame, table, lines_in_all: int) -> DataFrame:
-    """``key, doc, meta, sketch``; meta packs line number, size and position. Each task sends a set of words once."""
+    """``key, a, meta, sketch``; meta packs size and position. Each task sends a set of words once."""
 
     def work(batches):
-        weights, seen = table.value, set()
+        (weights, twice), seen = table.value, set()
         for batch in batches:
-            ids, texts = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_pylist()
-            for start, piece in _pieces(texts):
-                h, line, text, number = tokenise(piece)
-                w = weights[(h >> np.uint64(64 - TABLE_BITS)).astype(np.int64)]
-                h, line = _distinct(h, line, w)
+            for _, piece in _pieces(batch.column(1).to_pylist()):
+                h, line, text, _ = tokenise(piece)
+                h, line = _distinct(h, line, weights[(h >> np.uint64(64 - TABLE_BITS)).astype(np.int64)])
                 a, _, n = _classes(h, line, len(text))
                 fresh = np.zeros(len(text), bool)
                 fresh[np.unique(a, return_index=True)[1]] = True
@@ -254,14 +274,13 @@ def _keys(docs: DataFrame, table, lines_in_all: int) -> DataFrame:
                 keep = fresh[line]
                 w = weights[(h[keep] >> np.uint64(64 - TABLE_BITS)).astype(np.int64)]
                 sketch = _sketch(h, line, len(text)).view(np.int64)
-                n_kept = np.where(fresh, n, 0)
-                key, kl, pos = line_keys(h[keep], line[keep], n_kept, w, lines_in_all)
-                meta = (number[kl].astype(np.int64) << 32) | (np.minimum(n[kl], MAX_SIZE) << 16) | np.minimum(pos, MAX_SIZE)
+                key, kl, pos = line_keys(h[keep], line[keep], np.where(fresh, n, 0), w, lines_in_all, twice)
+                meta = (np.minimum(n[kl], MAX_SIZE) << 16) | np.minimum(pos, MAX_SIZE)
                 for s in range(0, len(key), 100_000):
                     e = s + 100_000
-                    yield pa.RecordBatch.from_arrays([pa.array(key[s:e].view(np.int64)), pa.array(ids[start + text[kl[s:e]]]), pa.array(meta[s:e]), pa.array(sketch[kl[s:e]])], names=["key", "doc", "meta", "sketch"])
+                    yield pa.RecordBatch.from_arrays([pa.array(key[s:e].view(np.int64)), pa.array(a[kl[s:e]]), pa.array(meta[s:e]), pa.array(sketch[kl[s:e]])], names=["key", "a", "meta", "sketch"])
 
-    return docs.mapInArrow(work, "key long, doc long, meta long, sketch long")
+    return docs.mapInArrow(work, "key long, a long, meta long, sketch long")
 
 
 def _may_match(n1, p1, s1, n2, p2, s2) -> np.ndarray:
@@ -277,74 +296,54 @@ def _may_match(n1, p1, s1, n2, p2, s2) -> np.ndarray:
 
 
 def _candidates(keys: DataFrame) -> DataFrame:
-    """Pairs that pass the filters (``x`` before ``y``), and the rows of groups that are too large to compare in full.
+    """Pairs of classes that pass the filters (``a, c``), and all rows of groups that are too large to compare
+    in full (``key, a, meta, sketch``).
 
-    Rows arrive by key, then corpus order; row i meets row i - d for d = 1, 2, ... while their keys agree.
-    The last rows of a batch are kept for the next.
+    Rows arrive by key, then class; row i meets row i - d for d = 1, 2, ... while their keys agree.  The
+    last rows of a batch are kept for the next.
     """
-    schema = "key long, xd long, xm long, yd long, ym long, ys long"
-    sorted_ = keys.repartition("key").sortWithinPartitions("key", "doc", "meta")
+    schema = "key long, a long, c long, meta long, sketch long"
+    sorted_ = keys.repartition("key").sortWithinPartitions("key", "a")
 
     def work(batches):
-        tail = None
-        pivot = None  # first row of the group that is open at the end of a batch, and how many rows went by
-
-        def unpack(m):
-            return (m >> 16) & MAX_SIZE, m & MAX_SIZE
-
+        tail, before = None, 0  # the end of the last group so far, and how many of its rows are gone
         for batch in batches:
             cols = [batch.column(i).to_numpy() for i in range(4)]
-            new = 0
-            if tail is not None:
-                new = len(tail[0])
+            new = len(tail[0]) if tail is not None else 0
+            if new:
                 cols = [np.concatenate([t, c]) for t, c in zip(tail, cols, strict=True)]
-            key, doc, meta, sketch = cols
+            fresh = np.ones(len(cols[0]), bool)  # tasks may have sent the same class
+            fresh[1:] = (cols[0][1:] != cols[0][:-1]) | (cols[1][1:] != cols[1][:-1])
+            key, a, meta, sketch = cols = [c[fresh] for c in cols]
+            if not len(key):
+                continue
+            row = np.arange(len(key))
             first = np.ones(len(key), bool)
             first[1:] = key[1:] != key[:-1]
-            start = np.maximum.accumulate(np.where(first, np.arange(len(key)), 0))
-            rank = np.arange(len(key)) - start
-            before = 0
-            if pivot is not None and new and pivot[0] == key[0]:
-                before = pivot[2]
-                rank = rank + np.where(start == 0, before, 0)
-            n, p = unpack(meta)
-            out = []
-            at = np.flatnonzero((rank >= 1) & (np.arange(len(key)) >= max(1, new)))
+            start = np.maximum.accumulate(np.where(first, row, 0))
+            rank = row - start + np.where(start == 0, before, 0)
+            n, p = meta >> 16, meta & MAX_SIZE
+            at, out = np.flatnonzero((rank >= 1) & (rank < GROUP) & (row >= max(1, new))), []
             for d in range(1, GROUP):
-                if d > 1:
-                    at = at[(rank[at] >= d) & (rank[at] < GROUP) & (at >= d)]
-                    at = at[key[at] == key[at - d]]
+                at = at[(rank[at] >= d) & (at >= d)]
                 if not len(at):
                     break
-                i, j = at, at - d
-                ok = _may_match(n[i], p[i], sketch[i], n[j], p[j], sketch[j]) & ((doc[i] != doc[j]) | ((meta[i] >> 32) != (meta[j] >> 32)))
-                out.append((j[ok], i[ok]))
-            late = np.flatnonzero((rank >= GROUP) & (np.arange(len(key)) >= new))
-            pairs_ = [np.concatenate(x) for x in zip(*out, strict=True)] if out else [np.zeros(0, np.int64)] * 2
-            j, i = pairs_
-            arrays = [key[i], doc[j], meta[j], doc[i], meta[i], sketch[i]]
-            if len(late):
-                # with the group's first row, and as open rows that may have to meet the whole group
-                f = start[late]
-                carried = (f == 0) & (before > 0)
-                fd = np.where(carried, pivot[1][0] if before else 0, doc[f])
-                fm = np.where(carried, pivot[1][1] if before else 0, meta[f])
-                fs = np.where(carried, pivot[1][2] if before else 0, sketch[f])
-                fn, fp = unpack(fm)
-                ok = _may_match(n[late], p[late], sketch[late], fn, fp, fs)
-                arrays = [np.concatenate([x, y]) for x, y in zip(arrays, [key[late][ok], fd[ok], fm[ok], doc[late][ok], meta[late][ok], sketch[late][ok]], strict=True)]
-            yield pa.RecordBatch.from_arrays([pa.array(x) for x in arrays], names=["key", "xd", "xm", "yd", "ym", "ys"])
+                j = at - d
+                ok = _may_match(n[at], p[at], sketch[at], n[j], p[j], sketch[j])
+                out.append(np.column_stack([a[j[ok]], a[at[ok]]]))
+            pairs_ = np.unique(np.concatenate(out), axis=0) if out else np.zeros((0, 2), np.int64)
+            if len(pairs_):
+                none = pa.nulls(len(pairs_), pa.int64())
+                yield pa.RecordBatch.from_arrays([none, pa.array(pairs_[:, 0].copy()), pa.array(pairs_[:, 1].copy()), none, none], names=["key", "a", "c", "meta", "sketch"])
+            late = np.flatnonzero((rank >= GROUP) & (row >= new))
             if len(late):
                 # a group that just became too large: its first rows are still here
-                early = np.flatnonzero((rank == GROUP) & (np.arange(len(key)) >= new))
+                early = np.flatnonzero((rank == GROUP) & (row >= new))
                 late = np.concatenate([late, (early[:, None] - np.arange(1, GROUP + 1)).ravel()])
-                none = pa.nulls(len(late), pa.int64())
-                yield pa.RecordBatch.from_arrays([pa.array(key[late]), none, none, pa.array(doc[late]), pa.array(meta[late]), pa.array(sketch[late])], names=["key", "xd", "xm", "yd", "ym", "ys"])
+                yield pa.RecordBatch.from_arrays([pa.array(key[late]), pa.array(a[late]), pa.nulls(len(late), pa.int64()), pa.array(meta[late]), pa.array(sketch[late])], names=["key", "a", "c", "meta", "sketch"])
             s = start[-1]
-            if not (before and s == 0):
-                pivot = [key[s], (doc[s], meta[s], sketch[s]), 0]
             keep_from = max(s, len(key) - GROUP)
-            pivot[2] = (before if s == 0 else 0) + (keep_from - s)
+            before = (before if s == 0 else 0) + (keep_from - s)
             tail = [c[keep_from:].copy() for c in cols]
 
     return sorted_.mapInArrow(work, schema)
@@ -379,17 +378,25 @@ def _sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     return rows.mapInArrow(work, "doc long, line int, a long, b long, words binary")
 
 
-def _class_pairs(pairs_: DataFrame, lines: DataFrame) -> DataFrame:
-    """Candidate pairs of lines as pairs of different classes, by where each first occurs: ``e*`` before ``l*``."""
-    of = lines.select("doc", "line", "a", "b", "first")
-    side = lambda m: of.select(F.col("doc").alias(f"{m}d"), F.col("line").alias(f"{m}l"), F.struct("first.doc", "first.line", "a", "b").alias(m))
-    p = pairs_.select("xd", F.shiftright("xm", 32).cast("int").alias("xl"), "yd", F.shiftright("ym", 32).cast("int").alias("yl")).distinct()
-    both = p.join(side("x"), ["xd", "xl"]).join(side("y"), ["yd", "yl"]).where("x <> y")
-    both = both.select(F.least("x", "y").alias("e"), F.greatest("x", "y").alias("l"))
+def _oriented(both: DataFrame) -> DataFrame:
+    """Pairs of structs ``x``, ``y`` (doc, line, a, b) as ``e*`` and ``l*``: the class that occurs earlier, and the later."""
+    both = both.where("x <> y").select(F.least("x", "y").alias("e"), F.greatest("x", "y").alias("l"))
     short = {"doc": "d", "line": "n", "a": "a", "b": "b"}
     return both.select(*[F.col(f"{m}.{c}").alias(m + x) for m in "el" for c, x in short.items()]).distinct()
 
 
+def _class_pairs(pairs_: DataFrame, classes: DataFrame) -> DataFrame:
+    """Candidates ``a, c`` with their second hash and first place.
+
+    Classes that share their first hash were one in the candidates: each stands for all of them, and they
+    are candidates of each other.
+    """
+    side = lambda k, m: classes.select(F.col("a").alias(k), F.struct("first.doc", "first.line", "a", "b").alias(m))
+    twins = classes.groupBy("a").count().where("count > 1").select("a", F.col("a").alias("c"))
+    both = pairs_.select("a", "c").unionAll(twins).distinct().join(side("a", "x"), "a").join(side("c", "y"), "c")
+    return _oriented(both)
+
+
 def _matches(docs: DataFrame, pairs_: DataFrame) -> DataFrame:
     """``a, b`` of the later classes of the pairs whose sets do match."""
     ends = pairs_.select(F.col("ed").alias("doc"), F.col("en").alias("line")).unionAll(pairs_.select("ld", "ln")).distinct()
@@ -428,35 +435,41 @@ def duplicate_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
     classes = written(lines.where("n > 0").groupBy("a", "b").agg(F.min(F.struct("doc", "line")).alias("first")))
     table = docs.sparkSession.sparkContext.broadcast(token_counts(both.where("doc IS NULL").select("chunk", "counts")))
     found = written(_candidates(_keys(base, table, max(1, lines.count()))))
-    same = (F.col("a") == F.col("ka")) & (F.col("b") == F.col("kb"))
-    placed = lines.where("n > 0").join(classes.withColumnsRenamed({"a": "ka", "b": "kb"}), same).select("doc", "line", "a", "b", "first")
-    later = _later(base, written(_class_pairs(found.where("xd IS NOT NULL"), placed)))
-    open_ = found.where("xd IS NULL")
+    later = _later(base, written(_class_pairs(found.where("key IS NULL"), classes)))
+    open_ = found.where("key IS NOT NULL")
     if not open_.isEmpty():
-        later = _settle(base, open_, later, placed)
+        later = _settle(base, open_, later, classes)
     gone = later.select(F.col("a").alias("ga"), F.col("b").alias("gb"), F.lit(True).alias("gone"))
     known = classes.join(gone, (F.col("a") == F.col("ga")) & (F.col("b") == F.col("gb")), "left")
     known = written(known.select(F.col("a").alias("ka"), F.col("b").alias("kb"), "first", F.coalesce("gone", F.lit(False)).alias("gone")))
-    j = lines.join(known, same & (F.col("n") > 0), "left")
+    j = lines.join(known, (F.col("a") == F.col("ka")) & (F.col("b") == F.col("kb")) & (F.col("n") > 0), "left")
     removed = F.col("gone") | (F.struct("doc", "line") != F.col("first"))
     return j.select("doc", "line", F.coalesce(removed, F.lit(False)).alias("removed"))
 
 
-def _settle(base: DataFrame, open_: DataFrame, later: DataFrame, placed: DataFrame) -> DataFrame:
-    """Rows of large groups whose class is not settled yet meet the whole group, before and after."""
-    rows = open_.select("key", F.col("yd").alias("doc"), F.shiftright("ym", 32).cast("int").alias("line"), "ym", "ys")
-    rows = rows.join(placed, ["doc", "line"])
-    unsure = checkpointed(rows.join(later, ["a", "b"], "left_anti").select("key", F.col("doc").alias("yd"), "ym", "ys", F.col("a").alias("ya"), F.col("b").alias("yb")))
-    if unsure.isEmpty():
-        return later
-    x = rows.select("key", F.col("doc").alias("xd"), F.col("ym").alias("xm"), F.col("ys").alias("xs"), "a", "b")
-    n = lambda m: F.shiftright(m, 16).bitwiseAND(F.lit(MAX_SIZE))
+def _near() -> Column:
+    """Length and sketch filters, on columns of two sides."""
+    n = lambda m: F.shiftright(m, 16)
     total = n("xm") + n("ym")
     need = F.ceil(total * NUM / (NUM + DEN))
     near = (F.bit_count(F.col("xs").bitwiseXOR(F.col("ys"))) <= total - 2 * need) & (n("xm") * DEN >= n("ym") * NUM) & (n("ym") * DEN >= n("xm") * NUM)
-    near = near | (n("xm") == MAX_SIZE) | (n("ym") == MAX_SIZE)
-    rest = unsure.join(x, (unsure["key"] == x["key"]) & ((F.col("a") != F.col("ya")) | (F.col("b") != F.col("yb"))) & near).select("xd", "xm", "yd", "ym")
-    return checkpointed(later.unionAll(_later(base, written(_class_pairs(rest, placed)))).distinct())
+    return near | (n("xm") == MAX_SIZE) | (n("ym") == MAX_SIZE)
+
+
+def _settle(base: DataFrame, open_: DataFrame, later: DataFrame, classes: DataFrame) -> DataFrame:
+    """Classes of large groups meet the earliest of their group; those that are still open meet the whole group."""
+    rows = open_.select("key", "a", "meta", "sketch").join(classes, "a")
+    rows = written(rows.select("key", F.col("meta").alias("ym"), F.col("sketch").alias("ys"), "a", "b", F.struct("first.doc", "first.line", "a", "b").alias("y")))
+    best = F.min(F.struct("y", "ym", "ys")).over(Window.partitionBy("key"))
+    unsure = rows.withColumn("m", best).join(later, ["a", "b"], "left_anti")
+    first = unsure.select("y", "ym", "ys", F.col("m.y").alias("x"), F.col("m.ym").alias("xm"), F.col("m.ys").alias("xs")).where(_near())
+    later = checkpointed(later.unionAll(_later(base, written(_oriented(first)))).distinct())
+    unsure = checkpointed(rows.join(later, ["a", "b"], "left_anti"))
+    if unsure.isEmpty():
+        return later
+    x = rows.select(F.col("key").alias("xk"), F.col("ym").alias("xm"), F.col("ys").alias("xs"), F.col("y").alias("x"))
+    rest = unsure.join(x, (F.col("key") == F.col("xk")) & (F.col("x") != F.col("y")) & _near()).select("x", "y")
+    return checkpointed(later.unionAll(_later(base, written(_oriented(rest)))).distinct())
 
 
 def line_dedup(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
