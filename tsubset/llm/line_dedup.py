@@ -14,9 +14,9 @@ filter), and parity sketches no further apart than the sets may be.  What is lef
 
 Tokens that occur once in the corpus, as far as a bitmap of fixed size can tell, give no keys.
 
-Only later matches are asked for, so groups of copies need no pairs: equal sets are one class, and of a
-group of more than ``GROUP`` classes under one key, each meets the earliest first; what that does not settle
-meets the whole group afterwards.
+Only later matches are asked for, so groups of copies need no pairs: equal sets are one class, and in a
+group under one key that is large, or where more than ``DENSE`` pairs a row pass the filters, each row meets
+the earliest one and the one before it; classes that this does not settle meet the whole group afterwards.
 
 Null texts are empty; empty lines have no tokens and stay; lines of fewer than four tokens match equal sets
 only; rows that share a ``doc_id`` are reported as one document; a null ``doc_id`` comes first; an empty
@@ -40,6 +40,7 @@ CHUNKS = 16
 SEEN_BITS = 26
 FREQUENT = 256
 GROUP = 512
+DENSE = 2
 LEVELS = 4
 PIECE = 1 << 20
 MAX_SIZE = (1 << 16) - 1
@@ -254,12 +255,13 @@ def _sketch(h: np.ndarray, line: np.ndarray, n_lines: int) -> np.ndarray:
 
 
 def _keys(docs: DataFrame, table, lines_in_all: int) -> DataFrame:
-    """``key, a, meta, sketch``; meta packs size and position. Each task sends a set of words once."""
+    """``key, doc, a, meta, sketch``; meta packs size and position. Each task sends a set of words once."""
 
     def work(batches):
         (weights, twice), seen = table.value, set()
         for batch in batches:
-            for _, piece in _pieces(batch.column(1).to_pylist()):
+            ids = batch.column(0).to_numpy(zero_copy_only=False)
+            for begin, piece in _pieces(batch.column(1).to_pylist()):
                 h, line, text, _ = tokenise(piece)
                 h, line = _distinct(h, line, weights[(h >> np.uint64(64 - TABLE_BITS)).astype(np.int64)])
                 a, _, n = _classes(h, line, len(text))
@@ -278,9 +280,9 @@ def _keys(docs: DataFrame, table, lines_in_all: int) -> DataFrame:
                 meta = (np.minimum(n[kl], MAX_SIZE) << 16) | np.minimum(pos, MAX_SIZE)
                 for s in range(0, len(key), 100_000):
                     e = s + 100_000
-                    yield pa.RecordBatch.from_arrays([pa.array(key[s:e].view(np.int64)), pa.array(a[kl[s:e]]), pa.array(meta[s:e]), pa.array(sketch[kl[s:e]])], names=["key", "a", "meta", "sketch"])
+                    yield pa.RecordBatch.from_arrays([pa.array(key[s:e].view(np.int64)), pa.array(ids[begin + text[kl[s:e]]]), pa.array(a[kl[s:e]]), pa.array(meta[s:e]), pa.array(sketch[kl[s:e]])], names=["key", "doc", "a", "meta", "sketch"])
 
-    return docs.mapInArrow(work, "key long, a long, meta long, sketch long")
+    return docs.mapInArrow(work, "key long, doc long, a long, meta long, sketch long")
 
 
 def _may_match(n1, p1, s1, n2, p2, s2) -> np.ndarray:
@@ -296,55 +298,86 @@ def _may_match(n1, p1, s1, n2, p2, s2) -> np.ndarray:
 
 
 def _candidates(keys: DataFrame) -> DataFrame:
-    """Pairs of classes that pass the filters (``a, c``), and all rows of groups that are too large to compare
-    in full (``key, a, meta, sketch``).
+    """Pairs of classes that pass the filters (``a, c``), and all rows of groups that were not compared in full
+    (``key, a, meta, sketch``).
 
-    Rows arrive by key, then class; row i meets row i - d for d = 1, 2, ... while their keys agree.  The
-    last rows of a batch are kept for the next.
+    Rows arrive by key, then document.  Whole groups are compared, row i with row i - d for d = 1, 2, ...;
+    the last group of a batch waits for the next, unless it is too large already.
     """
     schema = "key long, a long, c long, meta long, sketch long"
-    sorted_ = keys.repartition("key").sortWithinPartitions("key", "a")
+    sorted_ = keys.repartition("key").sortWithinPartitions("key", "doc", "a").select("key", "a", "meta", "sketch")
+    names = ["key", "a", "c", "meta", "sketch"]
+
+    def compared(cols, i, j):
+        _, a, meta, sketch = cols
+        ok = _may_match(meta[i] >> 16, meta[i] & MAX_SIZE, sketch[i], meta[j] >> 16, meta[j] & MAX_SIZE, sketch[j]) & (a[i] != a[j])
+        return i[ok], j[ok]
+
+    def pairs_of(a, found):
+        both = np.concatenate([np.column_stack([a[i], a[j]]) for i, j in found]) if found else np.zeros((0, 2), np.int64)
+        both = np.unique(np.sort(both, axis=1), axis=0)
+        none = pa.nulls(len(both), pa.int64())
+        return pa.RecordBatch.from_arrays([none, pa.array(both[:, 0].copy()), pa.array(both[:, 1].copy()), none, none], names=names)
+
+    def rows_of(cols, at):
+        key, a, meta, sketch = (pa.array(c[at]) for c in cols)
+        return pa.RecordBatch.from_arrays([key, a, pa.nulls(len(at), pa.int64()), meta, sketch], names=names)
+
+    def whole(cols):
+        """Batches for complete groups."""
+        key, a = cols[0], cols[1]
+        row = np.arange(len(key))
+        first = np.ones(len(key), bool)
+        first[1:] = key[1:] != key[:-1]
+        group = np.cumsum(first) - 1
+        size = np.bincount(group)
+        start = np.flatnonzero(first)[group]
+        at, found = np.flatnonzero((row > start) & (size[group] <= GROUP)), []
+        for d in range(1, GROUP):
+            at = at[row[at] - start[at] >= d]
+            if not len(at):
+                break
+            found.append(compared(cols, at, at - d))
+        passed = np.bincount(np.concatenate([group[i] for i, _ in found]), minlength=len(size)) if found else np.zeros(len(size), int)
+        dense = (size > GROUP) | (passed > DENSE * size)
+        found = [(i[~dense[group[i]]], j[~dense[group[i]]]) for i, j in found]
+        inside = np.flatnonzero(dense[group])
+        later = inside[row[inside] > start[inside]]
+        found += [compared(cols, later, start[later]), compared(cols, later, later - 1)]
+        yield pairs_of(a, found)
+        if len(inside):
+            yield rows_of(cols, inside)
 
     def work(batches):
-        tail, before = None, 0  # the end of the last group so far, and how many of its rows are gone
+        tail, giant = None, None  # rows of a group that may go on; of a large one its key, first and last row
         for batch in batches:
             cols = [batch.column(i).to_numpy() for i in range(4)]
-            new = len(tail[0]) if tail is not None else 0
-            if new:
+            if tail is not None:
                 cols = [np.concatenate([t, c]) for t, c in zip(tail, cols, strict=True)]
-            fresh = np.ones(len(cols[0]), bool)  # tasks may have sent the same class
-            fresh[1:] = (cols[0][1:] != cols[0][:-1]) | (cols[1][1:] != cols[1][:-1])
-            key, a, meta, sketch = cols = [c[fresh] for c in cols]
-            if not len(key):
+            if giant is not None:
+                n = int((cols[0] == giant[0][0]).sum())
+                if n:
+                    part = [np.concatenate([g, c[:n]]) for g, c in zip(giant, cols, strict=True)]
+                    at = np.arange(2, n + 2)
+                    yield pairs_of(part[1], [compared(part, at, np.zeros_like(at)), compared(part, at, at - 1)])
+                    yield rows_of(part, at)
+                    giant = [np.array([p[0], p[-1]]) for p in part]
+                    cols = [c[n:] for c in cols]
+                if len(cols[0]):
+                    giant = None
+            if not len(cols[0]):
+                tail = None
                 continue
-            row = np.arange(len(key))
-            first = np.ones(len(key), bool)
-            first[1:] = key[1:] != key[:-1]
-            start = np.maximum.accumulate(np.where(first, row, 0))
-            rank = row - start + np.where(start == 0, before, 0)
-            n, p = meta >> 16, meta & MAX_SIZE
-            at, out = np.flatnonzero((rank >= 1) & (rank < GROUP) & (row >= max(1, new))), []
-            for d in range(1, GROUP):
-                at = at[(rank[at] >= d) & (at >= d)]
-                if not len(at):
-                    break
-                j = at - d
-                ok = _may_match(n[at], p[at], sketch[at], n[j], p[j], sketch[j])
-                out.append(np.column_stack([a[j[ok]], a[at[ok]]]))
-            pairs_ = np.unique(np.concatenate(out), axis=0) if out else np.zeros((0, 2), np.int64)
-            if len(pairs_):
-                none = pa.nulls(len(pairs_), pa.int64())
-                yield pa.RecordBatch.from_arrays([none, pa.array(pairs_[:, 0].copy()), pa.array(pairs_[:, 1].copy()), none, none], names=["key", "a", "c", "meta", "sketch"])
-            late = np.flatnonzero((rank >= GROUP) & (row >= new))
-            if len(late):
-                # a group that just became too large: its first rows are still here
-                early = np.flatnonzero((rank == GROUP) & (row >= new))
-                late = np.concatenate([late, (early[:, None] - np.arange(1, GROUP + 1)).ravel()])
-                yield pa.RecordBatch.from_arrays([pa.array(key[late]), pa.array(a[late]), pa.nulls(len(late), pa.int64()), pa.array(meta[late]), pa.array(sketch[late])], names=["key", "a", "c", "meta", "sketch"])
-            s = start[-1]
-            keep_from = max(s, len(key) - GROUP)
-            before = (before if s == 0 else 0) + (keep_from - s)
-            tail = [c[keep_from:].copy() for c in cols]
+            other = np.flatnonzero(cols[0] != cols[0][-1])
+            s = int(other[-1]) + 1 if len(other) else 0
+            done, tail = [c[:s] for c in cols], [c[s:].copy() for c in cols]
+            if s:
+                yield from whole(done)
+            if len(tail[0]) > GROUP:
+                yield from whole(tail)
+                giant, tail = [np.array([t[0], t[-1]]) for t in tail], None
+        if tail is not None:
+            yield from whole(tail)
 
     return sorted_.mapInArrow(work, schema)
 
@@ -457,19 +490,17 @@ def _near() -> Column:
 
 
 def _settle(base: DataFrame, open_: DataFrame, later: DataFrame, classes: DataFrame) -> DataFrame:
-    """Classes of large groups meet the earliest of their group; those that are still open meet the whole group."""
-    rows = open_.select("key", "a", "meta", "sketch").join(classes, "a")
-    rows = written(rows.select("key", F.col("meta").alias("ym"), F.col("sketch").alias("ys"), "a", "b", F.struct("first.doc", "first.line", "a", "b").alias("y")))
-    best = F.min(F.struct("y", "ym", "ys")).over(Window.partitionBy("key"))
-    unsure = rows.withColumn("m", best).join(later, ["a", "b"], "left_anti")
-    first = unsure.select("y", "ym", "ys", F.col("m.y").alias("x"), F.col("m.ym").alias("xm"), F.col("m.ys").alias("xs")).where(_near())
-    later = checkpointed(later.unionAll(_later(base, written(_oriented(first)))).distinct())
-    unsure = checkpointed(rows.join(later, ["a", "b"], "left_anti"))
+    """Classes of groups that were not compared in full, if nothing has settled them, meet their whole groups."""
+    rows = open_.select("key", "a", "meta", "sketch")
+    alone = classes.join(later, ["a", "b"], "left_anti").select("a").distinct()
+    unsure = written(rows.join(alone, "a", "left_semi"))
     if unsure.isEmpty():
         return later
-    x = rows.select(F.col("key").alias("xk"), F.col("ym").alias("xm"), F.col("ys").alias("xs"), F.col("y").alias("x"))
-    rest = unsure.join(x, (F.col("key") == F.col("xk")) & (F.col("x") != F.col("y")) & _near()).select("x", "y")
-    return checkpointed(later.unionAll(_later(base, written(_oriented(rest)))).distinct())
+    x = rows.select(F.col("key").alias("xk"), F.col("a").alias("c"), F.col("meta").alias("xm"), F.col("sketch").alias("xs"))
+    y = unsure.withColumnsRenamed({"meta": "ym", "sketch": "ys"})
+    rest = y.join(x, (F.col("key") == F.col("xk")) & (F.col("a") != F.col("c")) & _near())
+    rest = rest.select(F.least("a", "c").alias("a"), F.greatest("a", "c").alias("c"))
+    return checkpointed(later.unionAll(_later(base, written(_class_pairs(rest, classes)))).distinct())
 
 
 def line_dedup(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
