@@ -44,8 +44,8 @@ DENSE = 2
 LEVELS = 4
 PIECE = 1 << 20
 MAX_SIZE = (1 << 16) - 1
-#: Document ids (8 bytes each) that may be broadcast to pick texts.
-BROADCAST_IDS = 1_000_000
+#: Lines (4 bytes each, and 8 a document) whose numbers may be broadcast to pick them from texts.
+BROADCAST_LINES = 2_000_000
 _P = np.uint64(0x9E3779B97F4A7C15 | 1)
 _INV = np.uint64(pow(int(_P), -1, 1 << 64))
 _M1, _M2 = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53)
@@ -385,13 +385,11 @@ def _candidates(keys: DataFrame) -> DataFrame:
 def _sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     """``doc, line, a, b, words`` of the lines in ``wanted`` (doc, line): sorted token hashes as binary.
 
-    Only texts of the documents asked for are shuffled: their ids are broadcast if there are few enough.
+    Lists of wanted lines are broadcast, so that no text is shuffled, if they name few enough lines.
     """
     per_doc = checkpointed(wanted.groupBy(F.col("doc").alias("__w")).agg(F.sort_array(F.collect_set("line")).alias("lines")))
-    ids = per_doc.select("__w")
-    if ids.count() <= BROADCAST_IDS:
-        docs = docs.join(F.broadcast(ids), F.col("d") == F.col("__w"), "left_semi")
-    rows = docs.join(per_doc, F.col("d") == F.col("__w")).select("d", "t", "lines")
+    few = (per_doc.agg(F.sum(F.size("lines"))).first()[0] or 0) <= BROADCAST_LINES
+    rows = docs.join(F.broadcast(per_doc) if few else per_doc, F.col("d") == F.col("__w")).select("d", "t", "lines")
 
     def work(batches):
         for batch in batches:
