@@ -12,7 +12,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tsubset.llm import decontamination, kd_sharding, mil_quality, mixing, simhash_dedup
+from tsubset.llm import decontamination, kd_sharding, mil_quality, mixing, shingle_dedup
 from tsubset.llm.common import table
 
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
@@ -24,8 +24,8 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each component of linked fingerprints stays."""
-    return simhash_dedup.deduplicate(docs)
+    """One document of each component of near copies stays: five-word shingles, Jaccard 0.8 or more."""
+    return shingle_dedup.deduplicate(docs)
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -9,7 +9,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from tsubset.llm import graph, line_dedup, simhash_dedup, topk_search
+from tsubset.llm import graph, line_dedup, shingle_dedup, simhash_dedup, topk_search
 
 VEC = "vec_id long, embedding array<float>, label int"
 
@@ -210,3 +210,38 @@ def test_token_hashes_do_not_depend_on_place():
     h1, _, _, _ = line_dedup.tokenise([b"Alpha beta", b"gamma"])
     h2, _, _, _ = line_dedup.tokenise([b"xx\ngamma ALPHA", b"", b"beta"])
     assert set(h1.tolist()) <= set(h2.tolist()) and len(set(h2.tolist())) == 4
+
+
+def shingle_set(t, width=5):
+    w = (t or "").encode().lower().split()
+    return frozenset(tuple(w[i : i + width]) for i in range(max(1, len(w) - width + 1))) if w else frozenset()
+
+
+def test_near_copies_of_whole_texts(docs, odd):
+    g = random.Random(6)
+    words = [f"w{i}" for i in range(300)]
+    passage = " ".join(g.choice(words) for _ in range(40))
+    rows = list(enumerate(near_texts(g, 120), 10)) + odd + [(900, "WORD"), (901, "a b"), (902, "A\tB")]
+    rows += [(1000 + i, " ".join(g.choice(words) for _ in range(30)) + " " + passage) for i in range(20)]  # shared, not similar
+    chain = [g.choice(words) for _ in range(100)]
+    for i in range(15):  # neighbours are similar, the ends are not
+        rows.append((1100 + i, " ".join(chain)))
+        chain = chain[4:] + [g.choice(words) for _ in range(4)]
+    sets = {i: shingle_set(t) for i, t in rows if i is not None}
+    ids = sorted(sets)
+    near = lambda a, b: a == b or (bool(a & b) and 9 * len(a & b) >= 4 * (len(a) + len(b)))
+    comp = components([(a, b) for a in ids for b in ids if a < b and near(sets[a], sets[b])], ids)
+    kept = [r["doc_id"] for r in shingle_dedup.deduplicate(docs(rows)).collect()]
+    assert sorted(i for i in kept if i is not None) == sorted(set(comp.values())) and kept.count(None) == 2
+    assert len(set(comp.values())) < len([r for r in simhash_dedup.deduplicate(docs(rows)).collect() if r["doc_id"] is not None])
+    assert shingle_dedup.similar(docs([]).limit(0)).count() == 0
+
+
+def test_pipeline_stage_drops_copies_with_edits(spark, docs):
+    import corpus_pipeline
+
+    a = [f"u{i}" for i in range(200)]
+    b = [f"x{i}" if i in (20, 60, 100, 140) else w for i, w in enumerate(a)]
+    assert (brute_fp(" ".join(a)) ^ brute_fp(" ".join(b))).bit_count() > simhash_dedup.DISTANCE
+    kept = corpus_pipeline.near_dedup(spark, docs([(1, " ".join(a)), (2, " ".join(b)), (3, "other words")]), "")
+    assert sorted(r["doc_id"] for r in kept.collect()) == [1, 3]

@@ -91,11 +91,16 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
 
 
 def deduplicate(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """``docs`` with one document of each component: the one of the smallest id.
+    """``docs`` with one document of each component: the one of the smallest id."""
+    return keep_least(docs, near_duplicates(docs, doc_id, text), doc_id)
+
+
+def keep_least(docs: DataFrame, groups: DataFrame, doc_id: str = "doc_id") -> DataFrame:
+    """``docs`` without those that ``groups`` (``doc_id, component_id``) names another document for.
 
     Rows of a null id cannot be told apart and stay.  Repeated rows of one id become one row.
     """
-    found = checkpointed(near_duplicates(docs, doc_id, text))
+    found = checkpointed(groups)
     drop = checkpointed(found.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("__drop")).distinct())
     side = F.broadcast(drop) if drop.count() <= BROADCAST_IDS else drop
     kept = docs.join(side, F.col(f"`{doc_id}`") == F.col("__drop"), "left_anti")
