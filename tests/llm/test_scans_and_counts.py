@@ -340,3 +340,12 @@ def test_scores_use_texts_alone(spark):
     a = {r["doc_id"]: r["score"] for r in mil_quality.classify(docs_, labels).collect()}
     b = {r["doc_id"]: r["score"] for r in mil_quality.classify(docs_, flipped).collect()}
     assert a == b
+
+
+def test_license_notices_over_lines(docs):
+    mit = "# Permission is hereby granted, free of charge, to any person obtaining a copy\n# of this software and associated documentation files"
+    bsd = "Redistribution and use in source and binary forms, with or without\n * modification, are permitted provided that the following\n * conditions are met"
+    far = " ".join(w + " filler text that goes on and on" * 3 + "\n" for w in bsd.split())  # every word, nowhere together
+    rows = [(1, "intro words\n" + mit + "\nmore"), (2, bsd), (3, far), (4, "nothing here")]
+    got = {r["doc_id"]: (r["labels"], r["score"]) for r in license_scan.scan(docs(rows)).collect()}
+    assert got == {1: ("mit", 1.0), 2: ("bsd", 1.0), 3: ("", 0.0), 4: ("", 0.0)}

@@ -1,6 +1,7 @@
 """License scans: known phrases, plus an exact set-similarity join of text blocks with notice templates.
 
-A block is a line.  Tokens are ordered by their document frequency over the whole corpus, rarest first;
+A block is a line, or a run of words over any lines: runs are longer than the template by what the threshold
+leaves for foreign words, and start at each of the template's words.  Tokens are ordered by their document frequency over the whole corpus, rarest first;
 a block meets a template when it holds at least ``threshold`` of the template's distinct tokens.  A
 block can only do so if it has one of the template's first ``size - needed + 1`` tokens (prefix), at
 least ``needed`` template tokens (length), and enough tokens left from the first shared one on
@@ -62,6 +63,25 @@ def _words(normal: Column) -> Column:
     return F.filter(F.split(normal, " "), lambda w: w != "")
 
 
+def _span(text: str, threshold: float) -> int:
+    """Words of a run that may hold the template: its own, repeated ones too, and as many more as may be missing."""
+    n = len([w for w in re.split(PARTS, text) if w])
+    return n + math.floor((1 - threshold) * n + 1e-9)
+
+
+def _run_share(words: Column, present: Column, ordered: list[str], span: int, threshold: float) -> Column:
+    """Largest share of the template in a run of ``span`` words, null below the threshold.
+
+    Runs start at a word of the template, since a run that does not holds no more than the one after its first words.
+    """
+    need, whole = _needed(len(ordered), threshold), F.array(*map(F.lit, ordered))
+    prefix = F.array(*map(F.lit, ordered[: len(ordered) - need + 1]))
+    starts = F.filter(F.transform(words, lambda w, i: F.when(F.array_contains(whole, w), i + 1)), lambda i: i.isNotNull())
+    best = F.array_max(F.transform(starts, lambda i: F.size(F.array_intersect(whole, F.slice(words, i, F.lit(span))))))
+    can = F.arrays_overlap(present, prefix) & (F.size(F.array_intersect(whole, present)) >= need)
+    return F.when(can, F.when(best >= need, best / F.lit(float(len(ordered)))))
+
+
 def document_frequencies(docs: DataFrame, vocabulary: list[str], text: str = "text") -> dict[str, int]:
     """In how many documents each word of the vocabulary stands: one row per word reaches the driver."""
     words = F.split(_normal(F.coalesce(F.col(f"`{text}`").cast("string"), F.lit(""))), " ")
@@ -97,6 +117,7 @@ def scan(
     if len(templates) > MAX_TEMPLATES:
         raise ValueError(f"{len(templates)} templates; expressions are built for up to {MAX_TEMPLATES}")
     parsed = [(label, tokens(t)) for label, t in templates if tokens(t)]
+    spans = [_span(t, threshold) for _, t in templates if tokens(t)]
     vocabulary = sorted({w for _, ws in parsed for w in ws})
     seen = document_frequencies(docs, vocabulary, text)
     order = sorted(vocabulary, key=lambda w: (seen.get(w, 0), w))
@@ -129,9 +150,12 @@ def scan(
         F.arrays_overlap(F.array(*map(F.lit, prefixes)), F.col("__words")),
         F.filter(blocks, lambda b: F.arrays_overlap(b, F.array(*map(F.lit, prefixes)))),
     )
+    present = F.when(F.arrays_overlap(F.array(*map(F.lit, prefixes)), F.col("__words")), F.array_intersect(F.array(*map(F.lit, order)), F.col("__words")))
     df = df.select(
         "doc_id",
         "n_words",
+        "__words",
+        present.alias("__present"),
         sum(counts[1:], counts[0]).cast("long").alias("n_base"),
         (firsts[0] if one else F.least(*firsts)).cast("long").alias("first_word"),
         (lasts[0] if one else F.greatest(*lasts)).cast("long").alias("last_word"),
@@ -139,7 +163,11 @@ def scan(
         candidates.alias("__blocks"),
     )
     hits = F.flatten(F.transform(F.coalesce("__blocks", F.array().cast("array<array<string>>")), lambda b: _met(b, parsed, rank, threshold)))
-    df = df.withColumn("__hits", F.when(F.size("__blocks") > 0, hits).otherwise(F.array().cast("array<struct<label:string,share:double>>")))
+    none = F.array().cast("array<struct<label:string,share:double>>")
+    shares = [_run_share(F.col("__words"), F.col("__present"), sorted(ws, key=rank.get), span, threshold) for (_, ws), span in zip(parsed, spans, strict=True)]
+    runs = [F.struct(F.lit(label).alias("label"), share.alias("share")) for (label, _), share in zip(parsed, shares, strict=True)]
+    over_lines = F.when(F.size("__present") > 0, F.filter(F.array(*runs), lambda h: h["share"].isNotNull())) if runs else none
+    df = df.withColumn("__hits", F.concat(F.when(F.size("__blocks") > 0, hits).otherwise(none), F.coalesce(over_lines, none)))
     both = F.array_sort(F.array_distinct(F.concat("__base", F.transform("__hits", lambda h: h["label"]))))
     return df.select(
         "doc_id",
