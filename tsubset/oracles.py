@@ -209,3 +209,13 @@ SELECT k, CAST(sum((b - a) * (e - c)) AS BIGINT) AS area FROM cell
 WHERE EXISTS (SELECT 1 FROM l WHERE l.k = cell.k AND l.vs <= a AND a < l.ve AND l.ts <= c AND c < l.te)
   AND NOT EXISTS (SELECT 1 FROM r WHERE r.k = cell.k AND r.vs <= a AND a < r.ve AND r.ts <= c AND c < r.te) GROUP BY k""",
 }
+
+#: The same over all rows, where the queries above take a part of the keys.
+ORACLES |= {
+    "seq_semi_nested_whole_orders": SEMI_ORDERS,
+    "seq_anti_nested_whole_orders": ANTI_ORDERS,
+    "seq_anti_not_in_whole_orders": f"""SELECT id, vs, ve FROM (
+{cover(f"SELECT nullif(k % 7, 0) AS k, id, vs, ve FROM ({ORDERS_L})", f"SELECT nullif(k % 11, 0) AS k, vs, ve FROM ({ORDERS_R})", ['id'], "(l.k = r.k OR l.k IS NULL OR r.k IS NULL)", False)})""",
+    "seq_fk_whole_lines": cover("SELECT l_orderkey AS k, l_linenumber AS id, l_shipdate AS vs, l_shipdate + to_days(10) AS ve FROM lineitem", "SELECT o_orderkey AS k, o_orderdate AS vs, o_orderdate + to_days(365) AS ve FROM orders", ["k", "id"], KEY, False),
+    "bitemporal_difference_whole": ORACLES["bitemporal_difference"].replace(" WHERE o_custkey % 50 = 0", ""),
+}

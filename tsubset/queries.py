@@ -170,6 +170,11 @@ def seq_semi_nested_orders(spark, d):
     return whole(baselines.nested_semi(l.where("k % 10 = 0"), r.where("k % 10 = 0"), "k"))
 
 
+@query
+def seq_semi_nested_whole_orders(spark, d):
+    return whole(baselines.nested_semi(*orders(spark, d), "k"))
+
+
 @query
 def seq_semi_snapshot_orders(spark, d):
     return whole(seq_semi(*orders(spark, d), "k", "snapshot"))
@@ -217,6 +222,11 @@ def seq_anti_nested_orders(spark, d):
     return whole(seq_anti(l.where("k % 10 = 0"), r.where("k % 10 = 0"), "k", "nested"))
 
 
+@query
+def seq_anti_nested_whole_orders(spark, d):
+    return whole(seq_anti(*orders(spark, d), "k", "nested"))
+
+
 @query
 def seq_anti_sliced_events(spark, d):
     return whole(seq_anti(*hot(spark, d), "k", "sliced", slices=16))
@@ -232,12 +242,21 @@ def seq_anti_open_ends_events(spark, d):
     return whole(seq_anti(derive(spark, d, "user_state"), derive(spark, d, "user_buy"), "k"))
 
 
+def _not_in(l, r):
+    l = l.select(F.expr("nullif(k % 7, 0)").alias("k"), "id", "vs", "ve")
+    r = r.select(F.expr("nullif(k % 11, 0)").alias("k"), "vs", "ve")
+    return whole(seq_anti(l, r, "k", null_aware=True).drop("k"))
+
+
 @query
 def seq_anti_not_in_orders(spark, d):
     l, r = orders(spark, d)
-    l = l.where("id % 40 = 0").select(F.expr("nullif(k % 7, 0)").alias("k"), "id", "vs", "ve")
-    r = r.where("id % 600 = 1").select(F.expr("nullif(k % 11, 0)").alias("k"), "vs", "ve")
-    return whole(seq_anti(l, r, "k", null_aware=True).drop("k"))
+    return _not_in(l.where("id % 40 = 0"), r.where("id % 600 = 1"))
+
+
+@query
+def seq_anti_not_in_whole_orders(spark, d):
+    return _not_in(*orders(spark, d))
 
 
 @query
@@ -373,14 +392,23 @@ def current_fk_orders(spark, d):
     return current_fk_violations(derive(spark, d, "cust_stay"), derive(spark, d, "tenure"), "k", at("1999-06-01"))
 
 
-@query
-def seq_fk_lines(spark, d):
+def _line_violations(spark, d, lineitem):
     days = lambda n: F.expr(f"make_dt_interval({n})")
-    child = load(spark, d, "lineitem").where("l_orderkey % 10 = 0").select(F.col("l_orderkey").alias("k"), F.col("l_linenumber").alias("id"), F.col("l_shipdate").alias("vs"), (F.col("l_shipdate") + days(10)).alias("ve"))
+    child = lineitem.select(F.col("l_orderkey").alias("k"), F.col("l_linenumber").alias("id"), F.col("l_shipdate").alias("vs"), (F.col("l_shipdate") + days(10)).alias("ve"))
     parent = load(spark, d, "orders").select(F.col("o_orderkey").alias("k"), F.col("o_orderdate").alias("vs"), (F.col("o_orderdate") + days(365)).alias("ve"))
     return whole(seq_fk_violations(child, parent, "k"))
 
 
+@query
+def seq_fk_lines(spark, d):
+    return _line_violations(spark, d, load(spark, d, "lineitem").where("l_orderkey % 10 = 0"))
+
+
+@query
+def seq_fk_whole_lines(spark, d):
+    return _line_violations(spark, d, load(spark, d, "lineitem"))
+
+
 @query
 def agg_rollup(spark, d):
     return violations_cube(_violations(spark, d), ["st"], "rollup").withColumn("all_st", F.col("all_st").cast("long"))
@@ -582,15 +610,24 @@ def sql_function_orders(spark, d):
 # ---- two time axes, streams
 
 
-@query
-def bitemporal_difference(spark, d):
+def _areas(spark, d, orders_):
     days = lambda c: F.floor(to_long(F.col(c), T.TimestampNTZType()) / DAY)
-    j = load(spark, d, "lineitem").join(load(spark, d, "orders"), F.col("l_orderkey") == F.col("o_orderkey")).where("o_custkey % 50 = 0")
+    j = load(spark, d, "lineitem").join(orders_, F.col("l_orderkey") == F.col("o_orderkey"))
     b = j.select(F.col("o_custkey").alias("k"), days("l_shipdate").alias("vs"), (days("l_shipdate") + 30 + F.col("l_linenumber")).alias("ve"), days("o_orderdate").alias("ts"), (days("o_orderdate") + 200).alias("te"))
     out = bi_difference(b.where("vs % 2 = 0"), b.where("vs % 2 = 1"), VALID, TRANSACTION)
     return out.groupBy("k").agg(F.sum((F.col("ve") - F.col("vs")) * (F.col("te") - F.col("ts"))).alias("area"))
 
 
+@query
+def bitemporal_difference(spark, d):
+    return _areas(spark, d, load(spark, d, "orders").where("o_custkey % 50 = 0"))
+
+
+@query
+def bitemporal_difference_whole(spark, d):
+    return _areas(spark, d, load(spark, d, "orders"))
+
+
 def _stream_counts(spark, d, kind):
     e = stream.with_lateness(stream.event_stream(spark, d), "60 days")
     return whole(stream.run_available(stream.stream_counts(e, kind, "event_type"), "complete"))
