@@ -661,6 +661,7 @@ def stream_semi_events(spark, d):
 
 @query
 def stream_anti_events(spark, d):
+    """Clicks cut by purchases, without the tail behind the watermark: about the last day and a half is not returned."""
     e = stream.event_stream(spark, d)
     hours = lambda n: F.col("ts") + F.expr(f"interval {n} hours")
     l = e.where("event_type = 'click'").select(F.col("user_id").alias("k"), F.col("event_id").alias("id"), F.col("ts").alias("vs"), hours(12).alias("ve"))
