@@ -3,11 +3,12 @@
 from collections import Counter
 
 import pytest
-from conftest import SCHEMA, at, bags, collected, instants, same
+from brute import SCHEMA, at, bags, collected, instants, same
+from pyspark.sql import functions as F
 
 from tsubset.operators.anti import seq_anti
 from tsubset.operators.bag import seq_difference_all, seq_intersection_all
-from tsubset.operators.coalesce import coalesce_periods, multiplicity, period_set, snapshot_equal
+from tsubset.operators.coalesce import clip, coalesce_periods, multiplicity, period_set, snapshot_equal
 from tsubset.operators.joins import seq_full_outer, seq_left_outer
 from tsubset.operators.semi import seq_join, seq_semi
 from tsubset.operators.setops import seq_difference, seq_intersection, seq_union, seq_union_all
@@ -208,3 +209,60 @@ def test_empty_sides(spark):
     assert collected(seq_semi(l, none, "k")) == []
     assert collected(seq_difference_all(none, r)) == []
     assert snapshot_equal(seq_difference_all(l, none, form="rows"), l).isEmpty()
+
+
+@pytest.mark.parametrize("strategy", STRATEGIES)
+def test_null_attributes_are_equal_in_differences(spark, strategy):
+    left, right, l, r = frames(spark, 30, nulls=0.4)
+    times = instants(left, right)
+    out = collected(seq_difference(l, r, distinct=False, strategy=strategy))
+    same(out, lambda t: {x: n for x, n in at(left, t).items() if x not in at(right, t)}, times)
+    same(collected(seq_difference(l, r, strategy=strategy)), lambda t: {x: 1 for x in at(left, t) if x not in at(right, t)}, times)
+
+
+@pytest.mark.parametrize("strategy", STRATEGIES)
+def test_coalescing_first_changes_no_instant(spark, strategy):
+    left, right, l, r = frames(spark, 31)
+    for side in ("right", "both"):
+        out = collected(seq_anti(l, r, "k", strategy, pre_coalesce=side))
+        count = (lambda n: 1) if side == "both" else (lambda n: n)
+        same(out, lambda t, count=count: {x: count(n) for x, n in anti_at(left, right, t).items()}, instants(left, right))
+
+
+def test_only_merge_leaves_the_right_side_unprojected(spark):
+    _, _, l, r = frames(spark, 32, cases=2)
+    with pytest.raises(ValueError):
+        seq_anti(l, r, "k", "gap", project_right=False)
+
+
+ODD = [(1, 0, None, 9), (1, 0, 5, 5), (1, 0, 9, 2), (1, 0, None, None), (1, 1, 2, 7), (None, 0, 9, 2), (2, 0, 3, None)]
+
+
+@pytest.mark.parametrize("strategy", STRATEGIES)
+def test_invalid_periods_emit_nothing(spark, strategy):
+    right = [(1, 0, None, 4), (1, 0, 6, 3), (1, 0, 4, 5), (2, 0, 8, 8)]
+    l, r = spark.createDataFrame(ODD, SCHEMA), spark.createDataFrame(right, SCHEMA)
+    options = {"slices": 3} if strategy == "sliced" else {}
+    assert sorted(map(str, collected(seq_anti(l, r, "k", strategy, **options)))) == sorted(map(str, [(1, 1, 2, 4), (1, 1, 5, 7), (2, 0, 3, None)]))
+
+
+def test_invalid_periods_in_clips_and_range_joins(spark):
+    l = spark.createDataFrame(ODD, SCHEMA)
+    assert sorted(map(str, collected(clip(l, F.lit(1), F.lit(6))))) == sorted(map(str, [(1, 1, 2, 6), (2, 0, 3, 6)]))
+    assert collected(clip(l, F.lit(6), F.lit(1))) == []
+    r = spark.createDataFrame([(1, 0, 9, 1), (1, 0, 3, 4), (2, 0, None, 5), (2, 0, 4, 6)], SCHEMA)
+    assert sorted(map(str, collected(planner.range_join(l, r, "k", 3)))) == sorted(map(str, [(1, 1, 3, 4), (2, 0, 4, 6)]))
+    assert sorted(map(str, collected(seq_semi(l, r, "k")))) == sorted(map(str, [(1, 1, 3, 4), (2, 0, 4, 6)]))
+
+
+def test_hot_values_are_sliced_by_default(spark, monkeypatch):
+    monkeypatch.setattr(planner, "ROW_BYTES", 1)
+    monkeypatch.setattr(planner.choose_for_skew, "__defaults__", (3, "gap"))
+    left, right, l, r = frames(spark, 33, most=8)
+    times = instants(left, right)
+    assert planner.choose_for_skew(l, r, "k") == "sliced"
+    out = seq_anti(l, r, "k")
+    assert "__slice" in out._jdf.queryExecution().analyzed().toString()
+    same(collected(out), lambda t: anti_at(left, right, t), times)
+    out = collected(seq_difference_all(l, r, form="rows").select("k", "x", "vs", "ve"))
+    same(out, lambda t: bag_at(left, right, t, "difference"), times)

@@ -10,7 +10,7 @@ import tempfile
 from collections.abc import Sequence
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -111,9 +111,28 @@ def from_long(column: Column, kind: T.DataType) -> Column:
     return column.cast(kind)
 
 
-def checkpointed(df: DataFrame) -> DataFrame:
-    """Written once to the shared folder of ``spark.checkpoint.dir``; a local one only where that is unset."""
-    sc = df.sparkSession.sparkContext
+def shared_dir(spark: SparkSession) -> str:
+    """The session's shared folder, which the cluster names in ``spark.checkpoint.dir``.
+
+    Only a session whose executors live in the driver's process may go without: it gets a folder of its own.
+    """
+    sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="checkpoint-"))
+        named = sc.getConf().get("spark.checkpoint.dir")
+        if not named and not sc.master.startswith("local"):
+            raise ValueError("name a folder that all executors share in spark.checkpoint.dir")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="checkpoint-"))
+    return sc.getCheckpointDir()
+
+
+def removed(spark: SparkSession, path: str) -> None:
+    """Delete a table or folder that nothing reads any more."""
+    sc = spark.sparkContext
+    p = sc._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(sc._jsc.hadoopConfiguration()).delete(p, True)
+
+
+def checkpointed(df: DataFrame) -> DataFrame:
+    """Written once to the shared folder, which cuts the lineage there."""
+    shared_dir(df.sparkSession)
     return df.checkpoint(eager=True)

@@ -149,26 +149,36 @@ def seq_anti(
     """Left rows restricted to times without a match; at most l * r + l rows.
 
     Strategies: ``gap`` (default), ``merge`` (sorted Arrow kernel), ``cogroup`` (the same kernel over
-    hashed groups), ``hash`` (gap join over hashed partitions), ``fold``, ``postprocess``, ``sql``, ``cases``, ``nested``, ``sliced``, or ``auto``.
+    hashed groups), ``hash`` (gap join over hashed partitions), ``fold``, ``postprocess``, ``sql``, ``cases``, ``nested``, ``sliced``,
+    or ``auto``: ``sliced`` where counts find a hot key, else ``gap``.  ``null_safe`` (nulls equal nulls) and
+    ``pre_coalesce`` hold for all of them; only ``merge`` can carry the right side's other columns along.
     """
     from ..plans import baselines, kernels, planner
 
     if null_aware:
         return not_in_anti(left, right, on, spec, **options)
+    if not project_right and strategy != "merge":
+        raise ValueError(f"{strategy}: only the merge strategy can leave the right side unprojected")
+    left, right = normalise(left, spec), normalise(right, spec)
+    if pre_coalesce in ("left", "both"):
+        left = coalesce_periods(left, None, spec).select(*left.columns)
+    if pre_coalesce in ("right", "both") and project_right:
+        right = coalesce_periods(right, list(dict.fromkeys(r for _, r in pairs(on))), spec)
     if strategy == "auto":
-        strategy = planner.choose_anti(left, right)
-    if strategy == "gap":
-        return gap_anti(left, right, on, spec, null_safe, pre_coalesce, **options)
-    if strategy == "hash":
-        return gap_anti(left, right, on, spec, null_safe, pre_coalesce, hint="shuffle_hash", **options)
+        strategy = planner.choose_for_skew(left, right, on)
+        options |= {"slices": planner.slices_for(left.select(*spec.columns))} if strategy == "sliced" else {}
+    if strategy in ("gap", "hash"):
+        hint = {"hint": "shuffle_hash"} if strategy == "hash" else {}
+        return gap_anti(left, right, on, spec, null_safe, **(hint | options))
     if strategy == "merge":
         return kernels.merge_anti(left, right, on, spec, null_safe, project_right=project_right, **options)
-    if strategy == "cogroup":
-        return kernels.cogroup_anti(left, right, on, spec)
-    if strategy == "fold":
-        return element_anti(left, right, on, spec, null_safe)
-    if strategy == "postprocess":
-        return postprocess_anti(left, right, on, spec, null_safe, **options)
-    if strategy == "sliced":
-        return planner.sliced_anti(left, right, on, spec=spec, **options)
-    return {"sql": baselines.sql_anti, "cases": baselines.sql_anti_cases, "nested": baselines.nested_anti}[strategy](left, right, on, spec=spec)
+    others = {
+        "cogroup": kernels.cogroup_anti,
+        "fold": element_anti,
+        "postprocess": postprocess_anti,
+        "sliced": planner.sliced_anti,
+        "sql": baselines.sql_anti,
+        "cases": baselines.sql_anti_cases,
+        "nested": baselines.nested_anti,
+    }
+    return others[strategy](left, right, on, spec=spec, null_safe=null_safe, **options)

@@ -72,7 +72,8 @@ def _operate(kind: str, left, right, strategy, form, spec, pre_coalesce, options
     left, right = normalise(left, spec), normalise(same_shape(left, right, spec), spec)
     count = DIFFERENCE if kind == "difference" else INTERSECTION
     if strategy == "auto":
-        strategy = "sweep"
+        strategy = planner.choose_for_skew(left, right, explicit(left, spec), plain="sweep")
+        options |= {"slices": planner.slices_for(left.select(*spec.columns))} if strategy == "sliced" else {}
     if strategy == "sweep":
         return _form(left, sweep(left, right, count, spec), form, spec)
     if strategy == "merge":

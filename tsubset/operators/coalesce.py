@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..model import SPEC, PeriodSpec, explicit, to_long
+from ..model import SPEC, PeriodSpec, explicit, normalise, to_long
 
 
 def coalesce_periods(df: DataFrame, by: Sequence[str] | None = None, spec: PeriodSpec = SPEC) -> DataFrame:
@@ -62,10 +62,10 @@ def timeslice(df: DataFrame, t: Column, spec: PeriodSpec = SPEC) -> DataFrame:
 
 
 def clip(df: DataFrame, lo: Column, hi: Column, spec: PeriodSpec = SPEC) -> DataFrame:
-    """Rows restricted to the period of interest [lo, hi)."""
+    """Rows restricted to the period of interest [lo, hi); invalid periods, and an empty one of interest, give none."""
     s, e = spec.columns
-    inside = df.where((F.col(s) < hi) & (F.col(e).isNull() | (F.col(e) > lo)))
-    return inside.withColumns({s: F.greatest(s, lo), e: F.least(e, hi)})
+    inside = normalise(df, spec).where((F.col(s) < hi) & (F.col(e).isNull() | (F.col(e) > lo)))
+    return inside.where(lo < hi).withColumns({s: F.greatest(s, lo), e: F.least(e, hi)})
 
 
 def coverage(df: DataFrame, by: Sequence[str] = (), spec: PeriodSpec = SPEC) -> DataFrame:

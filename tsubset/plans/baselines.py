@@ -55,29 +55,30 @@ def _keyed(right: DataFrame, on: On, spec: PeriodSpec, mark: str) -> DataFrame:
     return right.select(*keys, F.col(spec.start).alias(f"__{mark}s"), F.col(spec.stop).alias(f"__{mark}e"))
 
 
-def _match(on: On, mark: str) -> Column:
+def _match(on: On, mark: str, null_safe: bool = False) -> Column:
     out = F.lit(True)
     for i, (l, _) in enumerate(pairs(on)):
-        out = out & (F.col(f"`{l}`") == F.col(f"__{mark}k{i}"))
+        a, b = F.col(f"`{l}`"), F.col(f"__{mark}k{i}")
+        out = out & (a.eqNullSafe(b) if null_safe else a == b)
     return out
 
 
-def sql_anti(left: DataFrame, right: DataFrame, on: On, spec: PeriodSpec = SPEC) -> DataFrame:
+def sql_anti(left: DataFrame, right: DataFrame, on: On, spec: PeriodSpec = SPEC, null_safe: bool = False) -> DataFrame:
     """Anti-semi-join by candidate starts: left starts and right stops, less covered ones, each up to the next right start."""
     left, right = normalise(left, spec), normalise(right, spec)
     s, e = spec.columns
     l = _with_id(left)
     a, b, c = (_keyed(right, on, spec, m) for m in "abc")
     inside = (F.col("__ae") > F.col(s)) & before_stop(F.col("__ae"), F.col(e))
-    starts = l.withColumn("__p", F.col(s)).unionAll(l.join(a, _match(on, "a") & inside).select(*l.columns, F.col("__ae").alias("__p"))).distinct()
-    free = starts.join(b, _match(on, "b") & (F.col("__bs") <= F.col("__p")) & before_stop(F.col("__p"), F.col("__be")), "left_anti")
-    later = free.join(c, _match(on, "c") & (F.col("__cs") > F.col("__p")) & before_stop(F.col("__cs"), F.col(e)), "left")
+    starts = l.withColumn("__p", F.col(s)).unionAll(l.join(a, _match(on, "a", null_safe) & inside).select(*l.columns, F.col("__ae").alias("__p"))).distinct()
+    free = starts.join(b, _match(on, "b", null_safe) & (F.col("__bs") <= F.col("__p")) & before_stop(F.col("__p"), F.col("__be")), "left_anti")
+    later = free.join(c, _match(on, "c", null_safe) & (F.col("__cs") > F.col("__p")) & before_stop(F.col("__cs"), F.col(e)), "left")
     ends = later.groupBy(*l.columns, "__p").agg(F.min("__cs").alias("__n"))
     new = {s: F.col("__p"), e: F.least(e, "__n")}
     return ends.select(*[new[x].alias(x) if x in new else F.col(f"`{x}`") for x in left.columns])
 
 
-def sql_anti_cases(left: DataFrame, right: DataFrame, on: On, spec: PeriodSpec = SPEC) -> DataFrame:
+def sql_anti_cases(left: DataFrame, right: DataFrame, on: On, spec: PeriodSpec = SPEC, null_safe: bool = False) -> DataFrame:
     """Anti-semi-join as a union of the four ways a piece can be bounded, each kept if nothing lies inside it."""
     left, right = normalise(left, spec), normalise(right, spec)
     s, e = spec.columns
@@ -87,12 +88,12 @@ def sql_anti_cases(left: DataFrame, right: DataFrame, on: On, spec: PeriodSpec =
     start_inside = (F.col("__bs") > F.col(s)) & before_stop(F.col("__bs"), F.col(e))
     base = [F.col(f"`{x}`") for x in l.columns]
     by_left = l.select(*base, F.col(s).alias("__p"), F.col(e).alias("__q"))
-    to_right = l.join(b, _match(on, "b") & start_inside).select(*base, F.col(s).alias("__p"), F.col("__bs").alias("__q"))
-    from_right = l.join(a, _match(on, "a") & stop_inside).select(*base, F.col("__ae").alias("__p"), F.col(e).alias("__q"))
-    between = l.join(a, _match(on, "a") & stop_inside).join(b, _match(on, "b") & start_inside & (F.col("__ae") < F.col("__bs")))
+    to_right = l.join(b, _match(on, "b", null_safe) & start_inside).select(*base, F.col(s).alias("__p"), F.col("__bs").alias("__q"))
+    from_right = l.join(a, _match(on, "a", null_safe) & stop_inside).select(*base, F.col("__ae").alias("__p"), F.col(e).alias("__q"))
+    between = l.join(a, _match(on, "a", null_safe) & stop_inside).join(b, _match(on, "b", null_safe) & start_inside & (F.col("__ae") < F.col("__bs")))
     between = between.select(*base, F.col("__ae").alias("__p"), F.col("__bs").alias("__q"))
     pieces = by_left.unionAll(to_right).unionAll(from_right).unionAll(between).distinct()
-    empty = pieces.join(c, _match(on, "c") & before_stop(F.col("__p"), F.col("__ce")) & (F.col("__q").isNull() | (F.col("__cs") < F.col("__q"))), "left_anti")
+    empty = pieces.join(c, _match(on, "c", null_safe) & before_stop(F.col("__p"), F.col("__ce")) & (F.col("__q").isNull() | (F.col("__cs") < F.col("__q"))), "left_anti")
     new = {s: F.col("__p"), e: F.col("__q")}
     return empty.select(*[new[x].alias(x) if x in new else F.col(f"`{x}`") for x in left.columns])
 
@@ -120,11 +121,13 @@ def sql_bag_changes(left: DataFrame, right: DataFrame, count: str, spec: PeriodS
     return m.withColumn("p", F.coalesce(F.lag("m").over(order), F.lit(0).cast("long"))).where("m <> p")
 
 
-def nested_key(left: DataFrame, on: On) -> Column:
+def nested_key(left: DataFrame, on: On, null_safe: bool = False) -> Column:
     """Key equality in a form that no equi join can use."""
     out = F.lit(True)
     for i, (l, _) in enumerate(pairs(on)):
-        out = out & (left[l] <= F.col(f"__k{i}")) & (left[l] >= F.col(f"__k{i}"))
+        a, b = left[l], F.col(f"__k{i}")
+        same = (a <= b) & (a >= b)
+        out = out & (same | (a.isNull() & b.isNull()) if null_safe else same)
     return out
 
 
@@ -135,12 +138,14 @@ def nested_semi(left: DataFrame, right: DataFrame, on: On, spec: PeriodSpec = SP
     return left.join(r, nested_key(left, on) & overlap(left, spec)).select(*cut_to(left, spec))
 
 
-def nested_anti(left: DataFrame, right: DataFrame, on: On, spec: PeriodSpec = SPEC) -> DataFrame:
+def nested_anti(left: DataFrame, right: DataFrame, on: On, spec: PeriodSpec = SPEC, null_safe: bool = False) -> DataFrame:
     """Nested loop over the right side's gaps. For a tiny right side."""
     left, right = normalise(left, spec), normalise(right, spec)
     keys = [f"__k{i}" for i in range(len(pairs(on)))]
-    g = gaps(renamed_right(right, on, spec).dropna(subset=keys), keys, PeriodSpec("__rs", "__re")).withColumn("__some", F.lit(True))
-    joined = left.join(F.broadcast(g), nested_key(left, on), "left")
+    r = renamed_right(right, on, spec)
+    r = r if null_safe else r.dropna(subset=keys)
+    g = gaps(r, keys, PeriodSpec("__rs", "__re")).withColumn("__some", F.lit(True))
+    joined = left.join(F.broadcast(g), nested_key(left, on, null_safe), "left")
     return joined.where(F.col("__some").isNull() | overlap(left, spec, "g_vs", "g_ve")).select(*cut_to(left, spec, "g_vs", "g_ve"))
 
 

@@ -14,6 +14,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..model import SPEC, On, PeriodSpec, explicit, from_long, normalise, pairs, to_long
 
@@ -201,7 +202,7 @@ def merge_bag(left: DataFrame, right: DataFrame, kind: str = "difference", spec:
     return _run(left, right, keys, spec, debug_order, True, lambda: BagGroup(overlaps, drop_used=drop_used, halt=drop_used))
 
 
-def cogroup_anti(left: DataFrame, right: DataFrame, on: On, spec: PeriodSpec = SPEC) -> DataFrame:
+def cogroup_anti(left: DataFrame, right: DataFrame, on: On, spec: PeriodSpec = SPEC, null_safe: bool = False) -> DataFrame:
     """Anti-semi-join over hashed groups: each key's right rows are sorted inside its group, an extra pass.
 
     A key's rows of both sides are in memory together; the merge strategy only holds its right ones.
@@ -212,9 +213,10 @@ def cogroup_anti(left: DataFrame, right: DataFrame, on: On, spec: PeriodSpec = S
     s, e = to_long(F.col(spec.start), kind).alias("__ls"), F.coalesce(to_long(F.col(spec.stop), kind), F.lit(OPEN)).alias("__le")
     cols = explicit(left, spec)
     l = left.select(*[F.col(f"`{a}`").alias(f"__k{i}") for i, (a, _) in enumerate(keys)], s, e, *[F.col(f"`{c}`") for c in cols])
-    r = right.dropna(subset=[b for _, b in keys]).select(*[F.col(f"`{b}`").alias(f"__k{i}") for i, (_, b) in enumerate(keys)], s, e)
+    r = (right if null_safe else right.dropna(subset=[b for _, b in keys])).select(*[F.col(f"`{b}`").alias(f"__k{i}") for i, (_, b) in enumerate(keys)], s, e)
     names = [f"__k{i}" for i in range(len(keys))]
-    schema = l.select(*[F.col(f"`{c}`") for c in cols], F.col("__ls").alias("__s"), F.col("__le").alias("__e")).schema
+    ends = [T.StructField(c, T.LongType()) for c in ("__s", "__e")]  # an open end is null again
+    schema = T.StructType([*(left.schema[c] for c in cols), *ends])
 
     def work(a: pa.Table, b: pa.Table) -> pa.Table:
         group, rows, lo, hi = AntiGroup(), [], [], []

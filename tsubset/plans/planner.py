@@ -5,11 +5,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..model import SPEC, On, PeriodSpec, checkpointed, explicit, from_long, pairs, to_long
+from ..model import SPEC, On, PeriodSpec, checkpointed, explicit, from_long, normalise, pairs, to_long
 from ..operators.coalesce import coalesce_periods
 
 #: A key with this many rows on one side is worth slicing.
 HOT_ROWS = 5_000_000
+#: The least a row of an operand takes: a key and two times of 8 bytes, as Catalyst estimates them.
+ROW_BYTES = 24
 
 
 def plan_bytes(df: DataFrame) -> int:
@@ -17,25 +19,29 @@ def plan_bytes(df: DataFrame) -> int:
     return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
-def choose_anti(left: DataFrame, right: DataFrame) -> str:
-    """The gap join, which is native and lets Catalyst broadcast a small right side.
+def hottest_key(df: DataFrame, keys: list[str]) -> int:
+    """Rows of the most frequent key; an aggregate that is combined before it is shuffled."""
+    return df.groupBy(*keys).count().agg(F.max("count")).first()[0] or 0
 
-    Sorted merge needs one exchange fewer, which pays where the right side outweighs the left so much
-    that coalescing it in windows would dominate and nothing can be broadcast.
-    """
-    l, r = plan_bytes(left), plan_bytes(right)
-    return "merge" if r > 64 * max(l, 1) and r < 2**60 else "gap"
 
+def may_be_hot(df: DataFrame, hot_rows: int = HOT_ROWS) -> bool:
+    """Whether a side is large enough to hold a hot key at all; Catalyst's estimate, no job."""
+    return plan_bytes(df) >= hot_rows * ROW_BYTES
 
-def hottest_key(df: DataFrame, keys: list[str]) -> int:
-    """Rows of the most frequent key; one small aggregate."""
-    return df.groupBy(*keys).count().agg(F.max("count")).first()[0] or 0
+
+def choose_for_skew(left: DataFrame, right: DataFrame, on: On, hot_rows: int = HOT_ROWS, plain: str = "gap") -> str:
+    """``sliced`` where counts by key find a hot one on either side, else ``plain``.
+
+    Only sides that are large enough to hold a hot key are counted.
+    """
+    sides = ((left, [l for l, _ in pairs(on)]), (right, [r for _, r in pairs(on)]))
+    hot = any(may_be_hot(df, hot_rows) and hottest_key(df, keys) > hot_rows for df, keys in sides)
+    return "sliced" if hot else plain
 
 
-def choose_for_skew(left: DataFrame, right: DataFrame, on: On, hot_rows: int = HOT_ROWS) -> str:
-    """``sliced`` where a statistics job finds a hot key, else what ``choose_anti`` says."""
-    most = max(hottest_key(left, [l for l, _ in pairs(on)]), hottest_key(right, [r for _, r in pairs(on)]))
-    return "sliced" if most > hot_rows else choose_anti(left, right)
+def slices_for(df: DataFrame, hot_rows: int = HOT_ROWS) -> int:
+    """As many slices as it takes to bring a key that holds everything down to ``hot_rows`` rows a slice."""
+    return int(min(4096, max(8, -(-plan_bytes(df) // (hot_rows * ROW_BYTES)))))
 
 
 def slice_bounds(df: DataFrame, slices: int, spec: PeriodSpec = SPEC) -> list[int]:
@@ -77,13 +83,14 @@ def stitch(pieces: DataFrame, by: list[str], bounds: list[int], spec: PeriodSpec
     return tagged.where(~edge).unionByName(coalesce_periods(tagged.where(edge), by, spec))
 
 
-def sliced_anti(left: DataFrame, right: DataFrame, on: On, slices: int = 8, spec: PeriodSpec = SPEC) -> DataFrame:
+def sliced_anti(left: DataFrame, right: DataFrame, on: On, slices: int = 8, spec: PeriodSpec = SPEC, null_safe: bool = False) -> DataFrame:
     """Anti-semi-join per (key, time slice), so that one key is worked on by many tasks."""
     from ..operators.anti import gap_anti
 
+    left, right = normalise(left, spec), normalise(right, spec)
     tagged = checkpointed(left.withColumn("__id", F.monotonically_increasing_id()))  # ids must survive a retry
     bounds = slice_bounds(tagged, slices, spec)
-    out = gap_anti(slice_time(tagged, bounds, spec), slice_time(right, bounds, spec), [*pairs(on), ("__slice", "__slice")], spec)
+    out = gap_anti(slice_time(tagged, bounds, spec), slice_time(right, bounds, spec), [*pairs(on), ("__slice", "__slice")], spec, null_safe)
     return stitch(out, [*explicit(left, spec), "__id"], bounds, spec).select(*left.columns)
 
 
@@ -131,6 +138,7 @@ def range_join(left: DataFrame, right: DataFrame, on: On, bin_width: int, spec:
     """Overlapping pairs by (key, time bin); a pair is kept only in the bin of its later start."""
     from ..operators.semi import cut_to, key_match, overlap, renamed_right
 
+    left, right = normalise(left, spec), normalise(right, spec)
     kind = left.schema[spec.start].dataType
     hi = left.agg(F.max(to_long(F.col(spec.start), kind))).first()[0]
     top = max(hi or 0, right.agg(F.max(to_long(F.col(spec.start), kind))).first()[0] or 0)

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from ..model import checkpointed
+from ..model import removed, shared_dir
 from ..operators.nontemporal import anti
 
 
@@ -121,10 +121,12 @@ def stream_anti(left: DataFrame, right: DataFrame, delay: str) -> DataFrame:
 
 
 def run_available(df: DataFrame, mode: str = "append") -> DataFrame:
-    """Process all that is there into a Parquet table in the shared folder and read it."""
+    """Process all that is there into a Parquet table in the shared folder and read it.
+
+    The state goes when the run has ended; the table is the caller's.
+    """
     spark = df.sparkSession
-    checkpointed(spark.range(1))  # makes sure that there is a shared folder
-    top = f"{spark.sparkContext.getCheckpointDir()}/stream-{uuid.uuid4().hex}"
+    top = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
     if mode == "append":
         q = df.writeStream.outputMode(mode).option("checkpointLocation", f"{top}/state").trigger(availableNow=True).format("parquet").start(f"{top}/rows")
     else:
@@ -133,4 +135,5 @@ def run_available(df: DataFrame, mode: str = "append") -> DataFrame:
 
         q = df.writeStream.outputMode(mode).option("checkpointLocation", f"{top}/state").trigger(availableNow=True).foreachBatch(put).start()
     q.awaitTermination()
+    removed(spark, f"{top}/state")
     return spark.read.schema(df.schema).parquet(f"{top}/rows")
