@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..model import checkpointed, removed, shared_dir
+
 #: Upper bound of an Arrow batch that is handed to Python, so that long texts never pile up.
 BATCH_BYTES = 8 << 20
 
@@ -33,28 +34,28 @@ def bound_batches(spark: SparkSession) -> None:
         spark.conf.set(key, str(BATCH_BYTES))
 
 
-def checkpointed_dir(spark: SparkSession) -> None:
-    """See that the session has its shared folder; a local one is made only where none is named, as in tests."""
-    sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="checkpoint-"))
+class Scratch:
+    """Compressed Parquet tables of one run in the shared folder; each is deleted once nothing reads it."""
 
+    def __init__(self, spark: SparkSession):
+        self.spark, self.top, self.paths = spark, f"{shared_dir(spark)}/tables-{uuid.uuid4().hex}", {}
 
-def checkpointed(df: DataFrame) -> DataFrame:
-    """Write ``df`` to the shared checkpoint folder once and cut its lineage there.
+    def write(self, df: DataFrame, *partitions: str) -> DataFrame:
+        path = f"{self.top}/{len(self.paths)}"
+        (df.write.partitionBy(*partitions) if partitions else df.write).parquet(path)
+        out = self.spark.read.schema(df.schema).parquet(path)
+        self.paths[id(out)] = (out, path)  # keeps ``out`` alive, so that its id stays its own
+        return out
 
-    The folder is the one that the cluster names in ``spark.checkpoint.dir``.
-    """
-    checkpointed_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    def drop(self, *tables: DataFrame) -> None:
+        """Delete tables of this run; whatever was built on them must have been written since."""
+        for t in tables:
+            removed(self.spark, self.paths[id(t)][1])
 
 
 def written(df: DataFrame) -> DataFrame:
-    """Like ``checkpointed``, as a compressed Parquet table in the same folder: for wide or many rows."""
-    checkpointed_dir(df.sparkSession)
-    path = f"{df.sparkSession.sparkContext.getCheckpointDir()}/table-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    """``df`` as a compressed Parquet table in the shared folder, for results that stay."""
+    return Scratch(df.sparkSession).write(df)
 
 
 def fold_ascii(text: Column) -> Column:
@@ -65,3 +66,6 @@ def fold_ascii(text: Column) -> Column:
 def n_words(text: Column) -> Column:
     """Number of runs of anything but the six ASCII white-space characters; null counts as none."""
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
+
+
+__all__ = ["Scratch", "bound_batches", "checkpointed", "fold_ascii", "n_words", "removed", "shared_dir", "table", "written"]

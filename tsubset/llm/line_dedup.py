@@ -10,7 +10,7 @@ tokens shares one of its first ``n - ceil(0.8 n) + 1`` tokens with every match (
 a token is frequent, it is joined with a second one from a prefix that is one longer, and so on up to four,
 since matches share that many; keys thus stay selective at any size of corpus.  Lines that meet under a key
 must have sizes within the ratio (length filter), enough tokens left after the shared one (positional
-filter), and parity sketches no further apart than the sets may be.  What is left is verified on the sets.
+filter), and parity sketches no further apart than the sets may be.  What is left is verified on the words themselves.
 
 Tokens that occur once in the corpus, as far as a bitmap of fixed size can tell, give no keys.
 
@@ -25,6 +25,7 @@ table gives no rows.
 
 from __future__ import annotations
 
+import hashlib
 import zlib
 
 import numpy as np
@@ -32,14 +33,18 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bound_batches, checkpointed, written
+from .common import Scratch, bound_batches, checkpointed
 
 NUM, DEN = 4, 5
 TABLE_BITS = 22
 CHUNKS = 16
 SEEN_BITS = 26
-FREQUENT = 256
-GROUP = 512
+FREQUENT = 4096
+GROUP = 4096
+#: Rows of whole groups that are compared at a time.
+ROWS = 400_000
+#: Longer words are hashed as a whole: sums of powers modulo 2 ** 64 can collide on long patterned ones.
+LONG_WORD = 64
 DENSE = 2
 LEVELS = 4
 PIECE = 1 << 20
@@ -100,6 +105,8 @@ def tokenise(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np
     with np.errstate(over="ignore"):
         run = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_VALUE[b] * up[: len(b)])])
         h = _mix((run[w1] - run[w0]) * down[w0] + (w1 - w0).astype(np.uint64))
+    for i in np.flatnonzero(w1 - w0 > LONG_WORD):
+        h[i] = int.from_bytes(hashlib.blake2b(b[w0[i] : w1[i]].tobytes(), digest_size=8).digest(), "little")
     return h, line_of_byte[w0], text_of_line, number
 
 
@@ -165,7 +172,8 @@ def _lines_and_counts(docs: DataFrame) -> DataFrame:
                 twice[bit[1:][bit[1:] == bit[:-1]]] = True
                 twice[bit[once[bit]]] = True
                 once[bit] = True
-                np.add(table, np.bincount((h >> np.uint64(64 - TABLE_BITS)).astype(np.int64), minlength=len(table)), out=table)
+                cell, times = np.unique(bit >> (SEEN_BITS - TABLE_BITS), return_counts=True)
+                table[cell] += times
                 a, b, n = _classes(h, line, len(text))
                 none = pa.nulls(len(text), pa.int32())
                 yield pa.RecordBatch.from_arrays([pa.array(ids[at + text]), pa.array(number.astype(np.int32)), pa.array(a), pa.array(b), pa.array(n.astype(np.int32)), none, pa.nulls(len(text), pa.binary())], names=["doc", "line", "a", "b", "n", "chunk", "counts"])
@@ -301,8 +309,8 @@ def _candidates(keys: DataFrame) -> DataFrame:
     """Pairs of classes that pass the filters (``a, c``), and all rows of groups that were not compared in full
     (``key, a, meta, sketch``).
 
-    Rows arrive by key, then document.  Whole groups are compared, row i with row i - d for d = 1, 2, ...;
-    the last group of a batch waits for the next, unless it is too large already.
+    Rows arrive by key, then document.  Whole groups are compared by size, row i with row i - d for d = 1, 2, ...
+    until the length filter ends a row; the last group waits for the rows that follow, unless it is too large already.
     """
     schema = "key long, a long, c long, meta long, sketch long"
     sorted_ = keys.repartition("key").sortWithinPartitions("key", "doc", "a").select("key", "a", "meta", "sketch")
@@ -332,12 +340,15 @@ def _candidates(keys: DataFrame) -> DataFrame:
         group = np.cumsum(first) - 1
         size = np.bincount(group)
         start = np.flatnonzero(first)[group]
+        by_size = np.lexsort((cols[2] >> 16, group))
+        n = (cols[2] >> 16)[by_size]
         at, found = np.flatnonzero((row > start) & (size[group] <= GROUP)), []
         for d in range(1, GROUP):
             at = at[row[at] - start[at] >= d]
+            at = at[n[at - d] * DEN >= n[at] * NUM]  # smaller ones follow: a row that fails once fails for good
             if not len(at):
                 break
-            found.append(compared(cols, at, at - d))
+            found.append(compared(cols, by_size[at], by_size[at - d]))
         passed = np.bincount(np.concatenate([group[i] for i, _ in found]), minlength=len(size)) if found else np.zeros(len(size), int)
         dense = (size > GROUP) | (passed > DENSE * size)
         found = [(i[~dense[group[i]]], j[~dense[group[i]]]) for i, j in found]
@@ -348,10 +359,20 @@ def _candidates(keys: DataFrame) -> DataFrame:
         if len(inside):
             yield rows_of(cols, inside)
 
+    def gathered(batches):
+        held, n = [], 0
+        for batch in batches:
+            held.append([batch.column(i).to_numpy() for i in range(4)])
+            n += batch.num_rows
+            if n >= ROWS:
+                yield [np.concatenate(c) for c in zip(*held, strict=True)]
+                held, n = [], 0
+        if held:
+            yield [np.concatenate(c) for c in zip(*held, strict=True)]
+
     def work(batches):
         tail, giant = None, None  # rows of a group that may go on; of a large one its key, first and last row
-        for batch in batches:
-            cols = [batch.column(i).to_numpy() for i in range(4)]
+        for cols in gathered(batches):
             if tail is not None:
                 cols = [np.concatenate([t, c]) for t, c in zip(tail, cols, strict=True)]
             if giant is not None:
@@ -383,7 +404,7 @@ def _candidates(keys: DataFrame) -> DataFrame:
 
 
 def _sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """``doc, line, a, b, words`` of the lines in ``wanted`` (doc, line): sorted token hashes as binary.
+    """``doc, line, a, b, words`` of the lines in ``wanted`` (doc, line): their words themselves, folded.
 
     Lists of wanted lines are broadcast, so that no text is shuffled, if they name few enough lines.
     """
@@ -397,12 +418,10 @@ def _sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
             out = []
             for d, t, ls in zip(ids, texts, lines, strict=True):
                 parts = (t or "").encode().split(b"\n")
-                h, line, _, _ = tokenise([parts[i] if i < len(parts) else b"" for i in ls])
-                h, line = _distinct(h, line)
-                a, b, n = _classes(h, line, len(ls))
-                ends = np.cumsum(n)
-                for k, i in enumerate(ls):
-                    out.append((d, i, int(a[k]), int(b[k]), h[ends[k] - n[k] : ends[k]].tobytes()))
+                own = [parts[i] if i < len(parts) else b"" for i in ls]
+                h, line, _, _ = tokenise(own)
+                a, b, _ = _classes(*_distinct(h, line), len(ls))
+                out += [(d, i, int(a[k]), int(b[k]), b" ".join(own[k].lower().split())) for k, i in enumerate(ls)]
             cols = list(zip(*out, strict=True)) if out else [()] * 5
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary()), strict=True)], names=["doc", "line", "a", "b", "words"])
 
@@ -428,10 +447,10 @@ def _class_pairs(pairs_: DataFrame, classes: DataFrame) -> DataFrame:
     return _oriented(both)
 
 
-def _matches(docs: DataFrame, pairs_: DataFrame) -> DataFrame:
-    """``a, b`` of the later classes of the pairs whose sets do match."""
+def _matches(docs: DataFrame, pairs_: DataFrame, scratch: Scratch) -> DataFrame:
+    """``a, b`` of the later classes of the pairs whose sets of words do match."""
     ends = pairs_.select(F.col("ed").alias("doc"), F.col("en").alias("line")).unionAll(pairs_.select("ld", "ln")).distinct()
-    sets = written(_sets(docs, ends))
+    sets = scratch.write(_sets(docs, ends))
     x = sets.select(F.col("a").alias("ea"), F.col("b").alias("eb"), F.col("words").alias("w1")).dropDuplicates(["ea", "eb"])
     y = sets.select(F.col("a").alias("la"), F.col("b").alias("lb"), F.col("words").alias("w2")).dropDuplicates(["la", "lb"])
     both = pairs_.select("ea", "eb", "la", "lb").join(x, ["ea", "eb"]).select("la", "lb", "w1").join(y, ["la", "lb"]).select("la", "lb", "w1", "w2")
@@ -440,42 +459,53 @@ def _matches(docs: DataFrame, pairs_: DataFrame) -> DataFrame:
         for batch in batches:
             ok = []
             for u, v in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                common = len(np.intersect1d(np.frombuffer(u, np.uint64), np.frombuffer(v, np.uint64), assume_unique=True))
-                ok.append(common * (NUM + DEN) * 8 >= NUM * (len(u) + len(v)))
+                u, v = set(u.split()), set(v.split())
+                ok.append(len(u & v) * (NUM + DEN) >= NUM * (len(u) + len(v)))
             yield pa.RecordBatch.from_arrays(batch.select([0, 1]).filter(pa.array(ok, pa.bool_())).columns, names=["a", "b"])
 
-    return both.mapInArrow(work, "a long, b long").distinct()
+    out = checkpointed(both.mapInArrow(work, "a long, b long").distinct())
+    scratch.drop(sets)
+    return out
 
 
-def _later(docs: DataFrame, pairs_: DataFrame) -> DataFrame:
+def _later(docs: DataFrame, pairs_: DataFrame, scratch: Scratch) -> DataFrame:
     """Classes that match an earlier one: each tries its earliest candidate, those that fail try all the others."""
     key = ["la", "lb"]
+    pairs_ = scratch.write(pairs_)
     one = pairs_.groupBy(*key).agg(F.min(F.struct("ed", "en", "ea", "eb", "ld", "ln")).alias("m")).select(*key, "m.*")
-    done = checkpointed(_matches(docs, one))
+    done = _matches(docs, one, scratch)
     rest = pairs_.join(done, (F.col("la") == F.col("a")) & (F.col("lb") == F.col("b")), "left_anti")
     rest = checkpointed(rest.join(one.select("la", "lb", "ea", "eb"), ["la", "lb", "ea", "eb"], "left_anti"))
-    return done if rest.isEmpty() else checkpointed(done.unionAll(_matches(docs, rest)).distinct())
+    if not rest.isEmpty():
+        done = checkpointed(done.unionAll(_matches(docs, rest, scratch)).distinct())
+    scratch.drop(pairs_)
+    return done
 
 
 def duplicate_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """``doc, line, removed`` of every line that has words, ``doc`` with null as the smallest number."""
     bound_batches(docs.sparkSession)
+    scratch = Scratch(docs.sparkSession)
     base = docs.select(F.coalesce(F.col(f"`{doc_id}`").cast("long"), F.lit(-(2**63))).alias("d"), F.coalesce(F.col(f"`{text}`").cast("string"), F.lit("")).alias("t"))
-    both = written(_lines_and_counts(base))
+    both = scratch.write(_lines_and_counts(base))
     lines = both.where("doc IS NOT NULL").drop("chunk", "counts")
-    classes = written(lines.where("n > 0").groupBy("a", "b").agg(F.min(F.struct("doc", "line")).alias("first")))
     table = docs.sparkSession.sparkContext.broadcast(token_counts(both.where("doc IS NULL").select("chunk", "counts")))
-    found = written(_candidates(_keys(base, table, max(1, lines.count()))))
-    later = _later(base, written(_class_pairs(found.where("key IS NULL"), classes)))
+    found = scratch.write(_candidates(_keys(base, table, max(1, lines.count()))))
+    classes = scratch.write(lines.where("n > 0").groupBy("a", "b").agg(F.min(F.struct("doc", "line")).alias("first")))
+    later = _later(base, _class_pairs(found.where("key IS NULL"), classes), scratch)
     open_ = found.where("key IS NOT NULL")
     if not open_.isEmpty():
-        later = _settle(base, open_, later, classes)
+        later = _settle(base, open_, later, classes, scratch)
+    scratch.drop(found)
     gone = later.select(F.col("a").alias("ga"), F.col("b").alias("gb"), F.lit(True).alias("gone"))
     known = classes.join(gone, (F.col("a") == F.col("ga")) & (F.col("b") == F.col("gb")), "left")
-    known = written(known.select(F.col("a").alias("ka"), F.col("b").alias("kb"), "first", F.coalesce("gone", F.lit(False)).alias("gone")))
+    known = scratch.write(known.select(F.col("a").alias("ka"), F.col("b").alias("kb"), "first", F.coalesce("gone", F.lit(False)).alias("gone")))
+    scratch.drop(classes)
     j = lines.join(known, (F.col("a") == F.col("ka")) & (F.col("b") == F.col("kb")) & (F.col("n") > 0), "left")
     removed = F.col("gone") | (F.struct("doc", "line") != F.col("first"))
-    return j.select("doc", "line", F.coalesce(removed, F.lit(False)).alias("removed"))
+    out = scratch.write(j.select("doc", "line", F.coalesce(removed, F.lit(False)).alias("removed")))
+    scratch.drop(both, known)
+    return out
 
 
 def _near() -> Column:
@@ -487,18 +517,28 @@ def _near() -> Column:
     return near | (n("xm") == MAX_SIZE) | (n("ym") == MAX_SIZE)
 
 
-def _settle(base: DataFrame, open_: DataFrame, later: DataFrame, classes: DataFrame) -> DataFrame:
-    """Classes of groups that were not compared in full, if nothing has settled them, meet their whole groups."""
+def _settle(base: DataFrame, open_: DataFrame, later: DataFrame, classes: DataFrame, scratch: Scratch) -> DataFrame:
+    """Classes of groups that were not compared in full, if nothing has settled them, meet their whole groups.
+
+    A group's rows are dealt into slots, so that no task holds a large one; every row that is not settled goes to
+    each slot of its group once.
+    """
     rows = open_.select("key", "a", "meta", "sketch")
     alone = classes.join(later, ["a", "b"], "left_anti").select("a").distinct()
-    unsure = written(rows.join(alone, "a", "left_semi"))
+    unsure = scratch.write(rows.join(alone, "a", "left_semi"))
     if unsure.isEmpty():
+        scratch.drop(unsure)
         return later
-    x = rows.select(F.col("key").alias("xk"), F.col("a").alias("c"), F.col("meta").alias("xm"), F.col("sketch").alias("xs"))
-    y = unsure.withColumnsRenamed({"meta": "ym", "sketch": "ys"})
-    rest = y.join(x, (F.col("key") == F.col("xk")) & (F.col("a") != F.col("c")) & _near())
+    slots = checkpointed(rows.groupBy("key").agg(F.ceil(F.count(F.lit(1)) / GROUP).cast("int").alias("slots")))
+    dealt = rows.join(slots.withColumnRenamed("key", "sk"), F.col("key") == F.col("sk")).withColumn("slot", F.pmod(F.xxhash64("a"), F.col("slots")).cast("int"))
+    x = dealt.select(F.col("key").alias("xk"), F.col("slot").alias("xn"), F.col("a").alias("c"), F.col("meta").alias("xm"), F.col("sketch").alias("xs"))
+    y = unsure.withColumnsRenamed({"meta": "ym", "sketch": "ys"}).join(slots.withColumnRenamed("key", "sk"), F.col("key") == F.col("sk"))
+    y = y.withColumn("slot", F.explode(F.sequence(F.lit(0), F.col("slots") - 1)))
+    rest = y.join(x, (F.col("key") == F.col("xk")) & (F.col("slot") == F.col("xn")) & (F.col("a") != F.col("c")) & _near())
     rest = rest.select(F.least("a", "c").alias("a"), F.greatest("a", "c").alias("c"))
-    return checkpointed(later.unionAll(_later(base, written(_class_pairs(rest, classes)))).distinct())
+    out = checkpointed(later.unionAll(_later(base, _class_pairs(rest, classes), scratch)).distinct())
+    scratch.drop(unsure)
+    return out
 
 
 def line_dedup(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
