@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -52,6 +53,11 @@ class Scratch:
         for t in tables:
             removed(self.spark, self.paths[id(t)][1])
 
+    def free(self) -> None:
+        """Let Spark's cleaner delete the shuffle files of plans that have gone: it learns of them when the driver collects."""
+        gc.collect()
+        self.spark.sparkContext._jvm.System.gc()
+
 
 def written(df: DataFrame) -> DataFrame:
     """``df`` as a compressed Parquet table in the shared folder, for results that stay."""

@@ -222,8 +222,11 @@ def token_counts(parts: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return table.ravel(), twice.ravel()
 
 
-def line_keys(h: np.ndarray, line: np.ndarray, n: np.ndarray, weight: np.ndarray, lines_in_all: int, twice: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """``key, line, position`` from tokens that are ordered within lines; position is of the key's last token."""
+def line_keys(h: np.ndarray, line: np.ndarray, n: np.ndarray, weight: np.ndarray, lines_in_all: int, twice: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """``key, line, position, tokens`` from tokens that are ordered within lines: how many a key is made of, and where its last one is.
+
+    How many depends on the tokens alone, so the first shared tokens of two lines give both the same key.
+    """
     begin = np.concatenate([[0], np.cumsum(n)[:-1]])
     pos = np.arange(len(h)) - begin[line]
     prefix = n - -(-n * NUM // DEN) + 1
@@ -235,7 +238,7 @@ def line_keys(h: np.ndarray, line: np.ndarray, n: np.ndarray, weight: np.ndarray
     out = []
     for level in range(1, LEVELS + 1):
         done = (est <= FREQUENT) | (level == LEVELS)
-        out.append((key[done], line[at[done]], pos[at[done]]))
+        out.append((key[done], line[at[done]], pos[at[done]], np.full(int(done.sum()), level)))
         at, key, est = at[~done], key[~done], est[~done]
         if not len(at):
             break
@@ -248,7 +251,7 @@ def line_keys(h: np.ndarray, line: np.ndarray, n: np.ndarray, weight: np.ndarray
             key = _mix(key[src] * np.uint64(3) + h[nxt])
         est = est[src] * weight[nxt] / lines_in_all
         at = nxt
-    return tuple(np.concatenate(c) for c in zip(*out, strict=True)) if out else (np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64))
+    return tuple(np.concatenate(c) for c in zip(*out, strict=True)) if out else (np.zeros(0, np.uint64), *(np.zeros(0, np.int64) for _ in range(3)))
 
 
 def _sketch(h: np.ndarray, line: np.ndarray, n_lines: int) -> np.ndarray:
@@ -263,7 +266,7 @@ def _sketch(h: np.ndarray, line: np.ndarray, n_lines: int) -> np.ndarray:
 
 
 def _keys(docs: DataFrame, table, lines_in_all: int) -> DataFrame:
-    """``key, doc, a, meta, sketch``; meta packs size and position. Each task sends a set of words once."""
+    """``key, doc, a, meta, sketch``; meta packs tokens of the key, size and position. Each task sends a set of words once."""
 
     def work(batches):
         (weights, twice), seen = table.value, set()
@@ -284,8 +287,8 @@ def _keys(docs: DataFrame, table, lines_in_all: int) -> DataFrame:
                 keep = fresh[line]
                 w = weights[(h[keep] >> np.uint64(64 - TABLE_BITS)).astype(np.int64)]
                 sketch = _sketch(h, line, len(text)).view(np.int64)
-                key, kl, pos = line_keys(h[keep], line[keep], np.where(fresh, n, 0), w, lines_in_all, twice)
-                meta = (np.minimum(n[kl], MAX_SIZE) << 16) | np.minimum(pos, MAX_SIZE)
+                key, kl, pos, level = line_keys(h[keep], line[keep], np.where(fresh, n, 0), w, lines_in_all, twice)
+                meta = (level << 32) | (np.minimum(n[kl], MAX_SIZE) << 16) | np.minimum(pos, MAX_SIZE)
                 for s in range(0, len(key), 100_000):
                     e = s + 100_000
                     yield pa.RecordBatch.from_arrays([pa.array(key[s:e].view(np.int64)), pa.array(ids[begin + text[kl[s:e]]]), pa.array(a[kl[s:e]]), pa.array(meta[s:e]), pa.array(sketch[kl[s:e]])], names=["key", "doc", "a", "meta", "sketch"])
@@ -293,14 +296,19 @@ def _keys(docs: DataFrame, table, lines_in_all: int) -> DataFrame:
     return docs.mapInArrow(work, "key long, doc long, a long, meta long, sketch long")
 
 
-def _may_match(n1, p1, s1, n2, p2, s2) -> np.ndarray:
-    """Length, positional and sketch filters, on arrays."""
+def _size(meta: np.ndarray) -> np.ndarray:
+    return (meta >> 16) & MAX_SIZE
+
+
+def _may_match(m1: np.ndarray, s1: np.ndarray, m2: np.ndarray, s2: np.ndarray) -> np.ndarray:
+    """Length, positional and sketch filters on metas and sketches of rows that share a key."""
+    n1, n2, p1, p2 = _size(m1), _size(m2), m1 & MAX_SIZE, m2 & MAX_SIZE
     total = n1 + n2
     need = -(-total * NUM // (NUM + DEN))
     capped = (n1 == MAX_SIZE) | (n2 == MAX_SIZE)
     length = (n1 * DEN >= n2 * NUM) & (n2 * DEN >= n1 * NUM)
-    # of LEVELS - 1 tokens before the last one of a key, each side may hold its own: count from that one
-    position = np.minimum(n1 - p1, n2 - p2) + np.minimum(p1, p2) >= need
+    # two lines meet under the key of their first shared tokens: besides these, they share what follows at most
+    position = np.minimum(n1 - p1, n2 - p2) + (m1 >> 32) - 1 >= need
     near = np.bitwise_count((s1 ^ s2).view(np.uint64)) <= total - 2 * need
     return (length & position & near) | capped
 
@@ -318,7 +326,7 @@ def _candidates(keys: DataFrame) -> DataFrame:
 
     def compared(cols, i, j):
         _, a, meta, sketch = cols
-        ok = _may_match(meta[i] >> 16, meta[i] & MAX_SIZE, sketch[i], meta[j] >> 16, meta[j] & MAX_SIZE, sketch[j]) & (a[i] != a[j])
+        ok = _may_match(meta[i], sketch[i], meta[j], sketch[j]) & (a[i] != a[j])
         return i[ok], j[ok]
 
     def pairs_of(a, found):
@@ -340,8 +348,9 @@ def _candidates(keys: DataFrame) -> DataFrame:
         group = np.cumsum(first) - 1
         size = np.bincount(group)
         start = np.flatnonzero(first)[group]
-        by_size = np.lexsort((cols[2] >> 16, group))
-        n = (cols[2] >> 16)[by_size]
+        n = _size(cols[2])
+        by_size = np.lexsort((n, group))
+        n = n[by_size]
         at, found = np.flatnonzero((row > start) & (size[group] <= GROUP)), []
         for d in range(1, GROUP):
             at = at[row[at] - start[at] >= d]
@@ -479,6 +488,7 @@ def _later(docs: DataFrame, pairs_: DataFrame, scratch: Scratch) -> DataFrame:
     if not rest.isEmpty():
         done = checkpointed(done.unionAll(_matches(docs, rest, scratch)).distinct())
     scratch.drop(pairs_)
+    scratch.free()
     return done
 
 
@@ -492,6 +502,7 @@ def duplicate_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
     table = docs.sparkSession.sparkContext.broadcast(token_counts(both.where("doc IS NULL").select("chunk", "counts")))
     found = scratch.write(_candidates(_keys(base, table, max(1, lines.count()))))
     classes = scratch.write(lines.where("n > 0").groupBy("a", "b").agg(F.min(F.struct("doc", "line")).alias("first")))
+    scratch.free()
     later = _later(base, _class_pairs(found.where("key IS NULL"), classes), scratch)
     open_ = found.where("key IS NOT NULL")
     if not open_.isEmpty():
@@ -509,12 +520,14 @@ def duplicate_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
 
 
 def _near() -> Column:
-    """Length and sketch filters, on columns of two sides."""
-    n = lambda m: F.shiftright(m, 16)
+    """The filters of ``_may_match``, on columns of two sides."""
+    n = lambda m: F.shiftright(m, 16).bitwiseAND(F.lit(MAX_SIZE))
+    left = lambda m: n(m) - F.col(m).bitwiseAND(F.lit(MAX_SIZE))
     total = n("xm") + n("ym")
     need = F.ceil(total * NUM / (NUM + DEN))
     near = (F.bit_count(F.col("xs").bitwiseXOR(F.col("ys"))) <= total - 2 * need) & (n("xm") * DEN >= n("ym") * NUM) & (n("ym") * DEN >= n("xm") * NUM)
-    return near | (n("xm") == MAX_SIZE) | (n("ym") == MAX_SIZE)
+    position = F.least(left("xm"), left("ym")) + F.shiftright("xm", 32) - 1 >= need
+    return (near & position) | (n("xm") == MAX_SIZE) | (n("ym") == MAX_SIZE)
 
 
 def _settle(base: DataFrame, open_: DataFrame, later: DataFrame, classes: DataFrame, scratch: Scratch) -> DataFrame:
