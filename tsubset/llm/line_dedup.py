@@ -42,8 +42,8 @@ SEEN_BITS = 26
 FREQUENT = 4096
 GROUP = 4096
 #: Rows of whole groups that are compared at a time.
-ROWS = 400_000
-#: Longer words are hashed as a whole: sums of powers modulo 2 ** 64 can collide on long patterned ones.
+ROWS = 200_000
+#: Longer words are hashed one by one.
 LONG_WORD = 64
 DENSE = 2
 LEVELS = 4
@@ -51,12 +51,11 @@ PIECE = 1 << 20
 MAX_SIZE = (1 << 16) - 1
 #: Lines (4 bytes each, and 8 a document) whose numbers may be broadcast to pick them from texts.
 BROADCAST_LINES = 2_000_000
-_P = np.uint64(0x9E3779B97F4A7C15 | 1)
-_INV = np.uint64(pow(int(_P), -1, 1 << 64))
+_SEED = np.uint64(0x9E3779B97F4A7C15)
+_MASK = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
 _M1, _M2 = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53)
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
-_VALUE = np.random.default_rng(7).integers(1, 2**63, 256, np.int64).astype(np.uint64)
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 
@@ -67,28 +66,15 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
-_powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-
-
-def _power(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if 0 not in _powers or len(_powers[0][0]) < n:
-        size = max(n, 1 << 16)
-        up, down = np.full(size, _P), np.full(size, _INV)
-        up[0] = down[0] = 1
-        _powers[0] = (np.cumprod(up), np.cumprod(down))
-    return _powers[0]
-
-
 def tokenise(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Token hashes of all lines of all texts: ``hash, line`` per token, ``text, line number`` per line.
 
-    Hashes are differences of a running polynomial sum, so no word is ever cut out.
+    Words are read eight bytes at a time, all words at once, and mixed after each step; no word is cut out.
     """
     joined = b"\n".join(texts)
     b = _LOWER[np.frombuffer(joined, np.uint8)]
     ends = np.cumsum(np.array([len(t) + 1 for t in texts], np.int64))
     breaks = b == 10
-    line_of_byte = np.cumsum(breaks) - breaks
     n_lines = int(breaks.sum()) + 1 if texts else 0
     newline = np.flatnonzero(breaks)
     starts = np.concatenate([[0], newline + 1])[:n_lines]
@@ -96,18 +82,24 @@ def tokenise(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np
     first = np.concatenate([[0], ends[:-1]])
     first_line = np.searchsorted(starts, first)
     number = np.arange(n_lines) - first_line[text_of_line] if n_lines else np.zeros(0, np.int64)
-    word = ~_SPACE[b]
-    edge = np.diff(np.concatenate([[0], word.astype(np.int8), [0]]))
-    w0, w1 = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
+    word = np.concatenate([[False], ~_SPACE[b], [False]])
+    edge = word[1:] != word[:-1]
+    w0, w1 = np.flatnonzero(edge & word[1:]), np.flatnonzero(edge & word[:-1])
     if not len(w0):
         return np.zeros(0, np.uint64), np.zeros(0, np.int64), text_of_line, number
-    up, down = _power(len(b) + 1)
+    size = w1 - w0
+    eight = np.ndarray(len(b), "<u8", np.concatenate([b, np.zeros(8, np.uint8)]), strides=(1,))  # the eight bytes from each place on
     with np.errstate(over="ignore"):
-        run = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_VALUE[b] * up[: len(b)])])
-        h = _mix((run[w1] - run[w0]) * down[w0] + (w1 - w0).astype(np.uint64))
-    for i in np.flatnonzero(w1 - w0 > LONG_WORD):
+        h = _mix(size.astype(np.uint64) + _SEED)
+        at = np.arange(len(size))
+        for o in range(0, LONG_WORD, 8):
+            at = at[size[at] > o]
+            if not len(at):
+                break
+            h[at] = _mix((h[at] ^ (eight[w0[at] + o] & _MASK[np.minimum(size[at] - o, 8)])) + _SEED)
+    for i in np.flatnonzero(size > LONG_WORD):
         h[i] = int.from_bytes(hashlib.blake2b(b[w0[i] : w1[i]].tobytes(), digest_size=8).digest(), "little")
-    return h, line_of_byte[w0], text_of_line, number
+    return h, np.searchsorted(newline, w0), text_of_line, number
 
 
 def _pieces(texts: list[str | None]):
@@ -162,25 +154,26 @@ def _lines_and_counts(docs: DataFrame) -> DataFrame:
 
     def work(batches):
         table = np.zeros(1 << TABLE_BITS, np.int64)
-        once, twice = (np.zeros(1 << SEEN_BITS, bool) for _ in range(2))
+        seen = np.zeros(1 << SEEN_BITS, np.uint8)  # none, one or more lines
         for batch in batches:
             ids, texts = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_pylist()
             for at, piece in _pieces(texts):
                 h, line, text, number = tokenise(piece)
                 h, line = _distinct(h, line)
-                bit = np.sort(h >> np.uint64(64 - SEEN_BITS)).astype(np.int64)
-                twice[bit[1:][bit[1:] == bit[:-1]]] = True
-                twice[bit[once[bit]]] = True
-                once[bit] = True
-                cell, times = np.unique(bit >> (SEEN_BITS - TABLE_BITS), return_counts=True)
-                table[cell] += times
+                bit = np.sort((h >> np.uint64(64 - SEEN_BITS)).astype(np.uint32))
+                new = np.ones(len(bit), bool)
+                new[1:] = bit[1:] != bit[:-1]
+                first = np.flatnonzero(new)
+                times, bit = np.diff(np.append(first, len(bit))), bit[first]
+                seen[bit] = np.minimum(seen[bit] + np.minimum(times, 2), 2)
+                np.add.at(table, bit >> (SEEN_BITS - TABLE_BITS), times)
                 a, b, n = _classes(h, line, len(text))
                 none = pa.nulls(len(text), pa.int32())
                 yield pa.RecordBatch.from_arrays([pa.array(ids[at + text]), pa.array(number.astype(np.int32)), pa.array(a), pa.array(b), pa.array(n.astype(np.int32)), none, pa.nulls(len(text), pa.binary())], names=["doc", "line", "a", "b", "n", "chunk", "counts"])
         if table.any():
             packed = [zlib.compress(np.minimum(table[c * step : (c + 1) * step], 2**31 - 1).astype(np.int32).tobytes(), 1) for c in range(CHUNKS)]
-            seen = np.stack([np.packbits(x).reshape(CHUNKS, -1) for x in (once, twice)], 1)
-            packed += [zlib.compress(x.tobytes(), 1) for x in seen]  # chunks from CHUNKS on
+            bits = np.stack([np.packbits(seen >= x).reshape(CHUNKS, -1) for x in (1, 2)], 1)
+            packed += [zlib.compress(x.tobytes(), 1) for x in bits]  # chunks from CHUNKS on
             no = [pa.nulls(2 * CHUNKS, t) for t in (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int32())]
             yield pa.RecordBatch.from_arrays([*no, pa.array(range(2 * CHUNKS), pa.int32()), pa.array(packed, pa.binary())], names=["doc", "line", "a", "b", "n", "chunk", "counts"])
 
@@ -282,7 +275,7 @@ def _keys(docs: DataFrame, table, lines_in_all: int) -> DataFrame:
                 again = [x in seen for x in a[fresh].tolist()]
                 seen.update(a[fresh].tolist())
                 fresh[np.flatnonzero(fresh)[np.array(again, bool)]] = False
-                if len(seen) > 500_000:
+                if len(seen) > 100_000:
                     seen.clear()
                 keep = fresh[line]
                 w = weights[(h[keep] >> np.uint64(64 - TABLE_BITS)).astype(np.int64)]
@@ -441,19 +434,24 @@ def _oriented(both: DataFrame) -> DataFrame:
     """Pairs of structs ``x``, ``y`` (doc, line, a, b) as ``e*`` and ``l*``: the class that occurs earlier, and the later."""
     both = both.where("x <> y").select(F.least("x", "y").alias("e"), F.greatest("x", "y").alias("l"))
     short = {"doc": "d", "line": "n", "a": "a", "b": "b"}
-    return both.select(*[F.col(f"{m}.{c}").alias(m + x) for m in "el" for c, x in short.items()]).distinct()
+    return both.select(*[F.col(f"{m}.{c}").alias(m + x) for m in "el" for c, x in short.items()])
 
 
-def _class_pairs(pairs_: DataFrame, classes: DataFrame) -> DataFrame:
+def _class_pairs(pairs_: DataFrame, classes: DataFrame, twins: DataFrame | None, scratch: Scratch) -> DataFrame:
     """Candidates ``a, c`` with their second hash and first place.
 
-    Classes that share their first hash were one in the candidates: each stands for all of them, and they
-    are candidates of each other.
+    Classes that share their first hash (``twins``) were one in the candidates: each stands for all of them,
+    and they are candidates of each other.  Only classes that a pair names are joined.
     """
-    side = lambda k, m: classes.select(F.col("a").alias(k), F.struct("first.doc", "first.line", "a", "b").alias(m))
-    twins = classes.groupBy("a").count().where("count > 1").select("a", F.col("a").alias("c"))
-    both = pairs_.select("a", "c").unionAll(twins).distinct().join(side("a", "x"), "a").join(side("c", "y"), "c")
-    return _oriented(both)
+    both = pairs_.select("a", "c")
+    both = scratch.write((both if twins is None else both.unionAll(twins.select("a", F.col("a").alias("c")))).distinct())
+    ids = scratch.write(both.select("a").unionAll(both.select("c")).distinct())
+    named = scratch.write(classes.join(F.broadcast(ids) if ids.count() <= BROADCAST_LINES else ids, "a", "left_semi"))
+    side = lambda k, m: named.select(F.col("a").alias(k), F.struct("first.doc", "first.line", "a", "b").alias(m))
+    out = _oriented(both.join(side("a", "x"), "a").join(side("c", "y"), "c"))
+    out = scratch.write(out if twins is None else out.distinct())
+    scratch.drop(both, ids, named)
+    return out
 
 
 def _matches(docs: DataFrame, pairs_: DataFrame, scratch: Scratch) -> DataFrame:
@@ -480,7 +478,6 @@ def _matches(docs: DataFrame, pairs_: DataFrame, scratch: Scratch) -> DataFrame:
 def _later(docs: DataFrame, pairs_: DataFrame, scratch: Scratch) -> DataFrame:
     """Classes that match an earlier one: each tries its earliest candidate, those that fail try all the others."""
     key = ["la", "lb"]
-    pairs_ = scratch.write(pairs_)
     one = pairs_.groupBy(*key).agg(F.min(F.struct("ed", "en", "ea", "eb", "ld", "ln")).alias("m")).select(*key, "m.*")
     done = _matches(docs, one, scratch)
     rest = pairs_.join(done, (F.col("la") == F.col("a")) & (F.col("lb") == F.col("b")), "left_anti")
@@ -503,19 +500,22 @@ def duplicate_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
     found = scratch.write(_candidates(_keys(base, table, max(1, lines.count()))))
     classes = scratch.write(lines.where("n > 0").groupBy("a", "b").agg(F.min(F.struct("doc", "line")).alias("first")))
     scratch.free()
-    later = _later(base, _class_pairs(found.where("key IS NULL"), classes), scratch)
+    twins = scratch.write(classes.groupBy("a").count().where("count > 1").select("a"))
+    twins = None if twins.isEmpty() else twins
+    later = _later(base, _class_pairs(found.where("key IS NULL"), classes, twins, scratch), scratch)
     open_ = found.where("key IS NOT NULL")
     if not open_.isEmpty():
-        later = _settle(base, open_, later, classes, scratch)
+        later = _settle(base, open_, later, classes, twins, scratch)
     scratch.drop(found)
-    gone = later.select(F.col("a").alias("ga"), F.col("b").alias("gb"), F.lit(True).alias("gone"))
-    known = classes.join(gone, (F.col("a") == F.col("ga")) & (F.col("b") == F.col("gb")), "left")
-    known = scratch.write(known.select(F.col("a").alias("ka"), F.col("b").alias("kb"), "first", F.coalesce("gone", F.lit(False)).alias("gone")))
-    scratch.drop(classes)
-    j = lines.join(known, (F.col("a") == F.col("ka")) & (F.col("b") == F.col("kb")) & (F.col("n") > 0), "left")
-    removed = F.col("gone") | (F.struct("doc", "line") != F.col("first"))
-    out = scratch.write(j.select("doc", "line", F.coalesce(removed, F.lit(False)).alias("removed")))
-    scratch.drop(both, known)
+    gone = scratch.write(later.select(F.col("a").alias("ga"), F.col("b").alias("gb")))
+    gone = F.broadcast(gone) if gone.count() <= BROADCAST_LINES else gone
+    kept = classes.join(gone, (F.col("a") == F.col("ga")) & (F.col("b") == F.col("gb")), "left_anti")
+    kept = kept.select(F.col("first.doc").alias("kd"), F.col("first.line").alias("kl"), F.col("a").alias("ka"), F.col("b").alias("kb"), F.lit(True).alias("kept"))
+    # by place and class: a line that repeats a million times is no hot key here
+    here = (F.col("doc") == F.col("kd")) & (F.col("line") == F.col("kl")) & (F.col("a") == F.col("ka")) & (F.col("b") == F.col("kb"))
+    j = lines.join(kept, here & (F.col("n") > 0), "left")
+    out = scratch.write(j.select("doc", "line", ((F.col("n") > 0) & F.col("kept").isNull()).alias("removed")))
+    scratch.drop(both, classes)
     return out
 
 
@@ -530,15 +530,16 @@ def _near() -> Column:
     return (near & position) | (n("xm") == MAX_SIZE) | (n("ym") == MAX_SIZE)
 
 
-def _settle(base: DataFrame, open_: DataFrame, later: DataFrame, classes: DataFrame, scratch: Scratch) -> DataFrame:
+def _settle(base: DataFrame, open_: DataFrame, later: DataFrame, classes: DataFrame, twins: DataFrame | None, scratch: Scratch) -> DataFrame:
     """Classes of groups that were not compared in full, if nothing has settled them, meet their whole groups.
 
     A group's rows are dealt into slots, so that no task holds a large one; every row that is not settled goes to
     each slot of its group once.
     """
     rows = open_.select("key", "a", "meta", "sketch")
-    alone = classes.join(later, ["a", "b"], "left_anti").select("a").distinct()
-    unsure = scratch.write(rows.join(alone, "a", "left_semi"))
+    settled = scratch.write(later.select("a").distinct() if twins is None else later.join(twins, "a", "left_anti").select("a").distinct())
+    unsure = scratch.write(rows.join(F.broadcast(settled) if settled.count() <= BROADCAST_LINES else settled, "a", "left_anti"))
+    scratch.drop(settled)
     if unsure.isEmpty():
         scratch.drop(unsure)
         return later
@@ -549,7 +550,7 @@ def _settle(base: DataFrame, open_: DataFrame, later: DataFrame, classes: DataFr
     y = y.withColumn("slot", F.explode(F.sequence(F.lit(0), F.col("slots") - 1)))
     rest = y.join(x, (F.col("key") == F.col("xk")) & (F.col("slot") == F.col("xn")) & (F.col("a") != F.col("c")) & _near())
     rest = rest.select(F.least("a", "c").alias("a"), F.greatest("a", "c").alias("c"))
-    out = checkpointed(later.unionAll(_later(base, _class_pairs(rest, classes), scratch)).distinct())
+    out = checkpointed(later.unionAll(_later(base, _class_pairs(rest, classes, twins, scratch), scratch)).distinct())
     scratch.drop(unsure)
     return out
 
