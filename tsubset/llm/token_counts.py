@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bound_batches
+from .common import bound_batches, checkpointed
 
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 
@@ -132,5 +132,8 @@ def quantiles(sums: DataFrame, probabilities: list[float]) -> DataFrame:
 
 
 def token_counts(docs: DataFrame, vocabulary: str = VOCABULARY, text: str = "text") -> DataFrame:
-    """Histogram of encoded lengths of ``docs`` with suffix sums; see ``with_suffix_sums``."""
-    return with_suffix_sums(histogram(encoded_lengths(docs.select(text), vocabulary, text)))
+    """Histogram of encoded lengths of ``docs`` with suffix sums; see ``with_suffix_sums``.
+
+    The histogram is written once, so that its two readers do not encode the texts again.
+    """
+    return with_suffix_sums(checkpointed(histogram(encoded_lengths(docs.select(F.col(f"`{text}`")), vocabulary, text))))
