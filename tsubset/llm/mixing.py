@@ -7,12 +7,14 @@ plan says how many documents of each (source, length) are taken once more; which
 seeded hash, through one cut-off key per (source, length).
 
 Nulls: a null text has 0 words and is never taken; a null source is a source of its own, ordered last;
-a null ``doc_id`` is an id like any other.  Repeated rows share their key and are taken together.  An
-empty table gives no rows.
+a null ``doc_id`` is an id like any other.  Rows of one id and one text are copies; a plan that takes some
+of them once more says how many, and rows are counted off where they lie.  An empty table gives no rows.
+Sources are few: their targets are found in one task, which holds a row for each.
 """
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 import numpy as np
@@ -25,7 +27,7 @@ from .common import checkpointed, n_words
 #: Cut-off tables of up to this many rows (of about 60 bytes) are broadcast; larger ones are joined by shuffle.
 BROADCAST_ROWS = 50_000
 #: Expected rows of a rank bucket.
-BUCKET_ROWS = 2048
+BUCKET_ROWS = 256
 
 
 @dataclass(frozen=True)
@@ -66,9 +68,10 @@ def targets(per_source: DataFrame, spec: MixSpec) -> DataFrame:
 def fit_counts(lengths: np.ndarray, counts: np.ndarray, budget: int, dp_words: int, seed: int) -> np.ndarray:
     """How many documents of each length to take so that their words come as near ``budget`` as can be.
 
-    Proportional floor shares first, then single documents in seeded order while more than ``dp_words``
-    are missing, then a bounded-knapsack reachability table over the rest (each count split in powers
-    of two; ``via[s]`` is the item that first reached ``s``, so the way back needs one array).
+    Proportional floor shares first; what is missing then is a bounded knapsack.  It is solved with a table of
+    ``dp_words`` first, single documents filling what goes beyond; if that leaves any words that a multiple of the
+    lengths' common divisor could fill, it is solved again with a larger table, at last one over all that is missing.
+    So what is returned is the best there is above the floor shares, at any budget.
     """
     take = np.zeros(len(lengths), np.int64)
     total = int((lengths * counts).sum())
@@ -77,54 +80,65 @@ def fit_counts(lengths: np.ndarray, counts: np.ndarray, budget: int, dp_words: i
     if budget >= total:
         return counts.astype(np.int64).copy()
     take = np.array([int(c) * budget // total for c in counts], np.int64)
-    missing = budget - int((lengths * take).sum())
+    missing, spare = budget - int((lengths * take).sum()), counts - take
     order = np.random.default_rng(seed).permutation(len(lengths))
-    spare = counts - take
-    for i in order:  # the fractional document of each length
-        if missing <= dp_words:
-            break
-        if spare[i] and lengths[i] <= missing:
-            take[i], spare[i], missing = take[i] + 1, spare[i] - 1, missing - int(lengths[i])
-    for i in order:
-        if missing <= dp_words:
-            break
-        n = min(int(spare[i]), missing // int(lengths[i]))
-        take[i], spare[i], missing = take[i] + n, spare[i] - n, missing - n * int(lengths[i])
-    missing_dp = min(missing, dp_words)
+    step = math.gcd(*(int(x) for x in lengths[spare > 0])) or 1
+    while True:
+        more = _fill(lengths, spare, missing, dp_words, order, step)
+        if missing - int((lengths * more).sum()) < step or dp_words * step >= missing:
+            return take + more
+        dp_words *= 4
+
+
+def _fill(lengths: np.ndarray, spare: np.ndarray, missing: int, dp_words: int, order: np.ndarray, step: int) -> np.ndarray:
+    """How many more of each length, within ``missing`` words: single ones in the given order while more than
+    ``dp_words`` steps are missing, then a reachability table over what is left (each count is split in powers of
+    two; ``via[s]`` is the item that first reached ``s``, so the way back needs one array)."""
+    take, spare = np.zeros(len(lengths), np.int64), spare.copy()
+    for most in (1, None):  # one document of each length, then as many as fit
+        for i in order:
+            if missing <= dp_words * step:
+                break
+            n = min(int(spare[i]), missing // int(lengths[i]), most or missing)
+            take[i], spare[i], missing = take[i] + n, spare[i] - n, missing - n * int(lengths[i])
+    top = min(missing // step, dp_words)
     items: list[tuple[int, int]] = []
-    via = np.full(missing_dp + 1, -1, np.int64)
-    reach = np.zeros(missing_dp + 1, bool)
+    via = np.full(top + 1, -1, np.int32)
+    reach = np.zeros(top + 1, bool)
     reach[0] = True
     for i in order:
-        left, step = min(int(spare[i]), missing_dp // int(lengths[i])), 1
-        while left > 0 and not reach[missing_dp]:
-            n = min(step, left)
-            words = n * int(lengths[i])
-            fresh = np.flatnonzero(reach[: missing_dp + 1 - words] & ~reach[words:]) + words if words <= missing_dp else []
+        size = int(lengths[i]) // step
+        left, chunk = min(int(spare[i]), top // size if size else 0), 1
+        while left > 0 and not reach[top]:
+            n = min(chunk, left)
+            at = n * size
+            fresh = np.flatnonzero(reach[: top + 1 - at] & ~reach[at:]) + at if at <= top else []
             if len(fresh):
                 reach[fresh], via[fresh] = True, len(items)
                 items.append((int(i), n))
-            left, step = left - n, step * 2
-        if reach[missing_dp]:
+            left, chunk = left - n, chunk * 2
+        if reach[top]:
             break
     at = int(np.flatnonzero(reach)[-1])
     while at > 0:
         i, n = items[via[at]]
         take[i] += n
-        at -= n * int(lengths[i])
+        at -= n * int(lengths[i]) // step
     return take
 
 
-def _key(doc_id: Column, seed: int) -> Column:
-    return F.shiftrightunsigned(F.xxhash64(doc_id, F.lit(seed)), 1)
+UNIT = ("__source", "__size", "__key", "__id", "__th")
 
 
 def _measured(docs: DataFrame, spec: MixSpec, doc_id: str, source: str, text: str) -> list[Column]:
+    """What tells rows apart; copies of one id and text share all of it."""
+    doc, words = F.col(f"`{doc_id}`"), F.xxhash64(F.col(f"`{text}`").cast("string"))
     return [
         F.col(f"`{source}`").cast("string").alias("__source"),
         n_words(F.col(f"`{text}`")).alias("__size"),
-        _key(F.col(f"`{doc_id}`"), spec.seed).alias("__key"),
-        F.coalesce(F.col(f"`{doc_id}`").cast("long"), F.lit(-(2**63))).alias("__id"),
+        F.shiftrightunsigned(F.xxhash64(doc, words, F.lit(spec.seed)), 1).alias("__key"),
+        F.xxhash64(doc).alias("__id"),
+        words.alias("__th"),
     ]
 
 
@@ -156,37 +170,66 @@ def mix_plan(measured: DataFrame, spec: MixSpec) -> DataFrame:
     )
     on = measured["__source"].eqNullSafe(cut["cs"]) & (measured["__size"] == cut["cl"])
     bucket = F.floor(F.shiftright("__key", 32) * F.col("nb") / F.lit(2**31))
-    inside = checkpointed(measured.join(cut, on).select("__source", "__size", "__key", "__id", "extra", bucket.alias("b")))
-    per_bucket = inside.groupBy("__source", "__size", "b").agg(F.count(F.lit(1)).alias("m"), F.first("extra").alias("extra"))
+    near = measured.join(F.broadcast(cut) if cut.count() <= BROADCAST_ROWS else cut, on)
+    inside = checkpointed(near.groupBy(*UNIT, "extra", bucket.alias("b")).agg(F.count(F.lit(1)).alias("m")))
+    per_bucket = inside.groupBy("__source", "__size", "b").agg(F.sum("m").alias("m"), F.first("extra").alias("extra"))
     earlier = Window.partitionBy("__source", "__size").orderBy("b").rowsBetween(Window.unboundedPreceding, -1)
     edge = per_bucket.withColumn("before", F.coalesce(F.sum("m").over(earlier), F.lit(0)))
     edge = edge.where((F.col("before") < F.col("extra")) & (F.col("before") + F.col("m") >= F.col("extra")))
     edge = edge.select(F.col("__source").alias("es"), F.col("__size").alias("el"), F.col("b").alias("eb"), (F.col("extra") - F.col("before")).alias("nth"))
     on = inside["__source"].eqNullSafe(edge["es"]) & (inside["__size"] == edge["el"]) & (inside["b"] == edge["eb"])
-    nth = Window.partitionBy("es", "el", "eb").orderBy("__key", "__id")
-    cuts = inside.join(edge, on).withColumn("rn", F.row_number().over(nth)).where(F.col("rn") == F.col("nth"))
-    cuts = cuts.select("es", "el", F.col("__key").alias("cut_key"), F.col("__id").alias("cut_id"))
+    upto = Window.partitionBy("es", "el", "eb").orderBy("__key", "__id", "__th").rowsBetween(Window.unboundedPreceding, 0)
+    cuts = inside.join(edge, on).withColumn("rest", F.col("nth") - F.sum("m").over(upto) + F.col("m"))
+    cuts = cuts.where((F.col("rest") > 0) & (F.col("rest") <= F.col("m")))
+    cuts = cuts.select("es", "el", F.col("__key").alias("ck"), F.col("__id").alias("ci"), F.col("__th").alias("ct"), F.col("rest").alias("cut_n"), F.col("m").alias("cut_m"))
     joined = plan.join(cuts, plan["__source"].eqNullSafe(cuts["es"]) & (plan["__size"] == cuts["el"]), "left")
     top = F.lit(2**63 - 1)
+    some = (F.col("extra") > 0) & (F.col("extra") < F.col("n"))
     return joined.select(
         F.col("__source").alias("p_source"),
         F.col("__size").alias("p_size"),
         "source_size",
         "target",
         "passes",
-        F.when(F.col("extra") == 0, F.lit(-1)).when(F.col("extra") == F.col("n"), top).otherwise(F.col("cut_key")).alias("cut_key"),
-        F.when((F.col("extra") > 0) & (F.col("extra") < F.col("n")), F.col("cut_id")).otherwise(top).alias("cut_id"),
+        F.when(F.col("extra") == 0, F.lit(-1)).when(F.col("extra") == F.col("n"), top).otherwise(F.col("ck")).alias("cut_key"),
+        F.when(some, F.col("ci")).otherwise(top).alias("cut_id"),
+        F.when(some, F.col("ct")).otherwise(top).alias("cut_th"),
+        F.when(some, F.col("cut_n")).alias("cut_n"),
+        F.when(some, F.col("cut_m")).alias("cut_m"),
     )
 
 
+def _counted_off(rows: DataFrame) -> DataFrame:
+    """Add ``__nth``: copies of a unit numbered from 1 by where they lie after a checkpoint; no unit meets in one task."""
+    fixed = checkpointed(rows).withColumn("__part", F.spark_partition_id()).withColumn("__pos", F.monotonically_increasing_id())
+    of = fixed.groupBy(*UNIT, "__part").agg(F.count(F.lit(1)).alias("c"))
+    earlier = Window.partitionBy(*UNIT).orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)
+    of = of.select(*[F.col(c).alias(f"o{c}") for c in UNIT], F.col("__part").alias("o_part"), F.coalesce(F.sum("c").over(earlier), F.lit(0)).alias("__before"))
+    same = fixed["__part"] == of["o_part"]
+    for c in UNIT:
+        same = same & fixed[c].eqNullSafe(of[f"o{c}"])
+    numbered = fixed.join(F.broadcast(of) if of.count() <= BROADCAST_ROWS else of, same)
+    here = Window.partitionBy(*UNIT, "__part").orderBy("__pos")
+    return numbered.withColumn("__nth", F.col("__before") + F.row_number().over(here))
+
+
 def with_copies(measured: DataFrame, plan: DataFrame) -> DataFrame:
     """Join the plan to its rows and add ``__copies``: how often the mix takes each."""
     plan = checkpointed(plan)
     side = F.broadcast(plan) if plan.count() <= BROADCAST_ROWS else plan
     j = measured.join(side, measured["__source"].eqNullSafe(side["p_source"]) & (measured["__size"] == side["p_size"]))
-    once_more = (F.col("__key") < F.col("cut_key")) | ((F.col("__key") == F.col("cut_key")) & (F.col("__id") <= F.col("cut_id")))
-    copies = F.when(F.col("__size") == 0, F.lit(0)).otherwise(F.col("passes") + once_more.cast("long"))
-    return j.withColumn("__copies", copies.cast("long"))
+    row, cut = F.struct("__key", "__id", "__th"), F.struct("cut_key", "cut_id", "cut_th")
+    at_cut = (F.col("__key") == F.col("cut_key")) & (F.col("__id") == F.col("cut_id")) & (F.col("__th") == F.col("cut_th"))
+    split = F.coalesce(at_cut & (F.col("cut_n") < F.col("cut_m")), F.lit(False))
+
+    def counted(df: DataFrame, once_more: Column) -> DataFrame:
+        copies = F.when(F.col("__size") == 0, F.lit(0)).otherwise(F.col("passes") + once_more.cast("long"))
+        return df.select(*j.columns, copies.cast("long").alias("__copies"))
+
+    whole = (F.col("__key") < F.col("cut_key")) | ((F.col("__key") == F.col("cut_key")) & (row <= cut))
+    if plan.where(F.col("cut_n") < F.col("cut_m")).isEmpty():
+        return counted(j, whole)
+    return counted(j.where(~split), whole).unionByName(counted(_counted_off(j.where(split)), F.col("__nth") <= F.col("cut_n")))
 
 
 def mix(docs: DataFrame, spec: MixSpec = MixSpec(), doc_id: str = "doc_id", source: str = "source", text: str = "text") -> DataFrame:
@@ -200,9 +243,9 @@ def mix(docs: DataFrame, spec: MixSpec = MixSpec(), doc_id: str = "doc_id", sour
 
 def apply_mix(docs: DataFrame, spec: MixSpec = MixSpec(), doc_id: str = "doc_id", source: str = "source", text: str = "text") -> DataFrame:
     """The mixed rows themselves, with the columns of ``docs``: each as often as it is taken."""
-    cols = [F.col(f"`{c}`") for c in docs.columns]
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row")  # apart from the plan's own names
     measures = _measured(docs, spec, doc_id, source, text)
     plan = mix_plan(checkpointed(docs.select(*measures)), spec)
-    j = with_copies(docs.select(*cols, *measures), plan)
+    j = with_copies(docs.select(whole, *measures), plan)
     taken = j.where(F.col("__copies") > 0)
-    return taken.withColumn("__copy", F.explode(F.array_repeat(F.lit(1), F.col("__copies").cast("int")))).select(*cols)
+    return taken.select("__row", F.explode(F.array_repeat(F.lit(1), F.col("__copies").cast("int")))).select("__row.*")
