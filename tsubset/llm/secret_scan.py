@@ -61,15 +61,34 @@ def _located(text: Column, pattern: str, group: int = 0) -> tuple[Column, Column
     return all_(0), all_(group), F.when(has, F.split(text, pattern, -1)).otherwise(none)
 
 
+RUN = 256
+
+
+def _running(values: Column, op, kind: str = "bigint") -> Column:
+    """``op`` over each element and all before it; in runs of ``RUN``, so that no long array is built step by step."""
+    none = F.array().cast(f"array<{kind}>")
+    last = lambda a: F.element_at(a, -1)
+    runs = F.transform(F.sequence(F.lit(0), F.floor((F.size(values) - 1) / RUN).cast("int")), lambda i: F.slice(values, i * RUN + 1, F.lit(RUN)))
+    own = F.transform(runs, lambda r: F.aggregate(r, none, lambda acc, x: F.array_append(acc, F.when(F.size(acc) > 0, op(last(acc), x)).otherwise(x))))
+    carried = F.aggregate(
+        own,
+        F.struct(F.array().cast(f"array<struct<r:array<{kind}>,c:{kind}>>").alias("out"), F.lit(None).cast(kind).alias("c")),
+        lambda acc, r: F.struct(
+            F.array_append(acc["out"], F.struct(r.alias("r"), acc["c"].alias("c"))).alias("out"),
+            F.when(acc["c"].isNull(), last(r)).otherwise(op(acc["c"], last(r))).alias("c"),
+        ),
+        lambda acc: acc["out"],
+    )
+    joined = F.flatten(F.transform(carried, lambda x: F.transform(x["r"], lambda v: F.when(x["c"].isNull(), v).otherwise(op(x["c"], v)))))
+    return F.when(F.size(values) > 0, joined).otherwise(none)
+
+
 def _spans(matches: Column, gaps: Column, ok: Column) -> Column:
     """Structs (start, end, at, string) of the matches that ``ok`` keeps; ends are running sums of lengths."""
-    ends = F.aggregate(
-        F.arrays_zip(gaps.alias("g"), matches.alias("m")),
-        F.array().cast("array<bigint>"),
-        lambda acc, x: F.array_append(acc, F.coalesce(F.try_element_at(acc, F.lit(-1)), F.lit(0)) + F.length(x["g"]) + F.coalesce(F.length(x["m"]), F.lit(0))),
-    )
+    steps = F.transform(F.arrays_zip(F.slice(gaps, 1, F.size(matches)).alias("g"), matches.alias("m")), lambda x: (F.length(x["g"]) + F.length(x["m"])).cast("bigint"))
+    ends = _running(steps, lambda a, b: a + b)
     return F.filter(
-        F.transform(F.arrays_zip(matches.alias("m"), F.slice(ends, 1, F.greatest(F.size(matches), F.lit(0))).alias("e"), ok.alias("ok")), lambda x: F.struct((x["e"] - F.length(x["m"])).alias("s"), x["e"].alias("e"), x["m"].alias("m"), x["ok"].alias("ok"))),
+        F.transform(F.arrays_zip(matches.alias("m"), ends.alias("e"), ok.alias("ok")), lambda x: F.struct((x["e"] - F.length(x["m"])).alias("s"), x["e"].alias("e"), x["m"].alias("m"), x["ok"].alias("ok"))),
         lambda x: x["ok"],
     )
 
@@ -158,19 +177,20 @@ def digest(scanned: DataFrame, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame
 
 def redact(docs: DataFrame, text: str = "text", mark: str = "[SECRET]") -> DataFrame:
     """``docs`` with every span of every kind replaced by ``mark``; overlapping spans give one mark."""
-    cols = [c for c in docs.columns]
-    found = scan(docs.withColumn("__text", F.col(f"`{text}`")), text, tuple(cols))
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row")  # apart from the names of the kinds
+    found = scan(docs.select(whole, F.col(f"`{text}`").cast("string").alias("__text")), "__text", ("__row", "__text"))
     spans = F.array_sort(F.transform(F.concat(*KINDS), lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"))))
-    merged = F.aggregate(
-        spans,
-        F.struct(F.lit("").alias("out"), F.lit(0).cast("bigint").alias("at")),
-        lambda acc, x: F.struct(
-            F.when(x["s"] >= acc["at"], F.concat(acc["out"], F.substr(F.col(f"`{text}`"), (acc["at"] + 1).cast("int"), (x["s"] - acc["at"]).cast("int")), F.lit(mark))).otherwise(acc["out"]).alias("out"),
-            F.greatest(acc["at"], x["e"]).alias("at"),
-        ),
-        lambda acc: F.concat(acc["out"], F.substr(F.col(f"`{text}`"), (acc["at"] + 1).cast("int"))),
+    found = found.select("__row", "__text", spans.alias("__spans"))
+    reach = _running(F.transform("__spans", lambda x: x["e"]), lambda a, b: F.greatest(a, b))
+    found = found.select("__row", "__text", "__spans", F.concat(F.array(F.lit(0).cast("bigint")), reach).alias("__reach"))
+    piece = lambda a, n: F.substr(F.col("__text"), (a + 1).cast("int"), n.cast("int"))
+    parts = F.transform(
+        F.arrays_zip(F.col("__spans").alias("x"), F.slice("__reach", 1, F.size("__spans")).alias("at")),
+        lambda z: F.when(z["x"]["s"] >= z["at"], F.concat(piece(z["at"], z["x"]["s"] - z["at"]), F.lit(mark))).otherwise(F.lit("")),
     )
-    return found.withColumn(text, F.when(F.col(f"`{text}`").isNotNull(), merged)).select(*[F.col(f"`{c}`") for c in cols])
+    new = F.concat(F.array_join(parts, ""), piece(F.element_at("__reach", -1), F.length("__text")))
+    out = [F.when(F.col("__text").isNotNull(), new).alias(c) if c == text else F.col("__row")[c].alias(c) for c in docs.columns]
+    return found.select(*out)
 
 
 ORACLE_SQL = f"""
