@@ -3,8 +3,8 @@
 A document is a bag of passages (windows of its UTF-8 bytes).  Every passage is encoded (byte classes,
 their pairs, single signs, and how much of it the document said before) and embedded; gated attention,
 tanh(V h) * sigmoid(U h), weighs the embeddings, and the weighted passage representation is scored.
-Weights are learned from document labels alone, on a bounded, seeded sample of labelled documents with
-a bounded number of passages each; scoring reads whole texts.
+Weights are learned from document labels alone, on a seeded sample of labelled documents that is bounded in
+documents and in passages; every passage of a document of the sample is learned from, and scoring reads whole texts.
 
 A null text counts as empty; an empty text is one passage without bytes; repeated rows are scored each;
 labels that are null are not learned from; without both labels, every score is the share of label 1 (0.5
@@ -34,11 +34,11 @@ FEATURES = 64 + len(_SIGNS) + 6
 
 @dataclass(frozen=True)
 class MilSpec:
-    """``sample`` and ``bag`` bound what is learned from; ``passage`` is the window in bytes."""
+    """``sample`` documents and ``passages`` in all (400 bytes each) bound what is learned from; ``passage`` is the window in bytes."""
 
     passage: int = 512
     sample: int = 6000
-    bag: int = 24
+    passages: int = 100_000
     hidden: int = 24
     attention: int = 12
     epochs: int = 30
@@ -68,19 +68,17 @@ def passages(data: bytes, size: int) -> np.ndarray:
     out /= length[:, None]
     np.sqrt(out, out=out)
     at = 64 + len(_SIGNS)
-    if len(b) >= GRAM:  # which grams did the document have before? a rolling hash, an eighth of its values
+    if len(b) >= GRAM:  # which grams did the document have before? a rolling hash
         h = np.zeros(len(b) - GRAM + 1, np.uint64)
         for k in range(GRAM):
             h = h * np.uint64(0x100000001B3) + b[k : len(b) - GRAM + 1 + k].astype(np.uint64)
         h ^= h >> np.uint64(29)
-        picked = np.flatnonzero((h & np.uint64(7)) == 0)
-        if len(picked):
-            first = np.zeros(len(picked), bool)
-            first[np.unique(h[picked], return_index=True)[1]] = True
-            where = bag[picked]
-            total = np.bincount(where, minlength=n)
-            out[:, at] = np.bincount(where, weights=~first, minlength=n) / np.maximum(total, 1)
-            out[:, at + 1] = 1 - first.mean()
+        first = np.zeros(len(h), bool)
+        first[np.unique(h, return_index=True)[1]] = True
+        where = bag[: len(h)]
+        total = np.bincount(where, minlength=n)
+        out[:, at] = np.bincount(where, weights=~first, minlength=n) / np.maximum(total, 1)
+        out[:, at + 1] = 1 - first.mean()
     counts = np.bincount(bag * 8 + kind, minlength=n * 8).reshape(n, 8) / length[:, None]
     blanks = counts[:, 3] + counts[:, 4]
     out[:, at + 2] = 1 / (1 + 40 * blanks)
@@ -155,28 +153,38 @@ def train(bags: list[np.ndarray], labels: np.ndarray, spec: MilSpec) -> GatedAtt
 
 
 def learning_sample(docs: DataFrame, labels: DataFrame, spec: MilSpec, label: str = "quality", doc_id: str = "doc_id", text: str = "text") -> list:
-    """(label, passages) of the labelled documents of the smallest seeded hashes, ``spec.sample`` at most.
+    """(label, passages) of the labelled documents of the smallest seeded hashes: ``spec.sample`` of them at most, and
+    as many as have ``spec.passages`` in all; a document is in with all its passages or not at all.
 
-    Ids whose crc32 modulo 3 is 1 are held out.  Texts stay on the executors: what comes back is at most
-    ``spec.bag`` evenly spread passages a document.
+    Ids whose crc32 modulo 3 is 1 are held out.  Of rows that share an id, the text of the smallest hash counts.
     """
     bound_batches(docs.sparkSession)
     chosen = labels.where(F.col(label).isin(0, 1) & (F.crc32(F.col(doc_id).cast("string")) % 3 != 1)).groupBy(F.col(doc_id).alias("__id")).agg(F.max(label).cast("int").alias("__label"))
     chosen = checkpointed(chosen.orderBy(F.xxhash64("__id", F.lit(spec.seed)), "__id").limit(spec.sample))
-    rows = docs.select(F.col(f"`{doc_id}`").alias("__d"), F.col(f"`{text}`").cast("string").alias("__t"))
-    rows = rows.join(F.broadcast(chosen), F.col("__d") == F.col("__id")).select("__id", "__label", "__t")
-    size, most = spec.passage, spec.bag
+    rows = docs.select(F.col(f"`{doc_id}`").alias("__d"), F.coalesce(F.col(f"`{text}`").cast("string"), F.lit("")).alias("__t"))
+    rows = rows.join(F.broadcast(chosen), F.col("__d") == F.col("__id"))
+    hashed = F.struct(F.xxhash64("__t").alias("h"), F.octet_length("__t").alias("n"))
+    sizes = rows.groupBy("__id").agg(F.min(hashed).alias("m")).select("__id", "m.h", "m.n").orderBy(F.xxhash64("__id", F.lit(spec.seed)), "__id").collect()
+    size, left, fits = spec.passage, spec.passages, []
+    for r in sizes:  # spec.sample rows at most
+        n = max(1, -(-r["n"] // size))
+        if n <= left:
+            left -= n
+            fits.append((r["__id"], r["h"]))
+    if not fits:
+        return []
+    kept = docs.sparkSession.createDataFrame(fits, f"__k {chosen.schema['__id'].dataType.simpleString()}, __h long")
+    one = rows.join(F.broadcast(kept), (F.col("__id") == F.col("__k")) & (F.xxhash64("__t") == F.col("__h")))
+    one = one.groupBy("__id", "__label").agg(F.first("__t").alias("__t"))
 
     def encode(batches):
         for batch in batches:
-            out = []
-            for t in batch.column(2).to_pylist():
-                x = passages((t or "").encode(), size)
-                out.append((x if len(x) <= most else x[np.linspace(0, len(x) - 1, most).round().astype(int)]).astype(np.float32).tobytes())
+            out = [passages(t.encode(), size).astype(np.float32).tobytes() for t in batch.column(2).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.binary())], names=["id", "label", "x"])
 
-    found = rows.mapInArrow(encode, "id long, label int, x binary").collect()
-    return [(r["label"], np.frombuffer(r["x"], np.float32).reshape(-1, FEATURES).astype(np.float64)) for r in sorted(found, key=lambda r: (r["id"], bytes(r["x"])))]
+    kind = chosen.schema["__id"].dataType.simpleString()
+    found = one.mapInArrow(encode, f"id {kind}, label int, x binary").collect()
+    return [(r["label"], np.frombuffer(r["x"], np.float32).reshape(-1, FEATURES).astype(np.float64)) for r in sorted(found, key=lambda r: r["id"])]
 
 
 def fit(docs: DataFrame, labels: DataFrame, spec: MilSpec = MilSpec(), **columns: str) -> GatedAttention | float:
@@ -188,6 +196,32 @@ def fit(docs: DataFrame, labels: DataFrame, spec: MilSpec = MilSpec(), **columns
     return train([s[1] for s in sample], y, spec)
 
 
+#: Passages that go through the model together; a document of more goes alone.
+TOGETHER = 2048
+
+
+def _scores(texts: list[str | None], model: GatedAttention | float, size: int) -> np.ndarray:
+    """Scores of whole texts, many documents at a time."""
+    if isinstance(model, float):
+        return np.full(len(texts), model)
+    out, held, n = [], [], 0
+
+    def flush():
+        bag = np.repeat(np.arange(len(held)), [len(x) for x in held])
+        out.append(model.forward(np.concatenate(held), bag, len(held))["y"])
+
+    for t in texts:
+        x = passages((t or "").encode(), size)
+        if held and n + len(x) > TOGETHER:
+            flush()
+            held, n = [], 0
+        held.append(x)
+        n += len(x)
+    if held:
+        flush()
+    return np.concatenate(out) if out else np.zeros(0)
+
+
 def score(docs: DataFrame, model: GatedAttention | float, spec: MilSpec = MilSpec(), text: str = "text", out: str = "score") -> DataFrame:
     """``docs`` without its text, plus the score of the whole text."""
     bound_batches(docs.sparkSession)
@@ -196,16 +230,10 @@ def score(docs: DataFrame, model: GatedAttention | float, spec: MilSpec = MilSpe
     schema = source.select(*[F.col(f"`{c}`") for c in keep], F.lit(0.0).alias(out)).schema
     size = spec.passage
 
-    def one(t: str | None) -> float:
-        if isinstance(model, float):
-            return model
-        x = passages((t or "").encode(), size)
-        return float(model.forward(x, np.zeros(len(x), np.int64), 1)["y"][0])
-
     def work(batches):
         for batch in batches:
-            y = [one(t) for t in batch.column(batch.num_columns - 1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(y, pa.float64())], names=[*keep, out])
+            y = _scores(batch.column(batch.num_columns - 1).to_pylist(), model, size)
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(y)], names=[*keep, out])
 
     return source.mapInArrow(work, schema)
 
@@ -225,13 +253,7 @@ def keep_good(docs: DataFrame, labels: DataFrame, spec: MilSpec = MilSpec(), tex
 
     def work(batches):
         for batch in batches:
-            if isinstance(model, float):
-                good = [model >= 0.5] * batch.num_rows
-            else:
-                good = []
-                for t in batch.column(at).to_pylist():
-                    x = passages((t or "").encode(), size)
-                    good.append(bool(model.forward(x, np.zeros(len(x), np.int64), 1)["y"][0] >= 0.5))
-            yield batch.filter(pa.array(good, pa.bool_()))
+            good = _scores(batch.column(at).to_pylist(), model, size) >= 0.5
+            yield batch.filter(pa.array(good))
 
     return docs.select(*[F.col(f"`{c}`") for c in cols]).mapInArrow(work, docs.schema)
