@@ -349,3 +349,96 @@ def test_license_notices_over_lines(docs):
     rows = [(1, "intro words\n" + mit + "\nmore"), (2, bsd), (3, far), (4, "nothing here")]
     got = {r["doc_id"]: (r["labels"], r["score"]) for r in license_scan.scan(docs(rows)).collect()}
     assert got == {1: ("mit", 1.0), 2: ("bsd", 1.0), 3: ("", 0.0), 4: ("", 0.0)}
+
+
+CLASHES = ("target", "passes", "source_size", "cut_key", "n", "extra", "hex", "access", "assign", "entropy", "m", "__row", "__text", "__nth")
+
+
+def test_mixing_of_null_and_repeated_ids(spark, docs):
+    rows = [(None, " ".join([f"n{i}"] * 5)) for i in range(100)] + [(7, "one two three")] * 90 + [(11, f"t{i} x y z") for i in range(60)]
+    df = docs(rows)
+    out = mixing.mix(df).collect()
+    taken, sizes, target = Counter(), Counter(), {}
+    source = {None: "a", 7: None, 11: None}  # as the fixture names them
+    for r in out:
+        taken[source[r["doc_id"]]] += r["taken"]
+        sizes[source[r["doc_id"]]] += r["size"]
+        target[source[r["doc_id"]]] = r["target"]
+        assert r["taken"] in (0, r["size"], 2 * r["size"])
+    want = brute_targets(sizes)
+    for s, t in want.items():
+        assert target[s] == pytest.approx(t) and abs(taken[s] - t) <= 5
+    same = lambda a, b: sorted(map(str, a)) == sorted(map(str, b))
+    assert same(out, mixing.mix(df.repartition(3)).collect())
+    wide = df.select("*", *[F.lit("x").alias(c) for c in CLASHES])
+    mixed = mixing.apply_mix(wide)
+    assert mixed.columns == wide.columns
+    assert Counter(str(r["doc_id"]) for r in mixed.collect()) == +Counter({str(i): sum(r["taken"] // max(1, r["size"]) for r in out if r["doc_id"] == i) for i in (None, 7, 11)})
+
+
+def test_fit_counts_is_best_at_any_table_size():
+    g = np.random.default_rng(5)
+    for case in range(300):
+        n = g.integers(1, 8)
+        lengths, counts = np.sort(g.choice(np.arange(1, 30), n, replace=False)) * int(g.choice([1, 7])), g.integers(1, 5, n)
+        total = int((lengths * counts).sum())
+        budget = int(g.integers(1, total))
+        take = mixing.fit_counts(lengths, counts, budget, 4, case)
+        floor = np.array([int(c) * budget // total for c in counts])
+        reach = {int((lengths * floor).sum())}
+        for length, spare in zip(lengths, counts - floor):
+            reach = {r + int(length) * k for r in reach for k in range(int(spare) + 1)}
+        assert (take <= counts).all() and (lengths * take).sum() == max(r for r in reach if r <= budget)
+
+
+def test_redaction_keeps_columns_of_any_name(docs):
+    df = docs([(i, t) for i, t in TEXTS]).select("*", *[F.lit("x").alias(c) for c in CLASHES])
+    out = secret_scan.redact(df)
+    assert out.columns == df.columns
+    for r in out.collect():
+        t = dict(TEXTS)[r["doc_id"]]
+        spans, want, at = [x.split(":")[1:] for x in brute_secrets(t)[4].split(",") if x], "", 0
+        for s, e in sorted((int(s), int(e)) for s, e in spans):
+            if s >= at:
+                want += t[at:s] + "[SECRET]"
+            at = max(at, e)
+        assert r["text"] == want + t[at:]
+
+
+def test_many_secrets_in_one_text(docs):
+    t = "é token=abcdefgh1 " * 20_000
+    got = secret_scan.digest(secret_scan.scan(docs([(1, t)]))).first()
+    assert (got["n_assign"], got["base_sha256"]) == (20_000, brute_secrets(t)[3])
+
+
+def plain_forward(model, x):
+    """The model's score of one bag, passage by passage."""
+    p, es, hs = model.p, [], []
+    for row in (x - model.mean) / model.std:
+        h = [math.tanh(sum(row[i] * p["W"][i, j] for i in range(len(row))) + p["b"][j]) for j in range(p["W"].shape[1])]
+        gate = [math.tanh(sum(h[i] * p["V"][i, j] for i in range(len(h)))) / (1 + math.exp(-sum(h[i] * p["U"][i, j] for i in range(len(h))))) for j in range(p["V"].shape[1])]
+        es.append(sum(g * w for g, w in zip(gate, p["w"])))
+        hs.append(h)
+    top = max(es)
+    a = [math.exp(e - top) for e in es]
+    z = [sum(w * h[j] for w, h in zip(a, hs)) / sum(a) for j in range(len(hs[0]))]
+    return 1 / (1 + math.exp(-(sum(u * v for u, v in zip(z, p["c"])) + p["d"][0])))
+
+
+def test_scores_of_whole_texts(spark, docs, odd, monkeypatch):
+    monkeypatch.setattr(mil_quality, "TOGETHER", 3)
+    model = mil_quality.GatedAttention(mil_quality.MilSpec())
+    rows = [(i, f"Some text {i} " * (i * 40)) for i in range(8)] + odd[:5]
+    got = {(r["doc_id"], r["score"]) for r in mil_quality.score(docs(rows).select("doc_id", "text"), model).collect()}
+    want = [(i, plain_forward(model, mil_quality.passages((t or "").encode(), 512).astype(float))) for i, t in rows]
+    for i, y in want:
+        assert any(i == j and abs(y - s) < 1e-9 for j, s in got)
+
+
+def test_sample_is_bounded_in_passages(spark, docs):
+    rows = [(i, "word " * (103 * (i % 5 + 1))) for i in range(60)]
+    labels = spark.createDataFrame([(i, i % 2) for i in range(60)], "doc_id long, quality int")
+    spec = mil_quality.MilSpec(passages=20)
+    sample = mil_quality.learning_sample(docs(rows + rows), labels, spec)
+    whole = mil_quality.learning_sample(docs(rows + rows), labels, mil_quality.MilSpec())
+    assert 10 < sum(len(x) for _, x in sample) <= 20 < sum(len(x) for _, x in whole) and len(whole) == sum(zlib.crc32(str(i).encode()) % 3 != 1 for i in range(60))
