@@ -6,7 +6,8 @@ from collections import Counter
 import pytest
 
 import corpus_pipeline
-from tsubset.llm import decontamination, mil_quality, simhash_dedup
+from test_search_and_dedup import components, shingle_set
+from tsubset.llm import decontamination, mil_quality
 from tsubset.llm.queries import ORACLE_SQL, QUERIES
 
 D = "/root/testdata/sf0.001"
@@ -27,8 +28,9 @@ def test_stages(spark, tmp_path):
     good = mil_quality.classify(before.select("doc_id", "text"), labels).where("predicted = 1")
     assert rows(after) == rows(good)
     before, after = seen["SimHash near-dedup"]
-    groups = simhash_dedup.near_duplicates(before).collect()
-    assert rows(after) == Counter({r["component_id"] for r in groups})
+    sets = {r["doc_id"]: shingle_set(r["text"]) for r in before.collect()}
+    alike = [(a, b) for a in sets for b in sets if a < b and (sets[a] == sets[b] or 9 * len(sets[a] & sets[b]) >= 4 * (len(sets[a]) + len(sets[b])))]
+    assert rows(after) == Counter(set(components(alike, sorted(sets)).values()))
     before, after = seen["benchmark decontamination"]
     items = [(r["item_id"], r["text"]) for r in spark.read.parquet(f"{D}/benchmark.parquet").collect()]
     matcher = decontamination.Matcher(items, decontamination.MatchSpec())

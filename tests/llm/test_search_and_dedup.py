@@ -132,10 +132,11 @@ def test_simhash(docs, odd):
     assert simhash_dedup.near_duplicates(docs([]).limit(0)).count() == 0
 
 
-def test_links_and_chains(spark):
+@pytest.mark.parametrize("distance,segments,hot", [(2, 2, None), (2, 2, 3), (0, 1, 2), (1, 2, None), (3, 2, 5), (3, 4, None), (4, 4, 2), (5, 3, None)])
+def test_links_and_chains(spark, distance, segments, hot):
     g = random.Random(4)
-    fps = set()
-    for _ in range(30):
+    fps = {0, 2**64 - 1, 2**63}
+    for _ in range(12):
         x = g.getrandbits(64)
         for _ in range(20):  # chains of one to four flips
             fps.add(x)
@@ -143,13 +144,16 @@ def test_links_and_chains(spark):
                 x ^= 1 << g.randrange(64)
     fps = sorted(fps)
     signed = [f - 2**64 if f >= 2**63 else f for f in fps]
-    links = simhash_dedup.links(spark.createDataFrame([(f,) for f in signed], "fp long"))
-    pairs = [(r["a"] % 2**64, r["b"] % 2**64) for r in links.collect()]
-    assert all((a ^ b).bit_count() <= 2 for a, b in pairs)
-    full = components([(a, b) for i, a in enumerate(fps) for b in fps[:i] if (a ^ b).bit_count() <= 2], fps)
-    part = components(pairs, fps)
-    group = lambda c: {frozenset(x for x in fps if c[x] == r) for r in set(c.values())}
-    assert group(full) == group(part)
+    links = simhash_dedup.links(spark.createDataFrame([(f,) for f in signed], "fp long"), distance, segments, hot=hot)
+    pairs = {frozenset((r["a"] % 2**64, r["b"] % 2**64)) for r in links.collect()}
+    assert pairs == {frozenset((a, b)) for i, a in enumerate(fps) for b in fps[:i] if (a ^ b).bit_count() <= distance}
+
+
+def test_rows_of_one_id_are_told_apart_by_their_texts(docs):
+    a, b = " ".join(f"a{i}" for i in range(50)), " ".join(f"b{i}" for i in range(50))
+    for op in (simhash_dedup.deduplicate, shingle_dedup.deduplicate):
+        kept = op(docs([(1, a), (2, b), (2, a), (2, b), (None, a)])).collect()
+        assert sorted((str(r["doc_id"]), r["text"]) for r in kept) == sorted([("1", a), ("2", b), ("None", a)])
 
 
 def test_components_of_a_long_path(spark):
