@@ -6,14 +6,13 @@ the shared checkpoint folder and reads them again, so that a lost executor costs
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
 from tsubset.llm import decontamination, kd_sharding, mil_quality, mixing, shingle_dedup
-from tsubset.llm.common import table
+from tsubset.llm.common import removed, shared_dir, table
 
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
 
@@ -24,7 +23,11 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each component of near copies stays: five-word shingles, Jaccard 0.8 or more."""
+    """One document of each component of near copies stays: five-word shingles, Jaccard 0.8 or more.
+
+    SimHash links by multi-index hashing come first, verified on the shingle sets; the links that lie too many bits
+    apart for fingerprints are completed by an exact join.
+    """
     return shingle_dedup.deduplicate(docs)
 
 
@@ -57,16 +60,13 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over ``documents``; the rows of the last one."""
-    sc = spark.sparkContext
-    base = sc.getCheckpointDir() or sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="pipeline-")
-    top = f"{base}/pipeline-{uuid.uuid4().hex}"
+    top = f"{shared_dir(spark)}/pipeline-{uuid.uuid4().hex}"
     docs, before = table(spark, sf_dir, "documents"), None
     for k, (_, stage) in enumerate(STAGES):
         out = f"{top}/{k}"
         stage(spark, docs, sf_dir).write.parquet(out)
         docs = spark.read.parquet(out)
         if before:
-            path = sc._jvm.org.apache.hadoop.fs.Path(before)
-            path.getFileSystem(sc._jsc.hadoopConfiguration()).delete(path, True)
+            removed(spark, before)
         before = out
     return docs

@@ -8,9 +8,11 @@ Shingles are ordered by rarity, from counts in a table of fixed size; any order
 use the same one, so collisions in the table cost time and never results.  Two sets of that similarity share
 one of the first ``n - ceil(0.8 n) + 1`` shingles of each (prefix filter), and are compared on their whole sets.
 
-A first round compares every class with the smallest one under each key, which is linear in the keys however
-many copies a text has.  What it links is one component; the second round compares all pairs that meet under
-a key, are still in different components and have parity sketches no further apart than such sets may be.
+A first round compares the classes whose SimHash fingerprints multi-index hashing links (``simhash_dedup.links``,
+from the same shingles), and every class with the smallest one under each key, which is linear in the keys however
+many copies a text has.  Fingerprints of texts this similar may be a dozen bits apart, so what the first round links
+is one component each, and the second round compares all pairs that meet under a key, are still in different
+components and have parity sketches no further apart than such sets may be: no link is lost.
 
 A null text counts as empty; texts without words are one class; null ids and repeated rows are as in
 ``simhash_dedup``; an empty table gives no rows.
@@ -25,13 +27,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import bound_batches, checkpointed, written
+from .common import Scratch, bound_batches, checkpointed
 from .graph import components
 from .line_dedup import CHUNKS, DEN, NUM, SEEN_BITS, TABLE_BITS, _classes, _distinct, _mix, _pieces, token_counts, tokenise
-from .simhash_dedup import BROADCAST_IDS, keep_least
+from .simhash_dedup import BROADCAST_IDS, keep_least, links, text_hash
 
 WORDS = 5
 SKETCH = 4
+DISTANCE = 3
 _LOW = (1 << 32) - 1
 _SKETCH = [f"s{i}" for i in range(SKETCH)]
 
@@ -59,30 +62,41 @@ def _sketches(h: np.ndarray, text: np.ndarray, n_texts: int) -> np.ndarray:
     return np.packbits(odd.astype(np.uint8), axis=1).view(np.int64)
 
 
+def _fingerprints(h: np.ndarray, text: np.ndarray, n_texts: int) -> np.ndarray:
+    """SimHash of each text's distinct shingles: bits that more than half of them set."""
+    ones, n = np.zeros((n_texts, 64), np.int64), np.bincount(text, minlength=n_texts)
+    some = np.flatnonzero(n)
+    if len(some):
+        bits = np.unpackbits(h.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+        ones[some] = np.add.reduceat(bits, np.concatenate([[0], np.cumsum(n[some])[:-1]]), axis=0, dtype=np.int64)
+    return np.packbits(2 * ones > n[:, None], axis=1, bitorder="little").view("<i8").ravel()
+
+
 def _rows(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
     bound_batches(docs.sparkSession)
-    return docs.select(F.col(f"`{doc_id}`").cast("long").alias("doc_id"), F.col(f"`{text}`").cast("string").alias("text"))
+    return docs.select(F.col(f"`{doc_id}`").cast("long").alias("doc_id"), F.col(f"`{text}`").cast("string").alias("text"), text_hash(text).alias("th"))
 
 
 def _classes_and_counts(rows: DataFrame) -> DataFrame:
-    """``doc_id, a`` and the sketch of every row, and per task the compressed shingle counts by chunk."""
+    """``doc_id, th, a, fp`` and the sketch of every row, and per task the compressed shingle counts by chunk."""
     step = (1 << TABLE_BITS) // CHUNKS
 
     def work(batches):
-        names, table = ["doc_id", "a", "chunk", "counts", *_SKETCH], np.zeros(1 << TABLE_BITS, np.int64)
+        names, table = ["doc_id", "th", "a", "fp", "chunk", "counts", *_SKETCH], np.zeros(1 << TABLE_BITS, np.int64)
         for batch in batches:
-            ids = batch.column(0)
+            ids, hashes = batch.column(0), batch.column(2)
             for at, piece in _pieces(batch.column(1).to_pylist()):
                 h, text = _distinct(*shingles(piece))
                 np.add.at(table, (h >> np.uint64(64 - TABLE_BITS)).astype(np.int64), 1)
+                fp = _fingerprints(h, text, len(piece))
                 a, _, _ = _classes(h, text, len(piece))
                 k = len(piece)
-                yield pa.RecordBatch.from_arrays([ids.slice(at, k), pa.array(a), pa.nulls(k, pa.int32()), pa.nulls(k, pa.binary()), *map(pa.array, np.ascontiguousarray(_sketches(h, text, k).T))], names=names)
+                yield pa.RecordBatch.from_arrays([ids.slice(at, k), hashes.slice(at, k), pa.array(a), pa.array(fp), pa.nulls(k, pa.int32()), pa.nulls(k, pa.binary()), *map(pa.array, np.ascontiguousarray(_sketches(h, text, k).T))], names=names)
         if table.any():
             packed = [zlib.compress(np.minimum(table[c * step : (c + 1) * step], 2**31 - 1).astype(np.int32).tobytes(), 1) for c in range(CHUNKS)]
-            yield pa.RecordBatch.from_arrays([pa.nulls(CHUNKS, pa.int64()), pa.nulls(CHUNKS, pa.int64()), pa.array(range(CHUNKS), pa.int32()), pa.array(packed, pa.binary()), *[pa.nulls(CHUNKS, pa.int64())] * SKETCH], names=names)
+            yield pa.RecordBatch.from_arrays([*[pa.nulls(CHUNKS, pa.int64())] * 4, pa.array(range(CHUNKS), pa.int32()), pa.array(packed, pa.binary()), *[pa.nulls(CHUNKS, pa.int64())] * SKETCH], names=names)
 
-    return rows.mapInArrow(work, "doc_id long, a long, chunk int, counts binary" + "".join(f", {c} long" for c in _SKETCH))
+    return rows.mapInArrow(work, "doc_id long, th long, a long, fp long, chunk int, counts binary" + "".join(f", {c} long" for c in _SKETCH))
 
 
 def _keys(rows: DataFrame, table) -> DataFrame:
@@ -139,11 +153,11 @@ def _met(keys: DataFrame) -> DataFrame:
 
 
 def _may_match(m1: Column, m2: Column) -> Column:
-    """Length and positional filters."""
+    """Length and positional filters: under the first shingle that two sets share, each has enough left."""
     n1, n2 = F.shiftright(m1, 32), F.shiftright(m2, 32)
     p1, p2 = m1.bitwiseAND(F.lit(_LOW)), m2.bitwiseAND(F.lit(_LOW))
     length = (n1 * DEN >= n2 * NUM) & (n2 * DEN >= n1 * NUM)
-    return length & ((F.least(n1 - p1, n2 - p2) + F.least(p1, p2)) * (NUM + DEN) >= (n1 + n2) * NUM)
+    return length & (F.least(n1 - p1, n2 - p2) * (NUM + DEN) >= (n1 + n2) * NUM)
 
 
 def _near(x: str, y: str) -> Column:
@@ -153,7 +167,7 @@ def _near(x: str, y: str) -> Column:
     return apart * (NUM + DEN) <= total * (DEN - NUM)
 
 
-def _sets(rows: DataFrame, wanted: DataFrame) -> DataFrame:
+def _sets(rows: DataFrame, wanted: DataFrame, scratch: Scratch) -> DataFrame:
     """``a, s``: the shingles of the wanted classes (``a, least``), read from a document of each."""
     wanted = checkpointed(wanted)
     ids = wanted.select(F.col("least").alias("__id")).where("__id IS NOT NULL").distinct()
@@ -172,53 +186,81 @@ def _sets(rows: DataFrame, wanted: DataFrame) -> DataFrame:
 
     needed = wanted.select("a")
     found = of.mapInArrow(work, "a long, s array<long>").join(F.broadcast(needed) if wanted.count() <= BROADCAST_IDS else needed, "a", "left_semi")
-    found = written(found)
+    found = scratch.write(found)
     if found.groupBy("a").count().where("count > 1").isEmpty():  # else ids or rows are repeated
         return found
-    return written(found.groupBy("a").agg(F.first("s").alias("s")))
+    once = scratch.write(found.groupBy("a").agg(F.first("s").alias("s")))
+    scratch.drop(found)
+    return once
 
 
-def _verified(pairs: DataFrame, rows: DataFrame, classes: DataFrame) -> DataFrame:
+def _verified(pairs: DataFrame, rows: DataFrame, classes: DataFrame, scratch: Scratch) -> DataFrame:
     """Those of ``a, b`` whose whole sets are similar enough."""
     wanted = pairs.select("a").union(pairs.select("b")).distinct()
-    sets = _sets(rows, wanted.join(classes.select("a", "least"), "a"))
+    sets = _sets(rows, wanted.join(classes.select("a", "least"), "a"), scratch)
     with_b = pairs.join(sets.select(F.col("a").alias("b"), F.col("s").alias("sb")), "b")
     both = with_b.join(sets.select("a", F.col("s").alias("sa")), "a")
     shared, total = F.size(F.array_intersect("sa", "sb")), F.size("sa") + F.size("sb")
-    return checkpointed(both.where(shared * (NUM + DEN) >= total * NUM).select("a", "b"))
+    out = checkpointed(both.where(shared * (NUM + DEN) >= total * NUM).select("a", "b"))
+    scratch.drop(sets)
+    return out
 
 
-def similar(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """``doc_id, component_id`` of every row of ``docs``."""
-    spark, rows = docs.sparkSession, _rows(docs, doc_id, text)
+def _by_fingerprint(classes: DataFrame) -> DataFrame:
+    """``a, b``: classes of one fingerprint with the smallest of them, and the smallest ones of linked fingerprints."""
+    hubs = checkpointed(classes.groupBy("fp").agg(F.min("a").alias("hub")))
+    alike = classes.join(hubs, "fp").where(F.col("a") != F.col("hub")).select("a", F.col("hub").alias("b"))
+    near = links(hubs, DISTANCE).distinct()
+    x, y = (hubs.select(F.col("fp").alias(k), F.col("hub").alias(c)) for k, c in (("a", "x"), ("b", "y")))
+    return alike.unionAll(near.join(x, "a").join(y, "b").select(F.col("x").alias("a"), F.col("y").alias("b")))
+
+
+def _groups(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
+    """``doc_id, th, root, component_id`` of every row of ``docs``; ``th`` is a hash of its text."""
+    spark, rows, scratch = docs.sparkSession, _rows(docs, doc_id, text), Scratch(docs.sparkSession)
     parts = checkpointed(_classes_and_counts(rows))
-    of_doc = parts.where("chunk IS NULL").select("doc_id", "a", *_SKETCH)
+    of_doc = parts.where("chunk IS NULL").select("doc_id", "th", "a", "fp", *_SKETCH)
     weights, _ = token_counts(parts.where("chunk IS NOT NULL").select("chunk", "counts"))
     table = spark.sparkContext.broadcast(weights)
-    classes = checkpointed(of_doc.groupBy("a").agg(F.min("doc_id").alias("least"), *[F.first(c).alias(c) for c in _SKETCH]))
+    classes = checkpointed(of_doc.groupBy("a").agg(F.min("doc_id").alias("least"), *[F.first(c).alias(c) for c in ("fp", *_SKETCH)]))
 
-    met = written(_met(_keys(rows, table)))
-    tried = checkpointed(met.where(_may_match(F.col("meta"), F.col("hub_meta"))).select("a", F.col("hub").alias("b")).distinct())
-    members = met.select("key", "a", "meta").unionAll(met.select("key", F.col("hub").alias("a"), F.col("hub_meta").alias("meta")).distinct())
-    edges = _verified(tried, rows, classes)
+    met = scratch.write(_met(_keys(rows, table)))
+    scratch.free()
+    by_key = met.where(_may_match(F.col("meta"), F.col("hub_meta"))).select("a", F.col("hub").alias("b"))
+    ordered = by_key.unionAll(_by_fingerprint(classes)).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
+    tried = checkpointed(ordered.distinct())
+    edges = _verified(tried, rows, classes, scratch)
+    scratch.free()
 
     roots = checkpointed(components(edges))
+    members = met.select("key", "a", "meta").unionAll(met.select("key", F.col("hub").alias("a"), F.col("hub_meta").alias("meta")).distinct())
     placed = members.join(roots, F.col("a") == F.col("node"), "left").select("key", "a", "meta", F.coalesce("root", "a").alias("root"))
-    placed = written(placed)
+    placed = scratch.write(placed)
+    scratch.drop(met)
+    scratch.free()
     open_ = placed.groupBy("key").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("key")
-    rest = written(placed.join(open_, "key", "left_semi").join(classes.select("a", *_SKETCH), "a"))
+    rest = scratch.write(placed.join(open_, "key", "left_semi").join(classes.select("a", *_SKETCH), "a"))
+    scratch.drop(placed)
+    scratch.free()
     x, y = rest.alias("x"), rest.alias("y")
     apart = (F.col("x.key") == F.col("y.key")) & (F.col("x.a") > F.col("y.a")) & (F.col("x.root") != F.col("y.root"))
     more = x.join(y, apart & _may_match(F.col("x.meta"), F.col("y.meta")) & _near("x", "y")).select(F.col("x.a").alias("a"), F.col("y.a").alias("b")).distinct()
     more = checkpointed(more.join(tried, ["a", "b"], "left_anti"))
-    final = checkpointed(components(edges.unionAll(_verified(more, rows, classes))))
+    scratch.drop(rest)
+    final = checkpointed(components(edges.unionAll(_verified(more, rows, classes, scratch))))
 
     member = checkpointed(classes.join(final, F.col("a") == F.col("node"), "left").select("a", "least", F.coalesce("root", "a").alias("root")))
     lowest = member.groupBy("root").agg(F.min("least").alias("component_id"))
-    named = checkpointed(member.join(lowest, "root").select("a", "component_id"))
-    return of_doc.join(named, "a").select("doc_id", "component_id")
+    named = checkpointed(member.join(lowest, "root").select("a", "root", "component_id"))
+    scratch.free()
+    return of_doc.join(named, "a").select("doc_id", "th", "root", "component_id")
+
+
+def similar(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """``doc_id, component_id`` of every row of ``docs``."""
+    return _groups(docs, doc_id, text).select("doc_id", "component_id")
 
 
 def deduplicate(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """``docs`` with one document of each component: the one of the smallest id."""
-    return keep_least(docs, similar(docs, doc_id, text), doc_id)
+    return keep_least(docs, _groups(docs, doc_id, text).select("doc_id", "th", "root"), doc_id, text)
