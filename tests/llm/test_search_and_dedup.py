@@ -36,6 +36,7 @@ def search(df):
 def test_search(spark, monkeypatch):
     monkeypatch.setattr(topk_search, "STRIP", 64)
     monkeypatch.setattr(topk_search, "BLOCK", 2)
+    monkeypatch.setattr(topk_search, "READ", 4)
     g = random.Random(1)
     rows = [(i, [g.gauss(0, 0.3) for _ in range(8)], 0) for i in range(420)]
     rows += [(500 + i, [0.25] * 8, 0) for i in range(40)]  # ties
@@ -54,26 +55,37 @@ def test_search_of_large_numbers(spark):
     assert got == {(q, n, i, clip(s)) for q, n, i, s in want}
 
 
-def test_approximation_file_reads_few_vectors():
+def test_cells_bound_scores_and_leave_few_vectors():
     g = np.random.default_rng(2)
     v = g.normal(0, 300, (4000, 64)).astype(np.int64)
-    va = topk_search.ApproximationFile(np.arange(4000), v)
-    reads = []
+    q = v[:20]
+    lower, upper = topk_search.Page.of(v).bounds(q)
+    exact = q @ v.T
+    assert (lower <= exact).all() and (exact <= upper).all()
+    floor = np.sort(lower, axis=1)[:, -10]
+    assert (upper >= floor[:, None]).sum(1).max() < 400
+    far = topk_search.Page.of(np.array([[2**55, 1], [-(2**60), 5]]))
+    lower, upper = far.bounds(q[:, :2])
+    assert np.isneginf(lower).all() and np.isposinf(upper).all()
 
-    class Counted(np.ndarray):
-        pass
 
-    plain, va.vectors = va.vectors, None
+def test_ranks_beyond_sixty_four_bits(spark, monkeypatch):
+    monkeypatch.setattr(topk_search, "READ", 2)
+    rows = [(i, [(-1.0) ** i * 2e14 * (i + 1), -1e12 * i, 0.5], 0) for i in range(1, 40)] + [(100, [8e15, 1e15, -3.0], 0), (200, [-8e15, 0.0, 1.0], 0)]
+    got, want = search(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")), brute_wide(rows)
+    assert got == want
 
-    class Vectors:
-        def __getitem__(self, rows):
-            reads.append(len(rows))
-            return plain[rows]
 
-    va.vectors = Vectors()
-    best = va.top(0, plain[0], 10)
-    exact = sorted(((-int(plain[i] @ plain[0]), i) for i in range(1, 4000)))[:10]
-    assert best == [(i, -s) for s, i in exact] and sum(reads) < 1000
+def brute_wide(rows, k=10):
+    import math
+
+    whole = [(i, [math.floor(1024.0 * x) for x in v]) for i, v, _ in rows]
+    out = set()
+    for q, a in whole:
+        if q % 100 == 0:
+            best = sorted((-sum(x * y for x, y in zip(a, b)), i) for i, b in whole if i != q)[:k]
+            out |= {(q, n, i, max(-(2**63), min(2**63 - 1, -s))) for n, (s, i) in enumerate(best, 1)}
+    return out
 
 
 def brute_fp(t):
