@@ -194,8 +194,9 @@ def brute_lines(rows):
     return gone
 
 
-@pytest.mark.parametrize("group,frequent", [(512, 256), (6, 4), (2, 1)])
-def test_line_dedup(docs, odd, monkeypatch, group, frequent):
+@pytest.mark.parametrize("group,frequent,few", [(512, 256, 4), (512, 256, 1), (6, 4, 1), (2, 1, 2)])
+def test_line_dedup(docs, odd, monkeypatch, group, frequent, few):
+    monkeypatch.setattr(line_dedup, "FEW", few)
     monkeypatch.setattr(line_dedup, "GROUP", group)
     monkeypatch.setattr(line_dedup, "FREQUENT", frequent)
     g = random.Random(5)

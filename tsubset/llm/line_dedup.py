@@ -14,9 +14,10 @@ filter), and parity sketches no further apart than the sets may be.  What is lef
 
 Tokens that occur once in the corpus, as far as a bitmap of fixed size can tell, give no keys.
 
-Only later matches are asked for, so groups of copies need no pairs: equal sets are one class, and in a
-group under one key that is large, or where more than ``DENSE`` pairs a row pass the filters, each row meets
-the earliest one and the one before it; classes that this does not settle meet the whole group afterwards.
+Only later matches are asked for, so groups of copies need no pairs: equal sets are one class, and of a
+group under one key where more than ``DENSE`` pairs a row pass the filters, each row meets the ``FEW`` earliest
+ones that pass (of a group beyond ``GROUP`` rows the earliest one and the one before it); rows that have more
+and are still in doubt meet their whole group afterwards.
 
 Null texts are empty; empty lines have no tokens and stay; lines of fewer than four tokens match equal sets
 only; rows that share a ``doc_id`` are reported as one document; a null ``doc_id`` comes first; an empty
@@ -46,6 +47,7 @@ ROWS = 200_000
 #: Longer words are hashed one by one.
 LONG_WORD = 64
 DENSE = 2
+FEW = 4
 LEVELS = 4
 PIECE = 1 << 20
 MAX_SIZE = (1 << 16) - 1
@@ -306,15 +308,17 @@ def _may_match(m1: np.ndarray, s1: np.ndarray, m2: np.ndarray, s2: np.ndarray) -
     return (length & position & near) | capped
 
 
-def _candidates(keys: DataFrame) -> DataFrame:
-    """Pairs of classes that pass the filters (``a, c``), and all rows of groups that were not compared in full
-    (``key, a, meta, sketch``).
+def _candidates(keys: DataFrame, few: int | None = None) -> DataFrame:
+    """Pairs of classes that pass the filters (``a, c``), and rows that may have more of them (``key, a, meta, sketch``).
 
-    Rows arrive by key, then document.  Whole groups are compared by size, row i with row i - d for d = 1, 2, ...
+    Rows arrive by key, then place.  Whole groups are compared by size, row i with row i - d for d = 1, 2, ...
     until the length filter ends a row; the last group waits for the rows that follow, unless it is too large already.
+    Without ``few``, dense groups give their rows and no pairs.  With it, places must be those of the classes, and each
+    row gives its ``few`` earliest pairs with earlier rows; a row that has more of these is given, too.
     """
     schema = "key long, a long, c long, meta long, sketch long"
-    sorted_ = keys.repartition("key").sortWithinPartitions("key", "doc", "a").select("key", "a", "meta", "sketch")
+    place = ["doc", "line"] if "line" in keys.columns else ["doc"]
+    sorted_ = keys.repartition("key").sortWithinPartitions("key", *place, "a").select("key", "a", "meta", "sketch")
     names = ["key", "a", "c", "meta", "sketch"]
 
     def compared(cols, i, j):
@@ -351,12 +355,21 @@ def _candidates(keys: DataFrame) -> DataFrame:
             if not len(at):
                 break
             found.append(compared(cols, by_size[at], by_size[at - d]))
-        passed = np.bincount(np.concatenate([group[i] for i, _ in found]), minlength=len(size)) if found else np.zeros(len(size), int)
-        dense = (size > GROUP) | (passed > DENSE * size)
-        found = [(i[~dense[group[i]]], j[~dense[group[i]]]) for i, j in found]
-        inside = np.flatnonzero(dense[group])
-        later = inside[row[inside] > start[inside]]
-        found += [compared(cols, later, start[later]), compared(cols, later, later - 1)]
+        if few is None:
+            passed = np.bincount(np.concatenate([group[i] for i, _ in found]), minlength=len(size)) if found else np.zeros(len(size), int)
+            dense = (size > GROUP) | (passed > DENSE * size)
+            found = [(i[~dense[group[i]]], j[~dense[group[i]]]) for i, j in found]
+            inside = np.flatnonzero(dense[group])
+        else:
+            i, j = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (np.zeros(0, np.int64),) * 2
+            i, j = np.maximum(i, j), np.minimum(i, j)
+            order = np.lexsort((j, i))
+            i, j = i[order], j[order]
+            nth = np.arange(len(i)) - np.searchsorted(i, i)
+            large = np.flatnonzero(size[group] > GROUP)
+            inside = np.union1d(i[nth >= few], large)
+            later = large[row[large] > start[large]]
+            found = [(i[nth < few], j[nth < few]), compared(cols, later, start[later]), compared(cols, later, later - 1)]
         yield pairs_of(a, found)
         if len(inside):
             yield rows_of(cols, inside)
@@ -382,7 +395,8 @@ def _candidates(keys: DataFrame) -> DataFrame:
                 if n:
                     part = [np.concatenate([g, c[:n]]) for g, c in zip(giant, cols, strict=True)]
                     at = np.arange(2, n + 2)
-                    yield pairs_of(part[1], [compared(part, at, np.zeros_like(at)), compared(part, at, at - 1)])
+                    if few is not None:
+                        yield pairs_of(part[1], [compared(part, at, np.zeros_like(at)), compared(part, at, at - 1)])
                     yield rows_of(part, at)
                     giant = [np.array([p[0], p[-1]]) for p in part]
                     cols = [c[n:] for c in cols]
@@ -417,15 +431,15 @@ def _sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     def work(batches):
         for batch in batches:
             ids, texts, lines = (batch.column(i).to_pylist() for i in range(3))
-            out = []
+            places, own = [], []
             for d, t, ls in zip(ids, texts, lines, strict=True):
                 parts = (t or "").encode().split(b"\n")
-                own = [parts[i] if i < len(parts) else b"" for i in ls]
-                h, line, _, _ = tokenise(own)
-                a, b, _ = _classes(*_distinct(h, line), len(ls))
-                out += [(d, i, int(a[k]), int(b[k]), b" ".join(own[k].lower().split())) for k, i in enumerate(ls)]
-            cols = list(zip(*out, strict=True)) if out else [()] * 5
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary()), strict=True)], names=["doc", "line", "a", "b", "words"])
+                places += [(d, i) for i in ls]
+                own += [b" ".join(parts[i].lower().split()) if i < len(parts) else b"" for i in ls]
+            h, line, _, _ = tokenise(own)
+            a, b, _ = _classes(*_distinct(h, line), len(own))
+            docs_, at = zip(*places, strict=True) if places else ((), ())
+            yield pa.RecordBatch.from_arrays([pa.array(docs_, pa.int64()), pa.array(at, pa.int32()), pa.array(a), pa.array(b), pa.array(own, pa.binary())], names=["doc", "line", "a", "b", "words"])
 
     return rows.mapInArrow(work, "doc long, line int, a long, b long, words binary")
 
@@ -531,17 +545,24 @@ def _near() -> Column:
 
 
 def _settle(base: DataFrame, open_: DataFrame, later: DataFrame, classes: DataFrame, twins: DataFrame | None, scratch: Scratch) -> DataFrame:
-    """Classes of groups that were not compared in full, if nothing has settled them, meet their whole groups.
+    """Rows of dense groups meet the earliest ones that pass; those that have more and are in doubt meet their whole groups.
 
-    A group's rows are dealt into slots, so that no task holds a large one; every row that is not settled goes to
-    each slot of its group once.
+    A group's rows are dealt into slots, so that no task holds a large one; every row in doubt goes to each slot of
+    its group once.
     """
-    rows = open_.select("key", "a", "meta", "sketch")
+    rows = scratch.write(open_.select("key", "a", "meta", "sketch").distinct())
+    ids = rows.select("a").distinct()
+    ids = scratch.write(ids)
+    first = classes.join(F.broadcast(ids) if ids.count() <= BROADCAST_LINES else ids, "a", "left_semi").groupBy("a").agg(F.min("first").alias("f"))
+    near = scratch.write(_candidates(rows.join(first, "a").select("key", "a", "meta", "sketch", "f.doc", "f.line"), FEW))
+    found = _later(base, _class_pairs(near.where("key IS NULL"), classes, twins, scratch), scratch)
+    later = checkpointed(later.unionAll(found).distinct())
+    doubt = near.where("key IS NOT NULL").select("key", "a", "meta", "sketch")
     settled = scratch.write(later.select("a").distinct() if twins is None else later.join(twins, "a", "left_anti").select("a").distinct())
-    unsure = scratch.write(rows.join(F.broadcast(settled) if settled.count() <= BROADCAST_LINES else settled, "a", "left_anti"))
-    scratch.drop(settled)
+    unsure = scratch.write(doubt.join(F.broadcast(settled) if settled.count() <= BROADCAST_LINES else settled, "a", "left_anti"))
+    scratch.drop(settled, ids, near)
     if unsure.isEmpty():
-        scratch.drop(unsure)
+        scratch.drop(unsure, rows)
         return later
     slots = checkpointed(rows.groupBy("key").agg(F.ceil(F.count(F.lit(1)) / GROUP).cast("int").alias("slots")))
     dealt = rows.join(slots.withColumnRenamed("key", "sk"), F.col("key") == F.col("sk")).withColumn("slot", F.pmod(F.xxhash64("a"), F.col("slots")).cast("int"))
@@ -551,7 +572,7 @@ def _settle(base: DataFrame, open_: DataFrame, later: DataFrame, classes: DataFr
     rest = y.join(x, (F.col("key") == F.col("xk")) & (F.col("slot") == F.col("xn")) & (F.col("a") != F.col("c")) & _near())
     rest = rest.select(F.least("a", "c").alias("a"), F.greatest("a", "c").alias("c"))
     out = checkpointed(later.unionAll(_later(base, _class_pairs(rest, classes, twins, scratch), scratch)).distinct())
-    scratch.drop(unsure)
+    scratch.drop(unsure, rows)
     return out
 
 
