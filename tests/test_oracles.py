@@ -85,3 +85,9 @@ def test_streams_equal_batches(spark):
             want.append((at, c["t"] + 12 * h))
         assert sorted(by.get(c["event_id"], [])) == want
     assert final > 10
+
+
+def test_workloads_at_full_size(spark):
+    """The published result sizes: 1,048,576 rows, and pairs of 16 and 1,024 a key."""
+    assert QUERIES["w1_semi"](spark, SF).count() == QUERIES["w1_anti"](spark, SF).count() == QUERIES["w2_diffall"](spark, SF).count() == 2**20
+    assert [tuple(QUERIES[q](spark, SF).first()) for q in ("w1_pairs", "w2_pairs")] == [(65_536, 2**20), (8_192, 2**23)]

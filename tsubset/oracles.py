@@ -96,19 +96,19 @@ LINES_L, LINES_R = f"{LINE} WHERE l_linestatus = 'O'", f"{LINE} WHERE l_linestat
 KK_L = "SELECT c_custkey, nullif(c_custkey % 7, 0) AS kk FROM customer"
 KK_R = "SELECT o_custkey % 5 + 1 AS kk FROM orders"
 
-W1_SQL = """SELECT i AS k, i * 7 % 1000 AS x, 0::BIGINT AS vs, 950::BIGINT AS ve FROM range(1024) t(i)""", """
-SELECT i // 16 AS k, 950 * (i % 16) // 16 AS vs, 950 * (i % 16) // 16 + (950 * (i % 16 + 1) // 16 - 950 * (i % 16) // 16) // 2 AS ve FROM range(16384) t(i)"""
-W2_SQL = """SELECT i // 8 AS k, 0::BIGINT AS x, 0::BIGINT AS vs, 996::BIGINT AS ve FROM range(256) t(i)""", """
-SELECT i // 128 AS k, 0::BIGINT AS x, 64 * (i % 16) + 4 * ((i // 16) % 8) AS vs, least(64 * (i % 16) + 4 * ((i // 16) % 8) + 32, 996) AS ve FROM range(4096) t(i)"""
+W1_SQL = """SELECT i AS k, i * 7 % 1000 AS x, 0::BIGINT AS vs, 950::BIGINT AS ve FROM range(65536) t(i)""", """
+SELECT i // 16 AS k, 950 * (i % 16) // 16 AS vs, 950 * (i % 16) // 16 + (950 * (i % 16 + 1) // 16 - 950 * (i % 16) // 16) // 2 AS ve FROM range(1048576) t(i)"""
+W2_SQL = """SELECT i // 8 AS k, 0::BIGINT AS x, 0::BIGINT AS vs, 996::BIGINT AS ve FROM range(65536) t(i)""", """
+SELECT i // 128 AS k, 0::BIGINT AS x, 64 * (i % 16) + 4 * ((i // 16) % 8) AS vs, least(64 * (i % 16) + 4 * ((i // 16) % 8) + 32, 996) AS ve FROM range(1048576) t(i)"""
 
 CHILD, PARENT = duck("cust_stay"), duck("tenure")
 FK = cover(CHILD, PARENT, ALL, KEY, False)
 STATE, BUY = duck("user_state"), duck("user_buy")
 
 NOT_IN = f"""SELECT id, vs, ve FROM (
-{cover(f"SELECT nullif(k % 7, 0) AS k, id, vs, ve FROM ({ORDERS_L}) WHERE id % 40 = 0", f"SELECT nullif(k % 11, 0) AS k, vs, ve FROM ({ORDERS_R}) WHERE id % 600 = 1", ['id'], "(l.k = r.k OR l.k IS NULL OR r.k IS NULL)", False)})"""
+{cover(f"SELECT nullif(k % 7, 0) AS k, id, vs, ve FROM ({ORDERS_L})", f"SELECT nullif(k % 11, 0) AS k, vs, ve FROM ({ORDERS_R})", ['id'], "(l.k = r.k OR l.k IS NULL OR r.k IS NULL)", False)})"""
 
-BI_L = "SELECT o_custkey AS k, epoch_us(l_shipdate) // 86400000000 AS vs, epoch_us(l_shipdate) // 86400000000 + 30 + l_linenumber AS ve, epoch_us(o_orderdate) // 86400000000 AS ts, epoch_us(o_orderdate) // 86400000000 + 200 AS te FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE o_custkey % 50 = 0"
+BI_L = "SELECT o_custkey AS k, epoch_us(l_shipdate) // 86400000000 AS vs, epoch_us(l_shipdate) // 86400000000 + 30 + l_linenumber AS ve, epoch_us(o_orderdate) // 86400000000 AS ts, epoch_us(o_orderdate) // 86400000000 + 200 AS te FROM lineitem JOIN orders ON l_orderkey = o_orderkey"
 
 ORACLES: dict[str, str] = {
     "nt_semi": "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_orderstatus = 'F')",
@@ -122,6 +122,7 @@ ORACLES: dict[str, str] = {
     "nt_intersect": f"({LINES_L}) INTERSECT ({LINES_R})",
     "nt_intersect_sql": f"({LINES_L}) INTERSECT ({LINES_R})",
     "nt_intersect_all": f"({LINES_L}) INTERSECT ALL ({LINES_R})",
+    "nt_intersect_all_sql": f"({LINES_L}) INTERSECT ALL ({LINES_R})",
     "nt_intersect_all_composed": f"({LINES_L}) INTERSECT ALL ({LINES_R})",
     "nt_fk_violations": "SELECT l_orderkey, count(*) AS n FROM lineitem WHERE l_orderkey NOT IN (SELECT o_orderkey FROM orders WHERE o_orderstatus <> 'P') GROUP BY 1",
     "nt_labels_docs": "SELECT doc_id FROM documents EXCEPT SELECT doc_id FROM labels",
@@ -131,7 +132,7 @@ ORACLES: dict[str, str] = {
     "seq_semi_merge_orders": SEMI_ORDERS,
     "seq_semi_sql_orders": SEMI_ORDERS,
     "seq_semi_cases_orders": SEMI_ORDERS,
-    "seq_semi_nested_orders": SEMI_ORDERS + " WHERE l.k % 10 = 0",
+    "seq_semi_nested_orders": SEMI_ORDERS,
     "seq_semi_snapshot_orders": cover(ORDERS_L, ORDERS_R, ALL, KEY, True),
     "seq_semi_coalesced_orders": merged(SEMI_RAW, ["k", "st"]),
     "plain_join_orders": f"SELECT l.k, l.id, {us('l.vs', 'vs')}, {us('l.ve', 've')}, {us('r.vs', 'r_vs')}, {us('r.ve', 'r_ve')} FROM ({ORDERS_L}) l JOIN ({ORDERS_R}) r ON l.k = r.k",
@@ -140,7 +141,7 @@ ORACLES: dict[str, str] = {
     "seq_anti_no_projection": ANTI_ORDERS,
     "seq_anti_left_sorted": ANTI_ORDERS,
     "seq_anti_precoalesced_orders": ANTI_ORDERS,
-    "seq_anti_nested_orders": cover(f"SELECT * FROM ({ORDERS_L}) WHERE k % 10 = 0", ORDERS_R, ALL, KEY, False),
+    "seq_anti_nested_orders": ANTI_ORDERS,
     "seq_anti_sliced_events": cover(HOT_L, HOT_R, ["k", "id"], KEY, False),
     "seq_anti_hot_events": cover(HOT_L, HOT_R, ["k", "id"], KEY, False),
     "seq_anti_open_ends_events": cover(STATE, BUY, ["k", "id", "et"], KEY, False),
@@ -172,7 +173,7 @@ ORACLES: dict[str, str] = {
     "seq_project_distinct": merged(f"SELECT k, vs, ve FROM ({CHILD}) WHERE st = 'F'", ["k"]),
     "seq_fk_orders": FK,
     "current_fk_orders": f"SELECT k, id, st FROM ({CHILD}) c WHERE vs <= TIMESTAMP '1999-06-01' AND ve > TIMESTAMP '1999-06-01' AND NOT EXISTS (SELECT 1 FROM ({PARENT}) p WHERE p.k = c.k AND p.vs <= TIMESTAMP '1999-06-01' AND p.ve > TIMESTAMP '1999-06-01')",
-    "seq_fk_lines": cover("SELECT l_orderkey AS k, l_linenumber AS id, l_shipdate AS vs, l_shipdate + to_days(10) AS ve FROM lineitem WHERE l_orderkey % 10 = 0", "SELECT o_orderkey AS k, o_orderdate AS vs, o_orderdate + to_days(365) AS ve FROM orders", ["k", "id"], KEY, False),
+    "seq_fk_lines": cover("SELECT l_orderkey AS k, l_linenumber AS id, l_shipdate AS vs, l_shipdate + to_days(10) AS ve FROM lineitem", "SELECT o_orderkey AS k, o_orderdate AS vs, o_orderdate + to_days(365) AS ve FROM orders", ["k", "id"], KEY, False),
     "semijoin_reduce_lines": f"SELECT k, rf, {us('vs')}, {us('ve')} FROM ({duck('supp_ship')}) l WHERE EXISTS (SELECT 1 FROM ({duck('supp_ship')}) r WHERE r.k = l.k AND r.rf = 'R' AND r.k % 20 = 0 AND r.vs < l.ve AND l.vs < r.ve)",
     "seq_count_supp": bag(f"SELECT k, vs, ve FROM ({duck('supp_ship')})", f"SELECT k, vs, ve FROM ({duck('supp_ship')}) WHERE false", ["k"], "CAST(coalesce(a, 0) AS BIGINT)", "multiplicity"),
     "seq_left_outer_orders": f"SELECT l.k, l.id, l.st, {us('greatest(l.vs, r.vs)', 'vs')}, {us('least(l.ve, r.ve)', 've')}, r.id AS r_id, r.st AS r_st {PAIRS} UNION ALL SELECT *, NULL, NULL FROM ({ANTI_ORDERS})",
@@ -192,6 +193,11 @@ ORACLES: dict[str, str] = {
     "w1_semi": f"SELECT l.k, l.x, greatest(l.vs, r.vs) AS vs, least(l.ve, r.ve) AS ve FROM ({W1_SQL[0]}) l JOIN ({W1_SQL[1]}) r ON l.k = r.k AND l.vs < r.ve AND r.vs < l.ve",
     "w1_anti": cover(W1_SQL[0], W1_SQL[1], ["k", "x"], KEY, False, "999999999999", "int"),
     "w2_diffall": bag(*W2_SQL, ["k", "x"], DIFF, "layers", "int"),
+    "w1_pairs": f"SELECT count(DISTINCT l.k) AS keys, count(*) AS pairs FROM ({W1_SQL[0]}) l JOIN ({W1_SQL[1]}) r ON l.k = r.k",
+    "w2_pairs": f"SELECT count(DISTINCT l.k) AS keys, count(*) AS pairs FROM ({W2_SQL[0]}) l JOIN ({W2_SQL[1]}) r ON l.k = r.k",
+    "w6_fragments": "SELECT p AS pieces, 1024::BIGINT AS l, 1024 * p AS r, 1024 * p AS out_rows FROM (SELECT unnest([1, 2, 4, 8, 16, 32, 64])::BIGINT AS p)",
+    "planted_difference": bag(f"SELECT k, id, st, vs, ve FROM ({ORDERS_L})", f"SELECT k, id, st, vs, ve FROM ({ORDERS_L}) WHERE st <> 'F'", ["k", "id", "st"], DIFF, "multiplicity"),
+    "seq_full_outer_orders": f"SELECT l.k, l.id, l.st, {us('greatest(l.vs, r.vs)', 'vs')}, {us('least(l.ve, r.ve)', 've')}, r.id AS rid, r.st AS rst {PAIRS} UNION ALL SELECT *, NULL, NULL FROM ({ANTI_ORDERS}) UNION ALL SELECT k, NULL, NULL, vs, ve, id, st FROM ({cover(ORDERS_R, ORDERS_L, ALL, KEY, False)})",
     "card_fragmentation": f"SELECT (SELECT count(*) FROM ({ORDERS_L})) AS l, (SELECT count(*) FROM ({ORDERS_R})) AS r, (SELECT count(*) FROM ({ANTI_ORDERS})) AS out_rows",
     "pairs_examined": f"SELECT count(DISTINCT l.k) AS keys, count(*) AS pairs FROM ({ORDERS_L}) l JOIN ({ORDERS_R}) r ON l.k = r.k",
     "coverage_law_orders": f"SELECT CAST(sum(epoch_us(ve) - epoch_us(vs)) AS BIGINT) AS covered FROM ({ORDERS_L})",
@@ -209,13 +215,3 @@ SELECT k, CAST(sum((b - a) * (e - c)) AS BIGINT) AS area FROM cell
 WHERE EXISTS (SELECT 1 FROM l WHERE l.k = cell.k AND l.vs <= a AND a < l.ve AND l.ts <= c AND c < l.te)
   AND NOT EXISTS (SELECT 1 FROM r WHERE r.k = cell.k AND r.vs <= a AND a < r.ve AND r.ts <= c AND c < r.te) GROUP BY k""",
 }
-
-#: The same over all rows, where the queries above take a part of the keys.
-ORACLES |= {
-    "seq_semi_nested_whole_orders": SEMI_ORDERS,
-    "seq_anti_nested_whole_orders": ANTI_ORDERS,
-    "seq_anti_not_in_whole_orders": f"""SELECT id, vs, ve FROM (
-{cover(f"SELECT nullif(k % 7, 0) AS k, id, vs, ve FROM ({ORDERS_L})", f"SELECT nullif(k % 11, 0) AS k, vs, ve FROM ({ORDERS_R})", ['id'], "(l.k = r.k OR l.k IS NULL OR r.k IS NULL)", False)})""",
-    "seq_fk_whole_lines": cover("SELECT l_orderkey AS k, l_linenumber AS id, l_shipdate AS vs, l_shipdate + to_days(10) AS ve FROM lineitem", "SELECT o_orderkey AS k, o_orderdate AS vs, o_orderdate + to_days(365) AS ve FROM orders", ["k", "id"], KEY, False),
-    "bitemporal_difference_whole": ORACLES["bitemporal_difference"].replace(" WHERE o_custkey % 50 = 0", ""),
-}

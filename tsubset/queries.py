@@ -21,12 +21,12 @@ from .operators.bag import seq_difference_all, seq_intersection_all
 from .operators.bitemporal import TRANSACTION, VALID, bi_difference
 from .operators.coalesce import clip, coalesce_periods, coverage, period_set, snapshot_equal, timeslice
 from .operators.integrity import current_fk_violations, fk_violations, longest_violations, seq_fk_violations, top_violations, violations_cube
-from .operators.joins import asof_join, semijoin_reduce, seq_left_outer
+from .operators.joins import asof_join, semijoin_reduce, seq_full_outer, seq_left_outer
 from .operators.semi import seq_join, seq_semi
 from .operators.setops import seq_difference, seq_intersection, seq_project, seq_select, seq_union, seq_union_all
 from .plans import baselines, kernels, planner, statements
 from .plans.costs import cost_table, fragmentation, pairs_examined
-from .sources.derive import derive, w1, w2
+from .sources.derive import derive, fragmenting, w1, w2
 from .sources.io import load
 from .streaming import stream
 
@@ -105,6 +105,7 @@ for _name, _f in {
     "nt_except_sql": baselines.sql_except,
     "nt_except_all_sql": baselines.sql_except_all,
     "nt_intersect_sql": baselines.sql_intersect,
+    "nt_intersect_all_sql": baselines.sql_intersect_all,
 }.items():
     QUERIES[_name] = lambda spark, d, f=_f: f(*lines(spark, d))
 
@@ -166,12 +167,6 @@ def seq_semi_cases_orders(spark, d):
 
 @query
 def seq_semi_nested_orders(spark, d):
-    l, r = orders(spark, d)
-    return whole(baselines.nested_semi(l.where("k % 10 = 0"), r.where("k % 10 = 0"), "k"))
-
-
-@query
-def seq_semi_nested_whole_orders(spark, d):
     return whole(baselines.nested_semi(*orders(spark, d), "k"))
 
 
@@ -218,12 +213,6 @@ def seq_anti_precoalesced_orders(spark, d):
 
 @query
 def seq_anti_nested_orders(spark, d):
-    l, r = orders(spark, d)
-    return whole(seq_anti(l.where("k % 10 = 0"), r.where("k % 10 = 0"), "k", "nested"))
-
-
-@query
-def seq_anti_nested_whole_orders(spark, d):
     return whole(seq_anti(*orders(spark, d), "k", "nested"))
 
 
@@ -250,12 +239,6 @@ def _not_in(l, r):
 
 @query
 def seq_anti_not_in_orders(spark, d):
-    l, r = orders(spark, d)
-    return _not_in(l.where("id % 40 = 0"), r.where("id % 600 = 1"))
-
-
-@query
-def seq_anti_not_in_whole_orders(spark, d):
     return _not_in(*orders(spark, d))
 
 
@@ -401,11 +384,6 @@ def _line_violations(spark, d, lineitem):
 
 @query
 def seq_fk_lines(spark, d):
-    return _line_violations(spark, d, load(spark, d, "lineitem").where("l_orderkey % 10 = 0"))
-
-
-@query
-def seq_fk_whole_lines(spark, d):
     return _line_violations(spark, d, load(spark, d, "lineitem"))
 
 
@@ -449,6 +427,12 @@ def seq_left_outer_orders(spark, d):
     return whole(seq_left_outer(*orders(spark, d), "k"))
 
 
+@query
+def seq_full_outer_orders(spark, d):
+    l, r = orders(spark, d)
+    return whole(seq_full_outer(l, r.withColumnsRenamed({"id": "rid", "st": "rst"}), "k"))
+
+
 @query
 def seq_max_orders(spark, d):
     return whole(seq_max(derive(spark, d, "cust_stay"), ["k"], "id"))
@@ -490,20 +474,41 @@ def json_props(spark, d):
 
 @query
 def w1_semi(spark, d):
-    return seq_semi(*w1(spark), "k")
+    return seq_semi(*w1(spark, 1), "k")
 
 
 @query
 def w1_anti(spark, d):
-    return seq_anti(*w1(spark), "k")
+    return seq_anti(*w1(spark, 1), "k")
 
 
 @query
 def w2_diffall(spark, d):
-    l, r = w2(spark, 256)
+    l, r = w2(spark, 1)
     return seq_difference_all(l, r)
 
 
+@query
+def w1_pairs(spark, d):
+    return pairs_examined(*w1(spark, 1), "k")
+
+
+@query
+def w2_pairs(spark, d):
+    return pairs_examined(*w2(spark, 1), "k")
+
+
+@query
+def w6_fragments(spark, d):
+    """Pieces of the result for 1 to 64 right pieces within each left row."""
+    out = None
+    for pieces in (1, 2, 4, 8, 16, 32, 64):
+        l, r = fragmenting(spark, 1024, pieces)
+        row = fragmentation(l, r, seq_anti(l, r, "k", "gap")).select(F.lit(pieces).cast("long").alias("pieces"), "l", "r", "out_rows")
+        out = row if out is None else out.unionAll(row)
+    return out
+
+
 @query
 def card_fragmentation(spark, d):
     l, r = orders(spark, d)
@@ -529,6 +534,13 @@ def kernel_counters(spark, d):
     return s.agg(F.sum("pairs").alias("pairs"), F.sum("moves").alias("moves"), F.max("peak_right").alias("peak_right"), F.sum("rows_out").alias("rows_out"))
 
 
+@query
+def planted_difference(spark, d):
+    """The comparison behind the identities must find what is there: the left side against itself without some rows."""
+    l, _ = orders(spark, d)
+    return whole(snapshot_equal(l, l.where("st <> 'F'")))
+
+
 # ---- identities: each returns a row for every segment that breaks it
 
 
@@ -620,11 +632,6 @@ def _areas(spark, d, orders_):
 
 @query
 def bitemporal_difference(spark, d):
-    return _areas(spark, d, load(spark, d, "orders").where("o_custkey % 50 = 0"))
-
-
-@query
-def bitemporal_difference_whole(spark, d):
     return _areas(spark, d, load(spark, d, "orders"))
 
 
