@@ -22,6 +22,7 @@ from tsubset.plans.planner import choose_for_skew
 from tsubset.sources.derive import fragmenting, w1, w2
 from tsubset.sources.io import inline, read_periods, write_ordered, write_periods
 
+#: The rows of two worked tables, and of the tables in the tests of difference-all below.
 HERD = [(78453, 0, 40), (12413, 12, 43), (78453, 52, None), (97234, 12, 24)]
 STALL = [(78453, 1, 0, 36), (78453, 3, 36, 40), (12413, 1, 12, 42), (78453, 1, 50, 56), (78453, 2, 56, None)]
 
