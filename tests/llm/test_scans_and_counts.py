@@ -83,7 +83,8 @@ def brute_license(t):
     return len(w), len(places), min(at, default=None), max(at, default=None), ",".join(sorted(labels)), ",".join(sorted(labels | met)), best
 
 
-def test_licenses(docs, odd):
+@pytest.mark.parametrize("expressions", [license_scan.EXPRESSIONS, 0])
+def test_licenses(docs, odd, expressions):
     rows = odd + [
         (20, "Released under the MIT License. cc by nc cc by nc"),
         (21, "under the\nmit license\nLicensed under CC BY-NC 4.0."),
@@ -93,9 +94,21 @@ def test_licenses(docs, odd):
         (25, license_scan.TEMPLATES[1][1].upper().replace("PERSON", "BODY")),
         (26, "\x00under\x7fthe~mit license"),
     ]
-    got = sorted(map(str, (tuple(r) for r in license_scan.scan(docs(rows, extra=True)).collect())))
+    got = sorted(map(str, (tuple(r) for r in license_scan.scan(docs(rows, extra=True), expressions=expressions).collect())))
     assert got == sorted(str((i, *brute_license(t))) for i, t in rows)
-    assert license_scan.scan(docs(rows).limit(0)).count() == 0
+    assert license_scan.scan(docs(rows).limit(0), expressions=expressions).count() == 0
+
+
+def test_more_templates_than_expressions(docs):
+    many = tuple((f"kind-{i}", f"notice number n{i} grants rights r{i} s{i} to all readers") for i in range(license_scan.EXPRESSIONS + 50))
+    rows = [(i, f"head\n{many[i][1]}\nfoot") for i in range(0, len(many), 25)] + [(1000, "notice number grants rights to all readers"), (1000, None), (None, many[7][1])]
+    got = {(r["doc_id"], r["labels"], r["score"]) for r in license_scan.scan(docs(rows), templates=many).collect()}
+    assert got == {(i, f"kind-{i}", 1.0) for i in range(0, len(many), 25)} | {(1000, "", 0.0), (None, "kind-7", 1.0)}
+
+
+def test_phrase_that_overlaps_itself(docs):
+    got = license_scan.scan(docs([(1, "x a b a b a"), (2, "a b"), (3, "a  B\nA")]), phrases={"a b a": "aba"}, templates=()).orderBy("doc_id").collect()
+    assert [(r["n_base"], r["first_word"], r["last_word"], r["labels"]) for r in got] == [(2, 1, 3, "aba"), (0, None, None, ""), (1, 0, 0, "aba")]
 
 
 def test_token_counts(spark, docs, odd):
@@ -342,12 +355,13 @@ def test_scores_use_texts_alone(spark):
     assert a == b
 
 
-def test_license_notices_over_lines(docs):
+@pytest.mark.parametrize("expressions", [license_scan.EXPRESSIONS, 0])
+def test_license_notices_over_lines(docs, expressions):
     mit = "# Permission is hereby granted, free of charge, to any person obtaining a copy\n# of this software and associated documentation files"
     bsd = "Redistribution and use in source and binary forms, with or without\n * modification, are permitted provided that the following\n * conditions are met"
     far = " ".join(w + " filler text that goes on and on" * 3 + "\n" for w in bsd.split())  # every word, nowhere together
     rows = [(1, "intro words\n" + mit + "\nmore"), (2, bsd), (3, far), (4, "nothing here")]
-    got = {r["doc_id"]: (r["labels"], r["score"]) for r in license_scan.scan(docs(rows)).collect()}
+    got = {r["doc_id"]: (r["labels"], r["score"]) for r in license_scan.scan(docs(rows), expressions=expressions).collect()}
     assert got == {1: ("mit", 1.0), 2: ("bsd", 1.0), 3: ("", 0.0), 4: ("", 0.0)}
 
 

@@ -5,8 +5,9 @@ leaves for foreign words, and start at each of the template's words.  Tokens are
 a block meets a template when it holds at least ``threshold`` of the template's distinct tokens.  A
 block can only do so if it has one of the template's first ``size - needed + 1`` tokens (prefix), at
 least ``needed`` template tokens (length), and enough tokens left from the first shared one on
-(position).  Templates are few and fixed, so the join is an expression over one row: no shuffle, and
-only documents that hold a prefix token are split into blocks.
+(position).  Up to ``EXPRESSIONS`` templates the join is an expression over one row: no shuffle, and
+only documents that hold a prefix token are split into blocks.  More templates make a table, joined with the
+documents' tokens by prefix token; candidates are verified in the same way, so the results are the same.
 
 DataFrame functions only.  A null text is empty; empty texts have no words and no labels; repeated rows
 are scanned each.
@@ -14,10 +15,11 @@ are scanned each.
 
 from __future__ import annotations
 
+import json
 import math
 import re
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import LOWER, UPPER, fold_ascii
@@ -41,7 +43,9 @@ TEMPLATES = (
     ("mpl-2", "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0."),
 )
 THRESHOLD = 0.8
-MAX_TEMPLATES = 200
+
+#: Templates up to which the join is an expression; it changes the plan and never the rows.
+EXPRESSIONS = 200
 
 
 def tokens(text: str) -> list[str]:
@@ -82,13 +86,56 @@ def _run_share(words: Column, present: Column, ordered: list[str], span: int, th
     return F.when(can, F.when(best >= need, best / F.lit(float(len(ordered)))))
 
 
-def document_frequencies(docs: DataFrame, vocabulary: list[str], text: str = "text") -> dict[str, int]:
+def _rows(spark: SparkSession, rows: list[dict], schema: str) -> DataFrame:
+    """A table of what the caller gave."""
+    return spark.range(1).select(F.inline(F.from_json(F.lit(json.dumps(rows)), f"array<struct<{schema}>>")))
+
+
+def document_frequencies(docs: DataFrame, vocabulary: list[str], text: str = "text", joined: bool = False) -> dict[str, int]:
     """In how many documents each word of the vocabulary stands: one row per word reaches the driver."""
     words = F.split(_normal(F.coalesce(F.col(f"`{text}`").cast("string"), F.lit(""))), " ")
-    here = docs.select(F.explode(F.array_intersect(F.array(*map(F.lit, vocabulary)), words)).alias("w"))
+    if joined:
+        known = _rows(docs.sparkSession, [{"w": w} for w in vocabulary], "w: string")
+        here = docs.select(F.explode(F.array_distinct(words)).alias("w")).join(known, "w", "left_semi")
+    else:
+        here = docs.select(F.explode(F.array_intersect(F.array(*map(F.lit, vocabulary)), words)).alias("w"))
     return {r["w"]: r["n"] for r in here.groupBy("w").agg(F.count(F.lit(1)).alias("n")).collect()}
 
 
+def _joined_hits(docs: DataFrame, text: str, parsed: list[tuple[str, list[str]]], spans: list[int], rank: dict[str, int], threshold: float) -> DataFrame:
+    """``__key, __found, __share``: labels and largest share of every text (by its hash) that meets a template of the table."""
+    spark, table = docs.sparkSession, []
+    for tid, ((label, words), span) in enumerate(zip(parsed, spans, strict=True)):
+        table.append({"tid": tid, "label": label, "tw": sorted(words, key=rank.get), "need": _needed(len(words), threshold), "span": span})
+    prefixes = [{"w": w, "tid": x["tid"]} for x in table for w in x["tw"][: len(x["tw"]) - x["need"] + 1]]
+    t = F.coalesce(F.col(f"`{text}`").cast("string"), F.lit(""))
+    texts = docs.select(F.sha2(t, 256).alias("__key"), t.alias("__t"))
+    tokens_of = texts.select("__key", F.explode(F.array_distinct(F.split(_normal(F.col("__t")), " "))).alias("w"))
+    pairs = tokens_of.join(_rows(spark, prefixes, "w: string, tid: int"), "w").select("__key", "tid").distinct()
+    candidates = pairs.groupBy("__key").agg(F.collect_list("tid").alias("tids"))
+
+    # one copy of each candidate text, with all templates that it may meet
+    one = texts.join(candidates, "__key").groupBy("__key").agg(F.first("__t").alias("__t"), F.first("tids").alias("tids"))
+    split = one.select(
+        "__key",
+        _words(_normal(F.col("__t"))).alias("ws"),
+        F.split(F.regexp_replace(fold_ascii(F.col("__t")), PARTS_IN_LINE, " "), "\n").alias("lines"),
+        F.explode("tids").alias("tid"),
+    )
+    met = split.join(_rows(spark, table, "tid: int, label: string, tw: array<string>, need: int, span: int"), "tid")
+    met = met.where(F.size(F.array_intersect("tw", "ws")) >= F.col("need"))
+    held = lambda words: F.size(F.array_intersect(F.col("tw"), words))
+    starts = F.filter(F.transform("ws", lambda w, i: F.when(F.array_contains("tw", w), i + 1)), lambda i: i.isNotNull())
+    runs = F.array_max(F.transform(starts, lambda i: held(F.slice("ws", i, F.col("span")))))
+    lines = F.array_max(F.transform("lines", lambda line: held(F.split(line, " "))))
+    met = met.select("__key", "label", "need", F.size("tw").cast("double").alias("of"), F.greatest(runs, lines).alias("best")).where("best >= need")
+    return met.groupBy("__key").agg(F.collect_set("label").alias("__found"), F.max(F.col("best") / F.col("of")).alias("__share"))
+
+
+def _overlaps_itself(phrase: list[str]) -> bool:
+    return any(phrase[:k] == phrase[-k:] for k in range(1, len(phrase)))
+
+
 def _met(block: Column, templates: list[tuple[str, list[str]]], rank: dict[str, int], threshold: float) -> Column:
     """Structs (label, containment) of the templates that a block's ordered tokens meet."""
     out = []
@@ -105,6 +152,26 @@ def _met(block: Column, templates: list[tuple[str, list[str]]], rank: dict[str,
     return F.filter(F.array(*out), lambda x: x.isNotNull())
 
 
+def _expressed_hits(df: DataFrame, parsed: list[tuple[str, list[str]]], spans: list[int], order: list[str], rank: dict[str, int], threshold: float) -> DataFrame:
+    """``df`` with ``__found, __share``: labels and largest share of the templates that its ``__t, __words`` meet."""
+    prefixes = sorted({w for _, ws in parsed for w in sorted(ws, key=rank.get)[: len(ws) - _needed(len(ws), threshold) + 1]}, key=rank.get)
+    blocks = F.transform(
+        F.split(F.regexp_replace(fold_ascii(F.col("__t")), PARTS_IN_LINE, " "), "\n"),
+        lambda line: F.array_intersect(F.array(*map(F.lit, order)), F.split(line, " ")),
+    )
+    some = F.arrays_overlap(F.array(*map(F.lit, prefixes)), F.col("__words"))
+    candidates = F.when(some, F.filter(blocks, lambda b: F.arrays_overlap(b, F.array(*map(F.lit, prefixes)))))
+    present = F.when(some, F.array_intersect(F.array(*map(F.lit, order)), F.col("__words")))
+    df = df.withColumns({"__present": present, "__blocks": candidates})
+    hits = F.flatten(F.transform(F.coalesce("__blocks", F.array().cast("array<array<string>>")), lambda b: _met(b, parsed, rank, threshold)))
+    none = F.array().cast("array<struct<label:string,share:double>>")
+    shares = [_run_share(F.col("__words"), F.col("__present"), sorted(ws, key=rank.get), span, threshold) for (_, ws), span in zip(parsed, spans, strict=True)]
+    runs = [F.struct(F.lit(label).alias("label"), share.alias("share")) for (label, _), share in zip(parsed, shares, strict=True)]
+    over_lines = F.when(F.size("__present") > 0, F.filter(F.array(*runs), lambda h: h["share"].isNotNull())) if runs else none
+    df = df.withColumn("__hits", F.concat(F.when(F.size("__blocks") > 0, hits).otherwise(none), F.coalesce(over_lines, none)))
+    return df.withColumns({"__found": F.transform("__hits", lambda h: h["label"]), "__share": F.array_max(F.transform("__hits", lambda h: h["share"]))})
+
+
 def scan(
     docs: DataFrame,
     doc_id: str = "doc_id",
@@ -112,17 +179,16 @@ def scan(
     templates: tuple[tuple[str, str], ...] = TEMPLATES,
     threshold: float = THRESHOLD,
     phrases: dict[str, str] = PHRASES,
+    expressions: int = EXPRESSIONS,
 ) -> DataFrame:
     """``doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score`` of every row."""
-    if len(templates) > MAX_TEMPLATES:
-        raise ValueError(f"{len(templates)} templates; expressions are built for up to {MAX_TEMPLATES}")
+    joined = len(templates) > expressions
     parsed = [(label, tokens(t)) for label, t in templates if tokens(t)]
     spans = [_span(t, threshold) for _, t in templates if tokens(t)]
     vocabulary = sorted({w for _, ws in parsed for w in ws})
-    seen = document_frequencies(docs, vocabulary, text)
+    seen = document_frequencies(docs, vocabulary, text, joined)
     order = sorted(vocabulary, key=lambda w: (seen.get(w, 0), w))
     rank = {w: i for i, w in enumerate(order)}
-    prefixes = sorted({w for _, ws in parsed for w in sorted(ws, key=rank.get)[: len(ws) - _needed(len(ws), threshold) + 1]}, key=rank.get)
 
     t = F.coalesce(F.col(f"`{text}`").cast("string"), F.lit(""))
     df = docs.select(F.col(f"`{doc_id}`").alias("doc_id"), t.alias("__t"), _normal(t).alias("__n"))
@@ -135,40 +201,35 @@ def scan(
         n = len(phrase.split())
         literal = " " + phrase.replace(" ", "  ") + " "
         has = F.contains(F.concat(F.lit(" "), F.col("__n"), F.lit(" ")), F.lit(f" {phrase} "))
+        found.append(F.when(has, F.lit(label)))
+        if _overlaps_itself(phrase.split()):  # places may share words, so each is looked at
+            whole = F.array(*map(F.lit, phrase.split()))
+            at = F.filter(F.transform("__words", lambda _, i: F.when(F.slice("__words", i + 1, n) == whole, i)), lambda i: i.isNotNull())  # noqa: B023
+            counts.append(F.when(has, F.size(at)).otherwise(0))
+            firsts.append(F.when(has, F.array_min(at)))
+            lasts.append(F.when(has, F.array_max(at)))
+            continue
         gaps = F.split(spaced, literal, -1)
         counts.append(F.when(has, F.size(gaps) - 1).otherwise(0))
         firsts.append(F.when(has, n_in(F.element_at(gaps, 1))))
         lasts.append(F.when(has, F.col("n_words") - n_in(F.element_at(gaps, -1)) - n))
-        found.append(F.when(has, F.lit(label)))
     one = len(phrases) == 1
-    kept = F.array_compact(F.array(*found))
-    blocks = F.transform(
-        F.split(F.regexp_replace(fold_ascii(F.col("__t")), PARTS_IN_LINE, " "), "\n"),
-        lambda line: F.array_intersect(F.array(*map(F.lit, order)), F.split(line, " ")),
-    )
-    candidates = F.when(
-        F.arrays_overlap(F.array(*map(F.lit, prefixes)), F.col("__words")),
-        F.filter(blocks, lambda b: F.arrays_overlap(b, F.array(*map(F.lit, prefixes)))),
-    )
-    present = F.when(F.arrays_overlap(F.array(*map(F.lit, prefixes)), F.col("__words")), F.array_intersect(F.array(*map(F.lit, order)), F.col("__words")))
     df = df.select(
         "doc_id",
         "n_words",
+        "__t",
         "__words",
-        present.alias("__present"),
         sum(counts[1:], counts[0]).cast("long").alias("n_base"),
         (firsts[0] if one else F.least(*firsts)).cast("long").alias("first_word"),
         (lasts[0] if one else F.greatest(*lasts)).cast("long").alias("last_word"),
-        F.array_sort(F.array_distinct(kept)).alias("__base"),
-        candidates.alias("__blocks"),
+        F.array_sort(F.array_distinct(F.array_compact(F.array(*found)))).alias("__base"),
     )
-    hits = F.flatten(F.transform(F.coalesce("__blocks", F.array().cast("array<array<string>>")), lambda b: _met(b, parsed, rank, threshold)))
-    none = F.array().cast("array<struct<label:string,share:double>>")
-    shares = [_run_share(F.col("__words"), F.col("__present"), sorted(ws, key=rank.get), span, threshold) for (_, ws), span in zip(parsed, spans, strict=True)]
-    runs = [F.struct(F.lit(label).alias("label"), share.alias("share")) for (label, _), share in zip(parsed, shares, strict=True)]
-    over_lines = F.when(F.size("__present") > 0, F.filter(F.array(*runs), lambda h: h["share"].isNotNull())) if runs else none
-    df = df.withColumn("__hits", F.concat(F.when(F.size("__blocks") > 0, hits).otherwise(none), F.coalesce(over_lines, none)))
-    both = F.array_sort(F.array_distinct(F.concat("__base", F.transform("__hits", lambda h: h["label"]))))
+    if joined:
+        hits = _joined_hits(docs, text, parsed, spans, rank, threshold)
+        df = df.withColumn("__key", F.sha2("__t", 256)).drop("__t", "__words").join(hits, "__key", "left")
+    else:
+        df = _expressed_hits(df, parsed, spans, order, rank, threshold)
+    both = F.array_sort(F.array_distinct(F.concat("__base", F.coalesce("__found", F.array().cast("array<string>")))))
     return df.select(
         "doc_id",
         "n_words",
@@ -177,7 +238,7 @@ def scan(
         "last_word",
         F.array_join("__base", ",").alias("base_labels"),
         F.array_join(both, ",").alias("labels"),
-        F.greatest(F.when(F.col("n_base") > 0, 1.0).otherwise(0.0), F.coalesce(F.array_max(F.transform("__hits", lambda h: h["share"])), F.lit(0.0))).alias("score"),
+        F.greatest(F.when(F.col("n_base") > 0, 1.0).otherwise(0.0), F.coalesce("__share", F.lit(0.0))).alias("score"),
     )
 
 
