@@ -2,8 +2,10 @@
 
 Everything is an expression over one row: matches and the gaps between them give code-point spans, and
 the entropy of each window follows from the one before by one count up and one count down, so a
-candidate costs one pass.  A candidate is flagged when any window of its character class reaches the
-class's threshold, unless an allow-list pattern matches it or it overlaps a known pattern's span.
+candidate costs one pass.  Candidates are looked for in what the spans of known patterns leave of a text, so
+that of a joined string each part is judged by itself.  One is flagged when any window of its character class
+reaches the class's threshold, unless an allow-list pattern matches it: a placeholder word clears the whole
+candidate that it stands in, and strings of letters alone are words.
 
 DataFrame functions only; no shuffle.  A null text is empty; empty texts have no spans; repeated rows
 are scanned each; candidates of any length are scanned whole.
@@ -93,6 +95,25 @@ def _spans(matches: Column, gaps: Column, ok: Column) -> Column:
     )
 
 
+def _replaced(df: DataFrame, new: str, put) -> DataFrame:
+    """``df`` with ``new``: its ``__text`` with each of its ``__spans`` (s, e; sorted) replaced by ``put(span)``.
+
+    ``put`` is also given ``at``, how far the spans before this one reach.  Pieces of text are cut from what a run of
+    ``RUN`` spans covers, so that a long text is not read from its start for each of them.
+    """
+    df = df.withColumn("__reach", F.concat(F.array(F.lit(0).cast("bigint")), _running(F.transform("__spans", lambda x: x["e"]), lambda a, b: F.greatest(a, b))))
+    zipped = F.arrays_zip(F.col("__spans").alias("x"), F.slice("__reach", 1, F.size("__spans")).alias("at"))
+    df = df.withColumn("__placed", F.transform(zipped, lambda z: F.struct(z["x"]["s"].alias("s"), z["x"]["e"].alias("e"), z["at"].alias("at"))))
+    cut = lambda t, a, n: F.substr(t, (a + 1).cast("int"), F.greatest(n, F.lit(0)).cast("int"))
+    firsts = F.sequence(F.lit(1), F.greatest(F.size("__placed"), F.lit(1)), F.lit(RUN))
+    runs = F.transform(firsts, lambda i: F.slice("__placed", i, F.lit(RUN)))
+    runs = F.transform(runs, lambda r: F.struct(r.alias("r"), F.element_at(r, 1)["at"].alias("at"), cut(F.col("__text"), F.element_at(r, 1)["at"], F.element_at(r, -1)["s"] - F.element_at(r, 1)["at"]).alias("t")))
+    parts = F.transform(runs, lambda z: F.array_join(F.transform(z["r"], lambda x: F.concat(cut(z["t"], x["at"] - z["at"], x["s"] - x["at"]), put(x))), ""))
+    last = F.element_at("__reach", -1)
+    whole = F.concat(F.array_join(parts, ""), cut(F.col("__text"), last, F.length("__text") - last))
+    return df.withColumn(new, F.when(F.size("__spans") > 0, whole).otherwise(F.col("__text"))).drop("__reach", "__placed")
+
+
 def peak_entropy(string: Column, window: int) -> Column:
     """The largest Shannon entropy, in bits, of any ``window`` neighbouring symbols; 0 for shorter strings.
 
@@ -133,24 +154,27 @@ def scan(docs: DataFrame, text: str = "text", keep: tuple[str, ...] = ("doc_id",
     Of assignments the whole match is the span; the value in it must have 8 characters or more.
     """
     t = F.coalesce(F.col(f"`{text}`").cast("string"), F.lit(""))
-    df = docs.select(*[F.col(f"`{c}`") for c in keep], t.alias("__t"))
-    names = [f"`{c}`" for c in keep]
+    row = F.struct(*[F.col(f"`{c}`") for c in keep]).alias("__keep")  # apart from the names of the kinds
     stages = []
-    for kind, pattern, group in (("assign", ASSIGN, 2), ("access", ACCESS, 0), ("hex", HEX, 0), ("entropy", CANDIDATE, 0)):
-        m, g, gaps = _located(F.col("__t"), pattern, group)
+    for kind, pattern, group in (("assign", ASSIGN, 2), ("access", ACCESS, 0), ("hex", HEX, 0)):
+        m, g, gaps = _located(F.col("__text"), pattern, group)
         stages += [m.alias(f"m_{kind}"), gaps.alias(f"p_{kind}")] + ([g.alias("v_assign")] if group else [])
-    df = df.select(*names, *stages)
+    df = docs.select(row, t.alias("__text")).select("__keep", "__text", *stages)
     yes = lambda m: F.transform(m, lambda x: F.lit(True))
     df = df.select(
-        *names,
+        "__keep",
+        "__text",
         _spans(F.col("m_assign"), F.col("p_assign"), F.transform("v_assign", lambda v: F.length(v) >= ASSIGN_VALUE)).alias("assign"),
         _spans(F.col("m_access"), F.col("p_access"), yes(F.col("m_access"))).alias("access"),
         _spans(F.col("m_hex"), F.col("p_hex"), yes(F.col("m_hex"))).alias("hex"),
-        _spans(F.col("m_entropy"), F.col("p_entropy"), F.transform("m_entropy", lambda s: _suspicious(s, classes, allow))).alias("candidates"),
     )
-    known = F.concat("assign", "access", "hex")
-    clear = lambda c: ~F.exists(known, lambda k: (k["s"] < c["e"]) & (c["s"] < k["e"]))
-    return df.select(*names, "assign", "access", "hex", F.filter("candidates", clear).alias("entropy"))
+    known = F.array_sort(F.transform(F.concat("assign", "access", "hex"), lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"))))
+    blanks = lambda x: F.repeat(F.lit(" "), F.greatest(x["e"] - F.greatest(x["s"], x["at"]), F.lit(0)).cast("int"))
+    df = _replaced(df.withColumn("__spans", known), "__left", blanks)
+    m, _, gaps = _located(F.col("__left"), CANDIDATE)
+    df = df.select("__keep", "assign", "access", "hex", m.alias("m"), gaps.alias("p"))
+    entropy = _spans(F.col("m"), F.col("p"), F.transform("m", lambda s: _suspicious(s, classes, allow)))
+    return df.select(*[F.col("__keep")[c].alias(c) for c in keep], "assign", "access", "hex", entropy.alias("entropy"))
 
 
 def _listed(kinds: tuple[str, ...]) -> Column:
@@ -180,16 +204,8 @@ def redact(docs: DataFrame, text: str = "text", mark: str = "[SECRET]") -> DataF
     whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row")  # apart from the names of the kinds
     found = scan(docs.select(whole, F.col(f"`{text}`").cast("string").alias("__text")), "__text", ("__row", "__text"))
     spans = F.array_sort(F.transform(F.concat(*KINDS), lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"))))
-    found = found.select("__row", "__text", spans.alias("__spans"))
-    reach = _running(F.transform("__spans", lambda x: x["e"]), lambda a, b: F.greatest(a, b))
-    found = found.select("__row", "__text", "__spans", F.concat(F.array(F.lit(0).cast("bigint")), reach).alias("__reach"))
-    piece = lambda a, n: F.substr(F.col("__text"), (a + 1).cast("int"), n.cast("int"))
-    parts = F.transform(
-        F.arrays_zip(F.col("__spans").alias("x"), F.slice("__reach", 1, F.size("__spans")).alias("at")),
-        lambda z: F.when(z["x"]["s"] >= z["at"], F.concat(piece(z["at"], z["x"]["s"] - z["at"]), F.lit(mark))).otherwise(F.lit("")),
-    )
-    new = F.concat(F.array_join(parts, ""), piece(F.element_at("__reach", -1), F.length("__text")))
-    out = [F.when(F.col("__text").isNotNull(), new).alias(c) if c == text else F.col("__row")[c].alias(c) for c in docs.columns]
+    found = _replaced(found.select("__row", "__text", spans.alias("__spans")), "__new", lambda x: F.when(x["s"] >= x["at"], F.lit(mark)).otherwise(F.lit("")))
+    out = [F.when(F.col("__text").isNotNull(), F.col("__new")).alias(c) if c == text else F.col("__row")[c].alias(c) for c in docs.columns]
     return found.select(*out)
 
 
@@ -198,20 +214,26 @@ WITH d AS (SELECT row_number() OVER () AS rid, doc_id, coalesce(text, '') AS t F
 raw AS (
   SELECT rid, 0 AS ko, regexp_extract_all(t, '{ASSIGN.replace("'", "''")}') AS m, regexp_extract_all(t, '{ASSIGN.replace("'", "''")}', 2) AS g, string_split_regex(t, '{ASSIGN.replace("'", "''")}') AS p FROM d
   UNION ALL SELECT rid, 1, regexp_extract_all(t, '{ACCESS}'), NULL, string_split_regex(t, '{ACCESS}') FROM d
-  UNION ALL SELECT rid, 2, regexp_extract_all(t, '{HEX}'), NULL, string_split_regex(t, '{HEX}') FROM d
-  UNION ALL SELECT rid, 3, regexp_extract_all(t, '{CANDIDATE}'), NULL, string_split_regex(t, '{CANDIDATE}') FROM d),
+  UNION ALL SELECT rid, 2, regexp_extract_all(t, '{HEX}'), NULL, string_split_regex(t, '{HEX}') FROM d),
 located AS (
   SELECT rid, ko, m[i] AS s, g[i] AS v,
          CAST(list_sum(list_transform(p[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(m[1:i-1], lambda x: length(x))), 0) AS BIGINT) AS a
   FROM (SELECT *, unnest(range(1, len(m) + 1)) AS i FROM raw)),
 base AS (SELECT rid, ko, a, a + length(s) AS e FROM located WHERE ko IN (1, 2) OR (ko = 0 AND length(v) >= {ASSIGN_VALUE})),
+reached AS (SELECT *, coalesce(max(e) OVER (PARTITION BY rid ORDER BY a, e, ko ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS r FROM base),
+blanked AS (
+  SELECT rid, max(e) AS r, string_agg(substr(t, r + 1, greatest(0, a - r)) || repeat(' ', greatest(0, e - greatest(a, r))), '' ORDER BY a, e, ko) AS x
+  FROM reached JOIN d USING (rid) GROUP BY rid),
+remains AS (SELECT rid, CASE WHEN r IS NULL THEN t ELSE x || substr(t, r + 1) END AS t FROM d LEFT JOIN blanked USING (rid)),
+candidates AS (
+  SELECT rid, m[i] AS s, CAST(list_sum(list_transform(p[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(m[1:i-1], lambda x: length(x))), 0) AS BIGINT) AS a
+  FROM (SELECT *, unnest(range(1, len(m) + 1)) AS i FROM (SELECT rid, regexp_extract_all(t, '{CANDIDATE}') AS m, string_split_regex(t, '{CANDIDATE}') AS p FROM remains))),
 hot AS (
-  SELECT rid, 3 AS ko, a, a + length(s) AS e FROM located l
-  WHERE ko = 3 AND NOT ({' OR '.join(f"regexp_matches(s, '{p}')" for p in ALLOW if chr(92) + '1' not in p)})
+  SELECT rid, 3 AS ko, a, a + length(s) AS e FROM candidates
+  WHERE NOT ({' OR '.join(f"regexp_matches(s, '{p}')" for p in ALLOW if chr(92) + '1' not in p)})
     AND NOT ({' OR '.join(f"contains(s, '{c * 8}')" for c in SYMBOLS)})
     AND list_max(list_transform(range(1, length(s) - 18), lambda i: list_aggregate(string_split(substr(s, i, 20), ''), 'entropy')))
-        >= CASE WHEN regexp_matches(s, '{CLASSES[0].pattern}') THEN {CLASSES[0].bits} ELSE {CLASSES[1].bits} END
-    AND NOT EXISTS (SELECT 1 FROM base b WHERE b.rid = l.rid AND b.a < l.a + length(l.s) AND l.a < b.e)),
+        >= CASE WHEN regexp_matches(s, '{CLASSES[0].pattern}') THEN {CLASSES[0].bits} ELSE {CLASSES[1].bits} END),
 named AS (SELECT rid, ko, a, e, ['assign', 'access', 'hex', 'entropy'][ko + 1] || ':' || a || ':' || e AS x FROM (SELECT * FROM base UNION ALL SELECT * FROM hot)),
 per AS (
   SELECT rid, count(*) FILTER (ko = 0) AS n0, count(*) FILTER (ko = 1) AS n1, count(*) FILTER (ko = 2) AS n2,
