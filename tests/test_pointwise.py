@@ -266,3 +266,14 @@ def test_hot_values_are_sliced_by_default(spark, monkeypatch):
     same(collected(out), lambda t: anti_at(left, right, t), times)
     out = collected(seq_difference_all(l, r, form="rows").select("k", "x", "vs", "ve"))
     same(out, lambda t: bag_at(left, right, t, "difference"), times)
+
+
+def test_nested_anti_tests_pairs_within_blocks(spark):
+    """No pair of a left row and a right row of another block is tested; keys meet across number types, nulls if asked."""
+    l = spark.range(4000).selectExpr("if(id % 50 = 0, null, cast(id div 2 as int)) k", "id", "id % 7 vs", "id % 7 + 9 ve")
+    r = spark.range(6000).selectExpr("if(id % 70 = 0, null, id div 3) k", "id % 11 vs", "id % 11 + 2 ve")
+    for null_safe in (False, True):
+        out = seq_anti(l, r, "k", "nested", null_safe=null_safe)
+        assert "NestedLoop" not in out._jdf.queryExecution().executedPlan().toString()
+        assert snapshot_equal(out, seq_anti(l, r, "k", "gap", null_safe=null_safe)).isEmpty()
+        assert sorted(map(str, collected(out))) == sorted(map(str, collected(seq_anti(l, r, "k", "gap", null_safe=null_safe))))
