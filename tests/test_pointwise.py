@@ -277,3 +277,11 @@ def test_nested_anti_tests_pairs_within_blocks(spark):
         assert "NestedLoop" not in out._jdf.queryExecution().executedPlan().toString()
         assert snapshot_equal(out, seq_anti(l, r, "k", "gap", null_safe=null_safe)).isEmpty()
         assert sorted(map(str, collected(out))) == sorted(map(str, collected(seq_anti(l, r, "k", "gap", null_safe=null_safe))))
+
+
+def test_nested_semi_tests_pairs_within_blocks(spark):
+    l = spark.range(4000).selectExpr("if(id % 50 = 0, null, cast(id div 2 as int)) k", "id", "id % 7 vs", "id % 7 + 9 ve")
+    r = spark.range(6000).selectExpr("if(id % 70 = 0, null, id div 3) k", "id % 11 vs", "id % 11 + 2 ve")
+    out = baselines.nested_semi(l, r, "k")
+    assert "NestedLoop" not in out._jdf.queryExecution().executedPlan().toString()
+    assert sorted(map(str, collected(out))) == sorted(map(str, collected(seq_semi(l, r, "k"))))
