@@ -306,3 +306,14 @@ def test_other_period_names(spark):
     p = PeriodSpec("a", "b")
     l = inline(spark, [(1, 0, 9)], "k int, a int, b int")
     assert rows(seq_anti(l, l.select("k", F.lit(3).alias("a"), F.lit(5).alias("b")), "k", "merge", p)) == [(1, 0, 3), (1, 5, 9)]
+
+
+def test_coverage_beyond_a_long(spark):
+    from tsubset.queries import long_if_fits
+
+    rows = spark.createDataFrame([(0, 2**62), (0, 2**62), (-(2**62), 2**62)], "vs long, ve long")
+    total = coverage(rows)
+    assert total.first()[0] == 2**64 and long_if_fits(total, "covered").first()[0] == 2**64
+    few = long_if_fits(coverage(rows.limit(1)), "covered")
+    assert few.first()[0] == 2**62 and few.schema["covered"].dataType.simpleString() == "bigint"
+    assert coverage(rows.limit(0)).first()[0] == 0
