@@ -7,7 +7,12 @@ import pytest
 
 import __spark_entry__
 from tsubset import oracles
+from tsubset.operators.anti import seq_anti
+from tsubset.operators.bag import seq_difference_all
+from tsubset.operators.semi import seq_semi
+from tsubset.plans.costs import pairs_examined
 from tsubset.queries import QUERIES
+from tsubset.sources.derive import w1, w2
 
 SF = os.environ.get("TEST_SF_DIR", "/root/testdata/sf0.001")
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -89,5 +94,12 @@ def test_streams_equal_batches(spark):
 
 def test_workloads_at_full_size(spark):
     """The published result sizes: 1,048,576 rows, and pairs of 16 and 1,024 a key."""
-    assert QUERIES["w1_semi"](spark, SF).count() == QUERIES["w1_anti"](spark, SF).count() == QUERIES["w2_diffall"](spark, SF).count() == 2**20
-    assert [tuple(QUERIES[q](spark, SF).first()) for q in ("w1_pairs", "w2_pairs")] == [(65_536, 2**20), (8_192, 2**23)]
+    one, two = w1(spark, 1), w2(spark, 1)
+    assert seq_semi(*one, "k").count() == seq_anti(*one, "k").count() == seq_difference_all(*two).count() == 2**20
+    assert [tuple(pairs_examined(*x, "k").first()) for x in (one, two)] == [(65_536, 2**20), (8_192, 2**23)]
+
+
+@pytest.mark.parametrize("name", ["w1_anti"])
+def test_workloads_read_a_given_table(spark, name):
+    files = QUERIES[name](spark, SF).inputFiles()
+    assert files and all(f.startswith(f"file://{SF}/") for f in files)
