@@ -99,7 +99,7 @@ def test_workloads_at_full_size(spark):
     assert [tuple(pairs_examined(*x, "k").first()) for x in (one, two)] == [(65_536, 2**20), (8_192, 2**23)]
 
 
-@pytest.mark.parametrize("name", ["w1_anti", "w1_pairs", "w1_semi", "w2_diffall", "w2_pairs"])
+@pytest.mark.parametrize("name", ["w1_anti", "w1_pairs", "w1_semi", "w2_diffall", "w2_pairs", "w6_fragments"])
 def test_workloads_read_a_given_table(spark, name):
     files = QUERIES[name](spark, SF).inputFiles()
     assert files and all(f.startswith(f"file://{SF}/") for f in files)
