@@ -10,6 +10,7 @@ from tsubset import oracles
 from tsubset.operators.anti import seq_anti
 from tsubset.operators.bag import seq_difference_all
 from tsubset.operators.semi import seq_semi
+from tsubset.plans import costs
 from tsubset.plans.costs import pairs_examined
 from tsubset.queries import QUERIES
 from tsubset.sources.derive import w1, w2
@@ -99,7 +100,19 @@ def test_workloads_at_full_size(spark):
     assert [tuple(pairs_examined(*x, "k").first()) for x in (one, two)] == [(65_536, 2**20), (8_192, 2**23)]
 
 
-@pytest.mark.parametrize("name", ["w1_anti", "w1_pairs", "w1_semi", "w2_diffall", "w2_pairs", "w6_fragments"])
+@pytest.mark.parametrize("name", ["w1_anti", "w1_pairs", "w1_semi", "w2_diffall", "w2_pairs", "w6_fragments", "cost_table"])
 def test_workloads_read_a_given_table(spark, name):
     files = QUERIES[name](spark, SF).inputFiles()
     assert files and all(f.startswith(f"file://{SF}/") for f in files)
+
+
+def test_cost_table_counts_the_given_workloads(spark):
+    rows = QUERIES["cost_table"](spark, SF).collect()
+    assert len(rows) == 36 and len({(r["op"], r["variant"], r["memory_kb"]) for r in rows}) == 36
+    for r in rows:
+        name = {"semi": "w1_semi", "anti": "w1_anti", "difference_all": "w2_diffall"}[r["op"]]
+        load = costs.Workload(r["l"], r["r"], QUERIES[name](spark, SF).count() if r["memory_kb"] == 512 else r["out_rows"], r["l"] / r["keys"], r["r"] / r["keys"], r["pairs"])
+        report = costs.simulate(r["op"], r["variant"], r["memory_kb"] * 1024, load)
+        assert r["seeks"] == report.counters.rand_io and abs(r["total_s"] - report.seconds()) < 0.001
+        pairs = QUERIES["w2_pairs" if r["op"] == "difference_all" else "w1_pairs"](spark, SF).first() if r["memory_kb"] == 512 else r
+        assert (r["keys"], r["pairs"]) == (pairs["keys"], pairs["pairs"])
