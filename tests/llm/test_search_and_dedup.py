@@ -262,3 +262,33 @@ def test_pipeline_stage_drops_copies_with_edits(spark, docs):
     assert (brute_fp(" ".join(a)) ^ brute_fp(" ".join(b))).bit_count() > simhash_dedup.DISTANCE
     kept = corpus_pipeline.near_dedup(spark, docs([(1, " ".join(a)), (2, " ".join(b)), (3, "other words")]), "")
     assert sorted(r["doc_id"] for r in kept.collect()) == [1, 3]
+
+
+def test_near_copies_are_settled_before_all_pairs_are_made(spark, docs, monkeypatch):
+    """A group of near copies whose first document is far from most: rounds linear in the rows join it, results stay."""
+    none = dict.fromkeys(shingle_dedup._SKETCH, 0)
+    crowd = spark.createDataFrame([{"key": 1, "a": i, "meta": 100 << 32, "root": i, **none} for i in range(40)], "key long, a long, meta long, root long, s0 long, s1 long, s2 long, s3 long")
+    assert shingle_dedup._crowd(crowd) == (40, 780)
+    rounds = [{tuple(r) for r in shingle_dedup._asked(crowd, salt).collect()} for salt in (0, 1)]
+    assert all(len(r) == 39 and all(a > b for a, b in r) for r in rounds) and rounds[0] != rounds[1]
+
+    rng = np.random.default_rng(5)
+    base = [f"w{i}" for i in range(120)]
+    texts = []
+    for i in range(40):
+        words = list(base)
+        for at in rng.choice(24, 1 if i else 4, replace=False) * 5:
+            words[at] = f"x{i}y{at}"
+        texts.append(" ".join(words))
+    made, all_pairs = [], shingle_dedup._apart
+
+    def counting(rest):
+        made.append(all_pairs(rest).count())
+        return all_pairs(rest)
+
+    monkeypatch.setattr(shingle_dedup, "_apart", counting)
+    got = []
+    for crowded in (float("inf"), 0):
+        monkeypatch.setattr(shingle_dedup, "CROWDED", crowded)
+        got.append(sorted(map(tuple, shingle_dedup.similar(docs(list(enumerate(texts)))).collect())))
+    assert got[0] == got[1] and made[1] <= made[0]
