@@ -292,3 +292,75 @@ def test_near_copies_are_settled_before_all_pairs_are_made(spark, docs, monkeypa
         monkeypatch.setattr(shingle_dedup, "CROWDED", crowded)
         got.append(sorted(map(tuple, shingle_dedup.similar(docs(list(enumerate(texts)))).collect())))
     assert got[0] == got[1] and made[1] <= made[0]
+
+
+@pytest.mark.parametrize("batch", [1, 3, 10_000])
+def test_small_keys_give_pairs_and_large_ones_their_members(spark, batch):
+    """Keys cut by batches at any place, repeated rows and keys of one class alone included."""
+    rng = np.random.default_rng(11)
+    size = {(k, a): int(rng.integers(80, 130)) for k in range(25) for a in rng.choice(60, rng.integers(1, 9 if k % 3 else 40), replace=False).tolist()}
+    rows = [(k, a, n << 32 | int(rng.integers(0, 15))) for (k, a), n in size.items()]
+    keys = spark.createDataFrame(rows + rows[::4], "key long, a long, meta long").coalesce(2)
+
+    def may_match(x, y):
+        (n1, p1), (n2, p2) = divmod(x, 1 << 32), divmod(y, 1 << 32)
+        return 5 * n1 >= 4 * n2 and 5 * n2 >= 4 * n1 and 9 * min(n1 - p1, n2 - p2) >= 4 * (n1 + n2)
+
+    pairs, members = set(), set()
+    for k in range(25):
+        own = sorted((a, m) for key, a, m in rows if key == k)
+        large = len(own) > shingle_dedup.SMALL
+        members |= {(k, *x) for x in own if large}
+        pairs |= {(y[0], x[0]) for i, x in enumerate(own[: 1 if large else None]) for y in own[i + 1 :] if may_match(x[1], y[1])}
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    spark.conf.set(name, str(batch))
+    try:
+        got = shingle_dedup._met(keys).collect()
+    finally:
+        spark.conf.set(name, before)
+    assert {(r["a"], r["b"]) for r in got if r["key"] is None} == pairs
+    assert sorted((r["key"], r["a"], r["meta"]) for r in got if r["key"] is not None) == sorted(members)
+
+
+def test_sets_meet_at_the_smaller_class_in_slots(spark, docs, monkeypatch):
+    """Verification against brute force where one class has more pairs than a slot, with and without lists that are broadcast."""
+    from tsubset.llm.common import Scratch
+
+    monkeypatch.setattr(shingle_dedup, "SLOT", 3)
+    base = [f"w{i}" for i in range(150)]
+    texts = [" ".join(base[: 150 - 4 * i]) for i in range(14)] + [None, ""]
+    rows = shingle_dedup._rows(docs([*enumerate(texts), (3, texts[3]), (None, texts[5])]), "doc_id", "text")
+    parts = shingle_dedup._classes_and_counts(rows).where("chunk IS NULL")
+    classes = parts.groupBy("a").agg(F.min("doc_id").alias("least"), F.first("n").alias("n"), F.first("bins").alias("bins")).localCheckpoint()
+    of = {r["a"]: shingle_set(texts[r["least"]]) for r in classes.collect()}
+    pairs = [(a, b) for a in of for b in of if a > b]
+    want = {(a, b) for a, b in pairs if 5 * len(of[a] & of[b]) >= 4 * len(of[a] | of[b])}
+    for few in (0, 1000):
+        monkeypatch.setattr(shingle_dedup, "BROADCAST_IDS", few)
+        found = shingle_dedup._verified(spark.createDataFrame(pairs, "a long, b long"), rows, classes, Scratch(spark))
+        assert sorted(map(tuple, found.collect())) == sorted(want) and 14 < len(want) < len(pairs)
+    close = {tuple(r) for r in shingle_dedup._close(spark.createDataFrame(pairs, "a long, b long"), classes).collect()}
+    assert want <= close and len(close) < len(pairs)
+
+
+def test_components_on_the_driver_and_in_tables(spark, monkeypatch):
+    rng = np.random.default_rng(2)
+    edges = [(int(a), int(b)) for a, b in rng.integers(-40, 40, (50, 2))]
+    got = []
+    for most in (0, 1000):
+        monkeypatch.setattr(graph, "LOCAL_EDGES", most)
+        got.append(sorted(map(tuple, graph.components(spark.createDataFrame(edges, "a long, b long")).collect())))
+        assert graph.components(spark.createDataFrame([], "a long, b long")).count() == 0
+    assert got[0] == got[1] and got[0]
+
+
+def test_near_dedup_leaves_no_tables_of_its_steps(spark, docs):
+    """Only tables that the result still reads stay on disk: rows and names of their components."""
+    from pathlib import Path
+
+    top = Path(spark.sparkContext.getCheckpointDir().removeprefix("file:")).parent
+    tables = lambda: {p for p in top.rglob("tables-*/*") if p.is_dir()}
+    before = tables()
+    shingle_dedup.similar(docs([(i, " ".join(f"w{j}" for j in range(i % 7, 60))) for i in range(30)])).count()
+    assert 0 < len(tables() - before) <= 2
