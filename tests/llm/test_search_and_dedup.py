@@ -364,3 +364,27 @@ def test_near_dedup_leaves_no_tables_of_its_steps(spark, docs):
     before = tables()
     shingle_dedup.similar(docs([(i, " ".join(f"w{j}" for j in range(i % 7, 60))) for i in range(30)])).count()
     assert 0 < len(tables() - before) <= 2
+
+
+def test_wide_sketches_cut_pairs_before_words_are_read(spark):
+    """No pair that matches is lost, and most of those that share just too little go."""
+    from tsubset.llm.common import Scratch
+
+    base = [f"w{i}" for i in range(72)]
+    near = [" ".join(base[:-k] + [f"x{k}y{i}" for i in range(k)]) for k in range(1, 31)]
+    lines = line_dedup._lines_and_counts(spark.createDataFrame([(0, "\n".join([" ".join(base), *near]))], "d long, t string")).where("doc IS NOT NULL")
+    classes = lines.groupBy("a", "b").agg(F.min(F.struct("doc", "line", "n", "u", "v")).alias("first"))
+    of = {r["line"]: r["a"] for r in lines.collect()}
+    pairs = spark.createDataFrame([(of[0], of[k]) for k in range(1, 31)], "a long, c long")
+    left = {r["ln"] for r in line_dedup._class_pairs(pairs, classes, None, Scratch(spark)).collect()}
+    assert set(range(1, 9)) <= left and len(left) < 16  # 64 shared words of 72 are enough
+
+
+def test_line_dedup_leaves_no_tables_of_its_steps(spark, docs):
+    from pathlib import Path
+
+    top = Path(spark.sparkContext.getCheckpointDir().removeprefix("file:")).parent
+    tables = lambda: {p for p in top.rglob("tables-*/*") if p.is_dir()}
+    before = tables()
+    line_dedup.line_dedup(docs([(i, " ".join(f"w{j}" for j in range(i % 7, 20))) for i in range(30)])).count()
+    assert len(tables() - before) == 1
